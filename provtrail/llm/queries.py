@@ -7,9 +7,20 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import bpe, token_files
 from .decontaminate import contained_items
 from .license_scan import PHRASES, TEMPLATES, scan_licenses, word_set
 from .line_dedup import dedup_lines
+from .sharding import assign_shards
+
+#: The shared vocabulary file of the two token queries.
+VOCABULARY = "word_bpe_49k.json"
+
+
+def vocabulary_path(name: str = VOCABULARY) -> str:
+    from provtrail import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -20,10 +31,30 @@ def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contained_items(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op2_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return assign_shards(table(spark, sf_dir, "documents"), shards=16).drop("text")
+
+
+def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    both = bpe.round_trip(table(spark, sf_dir, "documents"), vocabulary_path())
+    ids = F.array_join(F.col("ids").cast("array<string>"), " ")
+    return both.select(
+        "doc_id",
+        F.size("ids").cast("long").alias("n_tokens"),
+        F.sha2(ids, 256).alias("ids_sha256"),
+        F.sha2("decoded", 256).alias("decoded_sha256"),
+    )
+
+
 def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_licenses(table(spark, sf_dir, "documents"))
 
 
+def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    files = token_files.write_files(table(spark, sf_dir, "documents"), vocabulary_path(), end_id=1)
+    return token_files.digests(token_files.read_files(files))
+
+
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = dedup_lines(table(spark, sf_dir, "documents"))
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2("kept_text", 256).alias("kept_sha256"))
@@ -33,8 +64,11 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
     for f in (
         op1_decontaminate,
+        op2_sharding,
+        op3_bpe,
         op4_license_scan,
         op9_line_dedup,
+        op10_token_files,
     )
 }
 
