@@ -143,7 +143,9 @@ def dedup_lines(
         runs.add(once.groupBy(*KEY).agg(F.count("*").alias("n_docs"), F.max("doc_id").alias("keeper")))
         if top - step < int(low or 0):
             break
-    gone = keys.join(runs.frequent(min_docs), KEY).where(F.col("doc_id") != F.col("keeper"))
+    # a table of its own: against bucketed runs the keys of a very common line could not be split
+    frequent = written(runs.frequent(min_docs), "frequent")
+    gone = keys.join(frequent, KEY).where(F.col("doc_id") != F.col("keeper"))
     gone = gone.groupBy("doc_id").agg(F.collect_set(F.struct(*KEY)).alias("gone"))
     lines = F.split(F.coalesce("text", F.lit("")), "\n", -1)
 
