@@ -7,10 +7,11 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, token_files
+from . import bpe, language, token_files
 from .decontaminate import contained_items
 from .license_scan import PHRASES, TEMPLATES, scan_licenses, word_set
 from .line_dedup import dedup_lines
+from .quality import COUNTS, judge_quality
 from .sharding import assign_shards
 
 #: The shared vocabulary file of the two token queries.
@@ -50,6 +51,17 @@ def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_licenses(table(spark, sf_dir, "documents"))
 
 
+def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = language.fit(docs.where(~language.held_out(F.col("doc_id"))))
+    found = language.identify(docs, model)
+    return found.select("doc_id", language.held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score")
+
+
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return judge_quality(table(spark, sf_dir, "documents")).select("doc_id", *COUNTS, "base_failed", "kept", "quality")
+
+
 def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     files = token_files.write_files(table(spark, sf_dir, "documents"), vocabulary_path(), end_id=1)
     return token_files.digests(token_files.read_files(files))
@@ -67,6 +79,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
         op2_sharding,
         op3_bpe,
         op4_license_scan,
+        op7_language,
+        op8_quality,
         op9_line_dedup,
         op10_token_files,
     )
