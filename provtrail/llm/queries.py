@@ -11,6 +11,7 @@ from . import bpe, language, token_files
 from .decontaminate import contained_items
 from .license_scan import PHRASES, TEMPLATES, scan_licenses, word_set
 from .line_dedup import dedup_lines
+from .lm import in_training, score_texts
 from .quality import COUNTS, judge_quality
 from .sharding import assign_shards
 
@@ -51,6 +52,12 @@ def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_licenses(table(spark, sf_dir, "documents"))
 
 
+def op6_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    scores = score_texts(docs, in_training(F.col("doc_id")))
+    return scores.select("doc_id", (~in_training(F.col("doc_id"))).alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
 def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = language.fit(docs.where(~language.held_out(F.col("doc_id"))))
@@ -79,6 +86,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
         op2_sharding,
         op3_bpe,
         op4_license_scan,
+        op6_lm_score,
         op7_language,
         op8_quality,
         op9_line_dedup,
