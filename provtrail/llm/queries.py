@@ -12,6 +12,7 @@ from .decontaminate import contained_items
 from .license_scan import PHRASES, TEMPLATES, scan_licenses, word_set
 from .line_dedup import dedup_lines
 from .lm import in_training, score_texts
+from .near_dup import near_duplicates
 from .quality import COUNTS, judge_quality
 from .sharding import assign_shards
 
@@ -52,6 +53,10 @@ def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_licenses(table(spark, sf_dir, "documents"))
 
 
+def op5_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(table(spark, sf_dir, "documents"), threshold=0.85)
+
+
 def op6_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     scores = score_texts(docs, in_training(F.col("doc_id")))
@@ -86,6 +91,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
         op2_sharding,
         op3_bpe,
         op4_license_scan,
+        op5_near_dup,
         op6_lm_score,
         op7_language,
         op8_quality,
