@@ -18,6 +18,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -176,3 +177,16 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
 
     docs = text_of(docs, id_col, text_col)
     return docs.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, lang_pred string, score double")
+
+
+def language_of(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> Column:
+    """The predicted language as a column of docs."""
+    shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.words, model.grams))
+
+    @F.pandas_udf("string")
+    def predict(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        own = LanguageModel(*shared.value)
+        for texts in parts:
+            yield pd.Series(own.predict(texts.tolist())[0], dtype="object")
+
+    return predict(F.col(text_col).cast("string"))

@@ -113,6 +113,33 @@ def long_line_keys(docs: DataFrame, min_chars: int) -> DataFrame:
     return keys.select("doc_id", *key_hash(F.col("key")))
 
 
+def lines_to_drop(docs: DataFrame, min_chars: int, min_docs: int, batches: int, fanout: int) -> DataFrame:
+    """doc_id, gone: hashes of the keys whose lines the document loses; only documents that lose any."""
+    spark = docs.sparkSession
+    keys = written(long_line_keys(docs, min_chars), "lines")
+    low, high = keys.agg(F.min("doc_id"), F.max("doc_id")).first()
+    low, high = int(low or 0), int(high or 0)
+    runs = SortedRuns(spark, int(spark.conf.get("spark.sql.shuffle.partitions")), fanout)
+    step = max(1, -(-(high - low + 1) // batches))
+    for top in range(high, low - 1, -step):
+        part = keys.where((F.col("doc_id") <= top) & (F.col("doc_id") > top - step))
+        runs.add(part.distinct().groupBy(*KEY).agg(F.count("*").alias("n_docs"), F.max("doc_id").alias("keeper")))
+    # a table of its own: against bucketed runs the keys of a very common line could not be split
+    frequent = written(runs.frequent(min_docs), "frequent")
+    gone = keys.join(frequent, KEY).where(F.col("doc_id") != F.col("keeper"))
+    return gone.groupBy("doc_id").agg(F.collect_set(F.struct(*KEY)).alias("gone"))
+
+
+def _kept(lines: Column, gone: str, min_chars: int) -> Column:
+    """The lines that stay, null where the document loses none."""
+
+    def stays(line: Column) -> Column:
+        key = line_key(line)
+        return (F.char_length(key) < min_chars) | ~F.array_contains(gone, F.struct(*key_hash(key)))
+
+    return F.when(F.col(gone).isNotNull(), F.filter(lines, stays))
+
+
 def dedup_lines(
     docs: DataFrame,
     id_col: str = "doc_id",
@@ -130,33 +157,12 @@ def dedup_lines(
     doc_id counts for no key and keeps all its lines. Empty tables give empty
     results; columns other than the two named play no part.
     """
-    spark = docs.sparkSession
     docs = text_of(docs, id_col, text_col)
-    keys = written(long_line_keys(docs, min_chars), "lines")
-    low, high = keys.agg(F.min("doc_id"), F.max("doc_id")).first()
-    runs = SortedRuns(spark, int(spark.conf.get("spark.sql.shuffle.partitions")), fanout)
-    step = max(1, -(-(int(high or 0) - int(low or 0) + 1) // batches))
-    tops = [int(high or 0) - k * step for k in range(batches)]
-    for top in tops:
-        part = keys.where((F.col("doc_id") <= top) & (F.col("doc_id") > top - step))
-        once = part.distinct()
-        runs.add(once.groupBy(*KEY).agg(F.count("*").alias("n_docs"), F.max("doc_id").alias("keeper")))
-        if top - step < int(low or 0):
-            break
-    # a table of its own: against bucketed runs the keys of a very common line could not be split
-    frequent = written(runs.frequent(min_docs), "frequent")
-    gone = keys.join(frequent, KEY).where(F.col("doc_id") != F.col("keeper"))
-    gone = gone.groupBy("doc_id").agg(F.collect_set(F.struct(*KEY)).alias("gone"))
+    gone = lines_to_drop(docs, min_chars, min_docs, batches, fanout)
     lines = F.split(F.coalesce("text", F.lit("")), "\n", -1)
-
-    def stays(line: Column) -> Column:
-        key = line_key(line)
-        return (F.char_length(key) < min_chars) | ~F.array_contains("gone", F.struct(*key_hash(key)))
-
-    kept = F.when(F.col("gone").isNotNull(), F.filter(lines, stays))
     return (
         docs.join(gone, "doc_id", "left")
-        .select("doc_id", "text", F.size(lines).cast("long").alias("n_lines"), kept.alias("kept"))
+        .select("doc_id", "text", F.size(lines).cast("long").alias("n_lines"), _kept(lines, "gone", min_chars).alias("kept"))
         .select(
             "doc_id",
             "text",
@@ -165,3 +171,13 @@ def dedup_lines(
             F.coalesce(F.array_join("kept", "\n"), "text", F.lit("")).alias("kept_text"),
         )
     )
+
+
+def without_repeated_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, batches: int = 4, fanout: int = 3) -> DataFrame:
+    """docs with the kept text in column text, all rows and columns as they are otherwise."""
+    gone = lines_to_drop(text_of(docs), min_chars, min_docs, batches, fanout)
+    gone = gone.select(F.col("doc_id").alias("__doc_id"), F.col("gone").alias("__gone"))
+    lines = F.split(F.coalesce("text", F.lit("")), "\n", -1)
+    kept = F.coalesce(F.array_join(_kept(lines, "__gone", min_chars), "\n"), "text")
+    joined = docs.join(gone, F.col("doc_id") == F.col("__doc_id"), "left")
+    return joined.select(*[kept.alias("text") if c == "text" else docs[c] for c in docs.columns])
