@@ -23,6 +23,7 @@ from itertools import chain
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -42,6 +43,49 @@ def check_model(spec: dict) -> None:
         raise ValueError(f"not supported: {odd or model['type']}")
 
 
+def byte_characters() -> list[str]:
+    """The character that stands for each byte in a byte-level vocabulary: itself if it can be printed, else the next free one."""
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    free = iter(range(256, 512))
+    return [chr(b) if b in own else chr(next(free)) for b in range(256)]
+
+
+class WordSplitter:
+    """Splits a chunk into the words of a tokenizer file, as byte-level strings.
+
+    Chunks of printable ASCII and Latin-1 letters, which normalisation only
+    lower-cases, are split with the file's own pattern here; all others by the
+    library.
+    """
+
+    PLAIN = re.compile("[!-~\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]*")
+
+    def __init__(self, spec: dict, library):
+        self.normalise, self.split = library.normalizer.normalize_str, library.pre_tokenizer.pre_tokenize_str
+        self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
+        self.specials = re.compile("(" + "|".join(map(re.escape, self.special)) + ")") if self.special else None
+        self.pattern = None
+        steps = spec["normalizer"].get("normalizers", [])
+        splits = spec["pre_tokenizer"].get("pretokenizers", [])
+        known = [x["type"] for x in steps] == ["NFC", "Replace", "Lowercase"] and [x["type"] for x in splits] == ["Split", "ByteLevel"]
+        if known and splits[0]["behavior"] == "Removed" and splits[0]["invert"] and not splits[1]["use_regex"] and not splits[1]["add_prefix_space"]:
+            self.pattern = regex.compile(splits[0]["pattern"]["Regex"])
+        self.as_bytes = {k: c for k, c in enumerate(byte_characters()) if c != chr(k)}
+
+    def words(self, chunk: str) -> list[str | int]:
+        """Words, and ids of special tokens."""
+        if self.pattern is not None and "<|" not in chunk and self.PLAIN.fullmatch(chunk):
+            found = self.pattern.findall(chunk.lower())
+            return found if chunk.isascii() else [w.encode().decode("latin-1").translate(self.as_bytes) for w in found]
+        out: list[str | int] = []
+        for part in self.specials.split(chunk) if self.specials else (chunk,):
+            if part in self.special:
+                out.append(self.special[part])
+            elif part:
+                out += [w for w, _ in self.split(self.normalise(part))]
+        return out
+
+
 class PairIndexEncoder:
     """Encodes words of one tokenizer file; see the module's text."""
 
@@ -52,15 +96,15 @@ class PairIndexEncoder:
             spec = json.load(f)
         check_model(spec)
         library = Tokenizer.from_file(path)
-        self.normalise = library.normalizer.normalize_str
-        self.split = library.pre_tokenizer.pre_tokenize_str
+        self.splitter = WordSplitter(spec, library)
         vocab = spec["model"]["vocab"]
-        self.suffix = spec["model"].get("end_of_word_suffix") or ""
-        self.vocab = vocab
-        self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
-        self.specials = re.compile("(" + "|".join(map(re.escape, self.special)) + ")") if self.special else None
-        self.tokens = {i: t for t, i in vocab.items()} | {i: t for t, i in self.special.items()}
-        self.base = len(vocab) + len(self.special)
+        suffix = spec["model"].get("end_of_word_suffix") or ""
+        special = self.splitter.special
+        self.tokens = {i: t for t, i in vocab.items()} | {i: t for t, i in special.items()}
+        self.base = len(vocab) + len(special)
+        # first symbols of a word: its characters, the last with the suffix; -1 where the vocabulary has none
+        self.inner = np.array([vocab.get(chr(c), -1) for c in range(0xD7FF)], np.int64)
+        self.final = np.array([vocab.get(chr(c) + suffix, -1) for c in range(0xD7FF)], np.int64)
         merges = [m if isinstance(m, list) else m.split(" ") for m in spec["model"]["merges"]]
         pairs = np.array([(vocab[a], vocab[b], vocab[a + b]) for a, b in merges], dtype=np.int64).reshape(-1, 3)
         self.left, self.right, self.made = pairs.T
@@ -79,10 +123,15 @@ class PairIndexEncoder:
 
     def merge(self, words: list[str]) -> list[tuple[int, ...]]:
         """Ids of each word, by the pair occurrence index over all of them."""
-        symbols = [self.symbols(w) for w in words]
-        sizes = np.fromiter(map(len, symbols), np.int64, len(symbols))
-        n = int(sizes.sum())
-        sym = np.fromiter(chain.from_iterable(symbols), np.int64, n)
+        code = np.minimum(np.frombuffer("".join(words).encode("utf-32-le"), "<u4"), len(self.inner) - 1)
+        sizes = np.fromiter(map(len, words), np.int64, len(words))
+        last = np.cumsum(sizes) - 1
+        sym = self.inner[code]
+        sym[last] = self.final[code[last]]
+        if (sym < 0).any():
+            sizes = np.bincount(np.repeat(np.arange(len(words)), sizes)[sym >= 0], minlength=len(words))
+            sym = sym[sym >= 0]
+        n = len(sym)
         ends = np.cumsum(sizes)
         starts = ends - sizes
         nxt, prv = np.arange(1, n + 1), np.arange(-1, n - 1)
@@ -136,27 +185,13 @@ class PairIndexEncoder:
         kept = np.r_[0, np.cumsum(alive)]
         return [tuple(ids[i:j]) for i, j in zip(kept[starts].tolist(), kept[ends].tolist(), strict=True)]
 
-    def symbols(self, word: str) -> list[int]:
-        """First symbols of a word of the splitter: its characters, the last with the suffix."""
-        vocab = self.vocab
-        found = [vocab.get(c) for c in word[:-1]] + [vocab.get(word[-1] + self.suffix)]
-        return [i for i in found if i is not None]
-
-    def learn(self, chunks: set[str]) -> dict[str, tuple[int, ...]]:
+    def learn(self, new: set[str]) -> dict[str, tuple[int, ...]]:
         """Ids of chunks that the cache doesn't hold."""
-        pieces: dict[str, list[str | int]] = {}
-        for chunk in chunks:
-            parts = self.specials.split(chunk) if self.specials and "<" in chunk else (chunk,)
-            out: list[str | int] = []
-            for part in parts:
-                if part in self.special:
-                    out.append(self.special[part])
-                elif part:
-                    out += [w for w, _ in self.split(self.normalise(part))]
-            pieces[chunk] = out
-        words = list({w for out in pieces.values() for w in out if isinstance(w, str)})
+        split = {c: self.splitter.words(c) for c in new}
+        words = list({w for found in split.values() for w in found if w.__class__ is str})
         ids = dict(zip(words, self.merge(words), strict=True)) if words else {}
-        return {c: tuple(chain.from_iterable((w,) if isinstance(w, int) else ids[w] for w in out)) for c, out in pieces.items()}
+        ids |= {i: (i,) for i in self.splitter.special.values()}
+        return {c: ids[found[0]] if len(found) == 1 else tuple(chain.from_iterable(map(ids.__getitem__, found))) for c, found in split.items()}
 
     def prepared(self, texts: list[str | None]) -> dict[str, tuple[int, ...]]:
         """Ids of every chunk in the texts; they go through one pair index together."""
