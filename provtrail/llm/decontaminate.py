@@ -17,7 +17,7 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import alnum_words, text_of, written
@@ -26,29 +26,40 @@ from .common import alnum_words, text_of, written
 BROADCAST_IDS = 2_000_000
 
 
-def shingle_hashes(words: Column, n: int) -> Column:
-    """Hashes of all runs of n words; of the whole sequence where there are fewer; none without words."""
-    whole = F.array(F.xxhash64(F.concat_ws(" ", words)))
-    runs = F.transform(
-        F.sequence(F.lit(1), F.size(words) - (n - 1)), lambda i: F.xxhash64(*[F.element_at(words, i + k) for k in range(n)])
-    )
-    return F.when(F.size(words) >= n, runs).when(F.size(words) > 0, whole).otherwise(F.array().cast("array<bigint>"))
+def shingle_rows(texts: DataFrame, n: int) -> DataFrame:
+    """A row for each run of n words, in columns w0, w1, ... in place of ``words``.
+
+    Fewer words make one row with the whole sequence in w0; no words make none.
+    The runs are zipped slices that are exploded at once, so all work on them is
+    compiled; a function on the array would be interpreted for each word.
+    """
+    kept = [c for c in texts.columns if c != "words"]
+    names = [f"w{k}" for k in range(n)]
+    slices = texts.select(*kept, *[F.slice("words", k + 1, F.size("words")).alias(w) for k, w in enumerate(names)])
+    runs = F.arrays_zip(*names)
+    none = F.lit(None).cast("string")
+    short = F.array(F.struct(F.concat_ws(" ", "w0").alias("w0"), *[none.alias(w) for w in names[1:]]))
+    cut = F.when(F.size("w0") >= n, F.slice(runs, 1, F.size("w0") - n + 1)).when(F.size("w0") > 0, short)
+    return slices.select(*kept, F.explode(cut).alias("run")).select(*kept, *[F.col(f"run.{w}").alias(w) for w in names])
+
+
+def hashed(rows: DataFrame, n: int) -> DataFrame:
+    names = [f"w{k}" for k in range(n)]
+    return rows.select(*[c for c in rows.columns if c not in names], F.xxhash64(*names).alias("hash"))
 
 
-def shingles(words: Column, n: int) -> Column:
-    """The same as text, each once."""
-    whole = F.array(F.concat_ws(" ", words))
-    runs = F.transform(F.sequence(F.lit(1), F.size(words) - (n - 1)), lambda i: F.concat_ws(" ", F.slice(words, i, n)))
-    return F.when(F.size(words) >= n, F.array_distinct(runs)).when(F.size(words) > 0, whole).otherwise(F.array().cast("array<string>"))
+def spelt(rows: DataFrame, n: int) -> DataFrame:
+    names = [f"w{k}" for k in range(n)]
+    return rows.select(*[c for c in rows.columns if c not in names], F.concat_ws(" ", *names).alias("shingle"))
 
 
 def item_sketches(items: DataFrame, n: int, threshold: float) -> DataFrame:
-    """item_id, part, hash: for each size partition (powers of two) the bottom-k MinHash of its items."""
-    sized = items.select("item_id", F.array_sort(F.array_distinct(shingle_hashes(F.col("words"), n))).alias("hashes"))
+    """item_row, part, hash: for each size partition (powers of two) the bottom-k MinHash of its items."""
+    sets = hashed(shingle_rows(items.select("item_row", "words"), n), n).groupBy("item_row").agg(F.array_sort(F.collect_set("hash")).alias("hashes"))
     q = F.size("hashes")
     need = F.ceil(F.lit(threshold) * q - F.lit(1e-9)).cast("int")
-    return sized.where(q > 0).select(
-        "item_id",
+    return sets.select(
+        "item_row",
         F.floor(F.log2(q.cast("double"))).cast("int").alias("part"),
         F.explode(F.slice("hashes", 1, q - need + 1)).alias("hash"),
     )
@@ -81,23 +92,21 @@ def contained_items(
         .distinct()
     )
     items = items.withColumn("item_row", F.xxhash64("item_id", F.concat_ws(" ", "words")))
-    sketch = written(item_sketches(items.drop("item_id").withColumnRenamed("item_row", "item_id"), n, threshold), "sketch")
+    sketch = written(item_sketches(items, n, threshold), "sketch")
+    # only hashes up to the largest of a partition's sketches are searched for
     tau = sketch.agg(F.max("hash")).first()[0]
-    # words are a column of their own: inside a lambda their expression would be computed for each word
     words = docs.select("doc_id", alnum_words(F.col("text")).alias("words"))
-    probes = words.select("doc_id", F.explode(shingle_hashes(F.col("words"), n)).alias("hash"))
-    probes = probes.where(F.col("hash") <= F.lit(tau if tau is not None else 0))
-    hits = probes.join(sketch.select("item_id", "hash"), "hash").select("doc_id", F.col("item_id").alias("item_row")).distinct()
-    hits = written(hits, "hits")
+    probes = hashed(shingle_rows(words, n), n).where(F.col("hash") <= F.lit(tau if tau is not None else 0))
+    hits = written(probes.join(sketch.select("item_row", "hash"), "hash").select("doc_id", "item_row").distinct(), "hits")
     ids = hits.select("doc_id").distinct()
     if hits.count() <= BROADCAST_IDS:
         ids = F.broadcast(ids)
-    sets = words.join(ids, "doc_id", "left_semi").select("doc_id", shingles(F.col("words"), n).alias("have"))
-    whole = items.select("item_id", "item_row", shingles(F.col("words"), n).alias("want"))
-    pairs = hits.join(whole, "item_row").join(sets, "doc_id")
-    shared = F.size(F.array_intersect("want", "have")).cast("long")
-    pairs = pairs.select("doc_id", "item_id", F.size("want").cast("long").alias("n_item"), shared.alias("n_shared"))
-    pairs = pairs.withColumn("containment", F.col("n_shared") / F.col("n_item"))
+    have = spelt(shingle_rows(words.join(ids, "doc_id", "left_semi"), n), n)
+    want = spelt(shingle_rows(items.select("item_row", "words"), n), n).distinct()
+    n_item = want.groupBy("item_row").agg(F.count("*").alias("n_item"))
+    shared = have.join(want, "shingle").distinct().groupBy("doc_id", "item_row").agg(F.count("*").alias("n_shared"))
+    pairs = shared.join(hits, ["doc_id", "item_row"], "left_semi").join(n_item, "item_row").join(items.select("item_row", "item_id"), "item_row")
+    pairs = pairs.select("doc_id", "item_id", "n_item", "n_shared", (F.col("n_shared") / F.col("n_item")).alias("containment"))
     best = F.max_by(F.struct("n_item", "n_shared", "containment"), F.struct("containment", "n_item")).alias("best")
     return (
         pairs.where(F.col("containment") >= threshold - 1e-12)
