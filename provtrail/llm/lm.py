@@ -13,12 +13,14 @@ summed before they move, no task holds the whole model, and nothing that grows
 with the corpus reaches the driver: expectation-maximisation sees a histogram of
 (bucket, bigram estimate, unigram estimate) with steps of a quarter octave.
 
-64-bit hashes stand for words and pairs.
+64-bit hashes stand for words. A pair moves as 6 bytes within its shard, so two
+pairs can share a count once in some millions of millions.
 """
 
 from __future__ import annotations
 
 import gc
+import time
 import uuid
 from collections.abc import Iterator
 
@@ -35,7 +37,7 @@ from .quality import mixed
 
 #: Stand-ins for the end of a text and for the context of its first token.
 END, START = np.uint64(0x0123456789ABCDEF), np.uint64(0xFEDCBA9876543210)
-BLOCK_BYTES = 16_000_000
+BLOCK_BYTES = 6_000_000
 CACHE_WORDS = 300_000
 #: Histogram: buckets of the context, steps of an octave, and octaves.
 BUCKETS, STEPS, OCTAVES = 48, 4, 48
@@ -51,6 +53,17 @@ def unpacked(raw: bytes, dtype: str) -> np.ndarray:
     return np.frombuffer(zstandard.ZstdDecompressor().decompress(raw), dtype)
 
 
+def short(keys: np.ndarray) -> np.ndarray:
+    """The low 6 bytes of each key."""
+    return keys.astype("<u8").view("u1").reshape(-1, 8)[:, :6]
+
+
+def full(raw: bytes) -> np.ndarray:
+    keys = np.zeros((len(raw) // 6, 8), "u1")
+    keys[:, :6] = np.frombuffer(raw, "u1").reshape(-1, 6)
+    return keys.view("<u8").ravel()
+
+
 class Hashes(dict):
     """64-bit hash of each word; forgets when it has grown too large."""
 
@@ -119,10 +132,10 @@ class Block:
         pairs = np.bincount(self.pair_of[self.token_train], minlength=len(self.pairs))
         for kind, keys, counts in ((0, self.words, words), (1, self.pairs, pairs)):
             for shard, at in self.places(keys):
-                yield kind, shard, keys[at], counts[at]
+                yield kind, shard, (short(keys[at]) if kind else keys[at]), counts[at]
 
     def places(self, keys: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-        shard = (keys % np.uint64(self.shards)).astype(np.int64)
+        shard = ((keys >> np.uint64(40)) % np.uint64(self.shards)).astype(np.int64)
         order = np.argsort(shard, kind="stable")
         cuts = np.r_[0, np.flatnonzero(np.diff(shard[order])) + 1, len(order)]
         for i, j in zip(cuts, cuts[1:], strict=False):
@@ -141,9 +154,9 @@ class Block:
 
 def _sums(table: pa.Table) -> pa.Table:
     """Adds up a shard: for each block the totals of its keys, and the number of distinct words seen."""
-    keys = [unpacked(k, "<u8") for k in table.column("keys").to_pylist()]
-    counts = [unpacked(c, "<u4") for c in table.column("counts").to_pylist()]
     kind, shard = table.column("kind")[0].as_py(), table.column("shard")[0].as_py()
+    keys = [full(unpacked(k, "u1").tobytes()) if kind else unpacked(k, "<u8") for k in table.column("keys").to_pylist()]
+    counts = [unpacked(c, "<u4") for c in table.column("counts").to_pylist()]
     distinct, place = np.unique(np.concatenate(keys), return_inverse=True)
     totals = np.bincount(place, np.concatenate(counts), len(distinct)).astype("<u4")
     ends = np.cumsum([len(k) for k in keys])
@@ -195,8 +208,10 @@ def learn_weights(cells: list[tuple[int, int]], distinct: int, rounds: int = 100
 
 def _release(spark: SparkSession) -> None:
     """Let Spark drop the files of exchanges that no DataFrame needs any more."""
-    gc.collect()
-    spark._jvm.System.gc()
+    for _ in range(2):
+        gc.collect()
+        spark._jvm.System.gc()
+        time.sleep(0.5)
 
 
 def score_texts(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
