@@ -76,7 +76,7 @@ def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     files = token_files.write_files(table(spark, sf_dir, "documents"), vocabulary_path(), end_id=1)
-    return token_files.digests(token_files.read_files(files))
+    return token_files.digest_files(files)
 
 
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

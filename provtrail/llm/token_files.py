@@ -18,6 +18,7 @@ a task that runs again replaces its file by an equal one.
 
 from __future__ import annotations
 
+import json
 import os
 import struct
 import zlib
@@ -31,13 +32,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .bpe import WordSplitter, check_model, chunks, slices
 from .common import new_path, text_of, written
 
 MAGIC, MARK = 0x184D2A5E, b"TIDS"
 #: Raw bytes after which a frame ends; a longer document has a frame of its own.
 FRAME_BYTES = 1 << 20
-#: Chunks of text whose ids a worker keeps, about 250 bytes each.
-CACHE_CHUNKS = 200_000
+#: Chunks of text whose ids a worker keeps, about 200 bytes each.
+CACHE_CHUNKS = 150_000
 
 
 class Writer:
@@ -51,9 +53,9 @@ class Writer:
         self.open: list[bytes] = []
         self.size = 0
 
-    def add(self, doc_id: int | None, ids: np.ndarray) -> None:
-        raw = ids.astype("<u4").tobytes()
-        self.docs.append((doc_id or 0, doc_id is None, len(ids)))
+    def add(self, doc_id: int | None, raw: bytes) -> None:
+        """raw: the ids as little-endian unsigned 32-bit integers."""
+        self.docs.append((doc_id or 0, doc_id is None, len(raw) // 4))
         self.open.append(raw)
         self.size += len(raw)
         if self.size >= self.frame_bytes:
@@ -119,32 +121,39 @@ class Reader:
                     yield (None if self.none[d] else int(self.ids[d])), np.frombuffer(raw, "<u4", size, 4 * (end - size))
 
 
-class LibraryEncoder:
-    """The tokenizers library on distinct chunks between blanks and line feeds; known chunks are looked up."""
+class LibraryEncoder(dict):
+    """Maps a chunk to its ids as bytes, by the tokenizers library's model on its words.
+
+    Chunks and words that come early, the common ones among them, are kept;
+    others are encoded again when they come again.
+    """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        self.library = Tokenizer.from_file(path)
-        self.library.no_truncation()
-        self.library.no_padding()
-        self.cache: dict[str, np.ndarray] = {"": np.zeros(0, np.uint32)}
-
-    def encode(self, texts: list[str | None], end_id: int) -> list[np.ndarray]:
-        cut = [(t or "").replace("\n", " ").split(" ") for t in texts]
-        new = list(set().union(*cut) - self.cache.keys())
-        found = self.library.encode_batch_fast(new, add_special_tokens=False)
-        more = {c: tuple(e.ids) for c, e in zip(new, found, strict=True)}
-        room = max(0, CACHE_CHUNKS - len(self.cache))
-        self.cache.update(list(more.items())[:room])
-        known = self.cache if room >= len(more) else self.cache | more
-        out = []
-        for chunks in cut:
-            ids = [i for c in chunks for i in known[c]]
-            ids.append(end_id)
-            out.append(np.array(ids, np.uint32))
-        return out
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        check_model(spec)
+        library = Tokenizer.from_file(path)
+        self.splitter, self.tokenize = WordSplitter(spec, library), library.model.tokenize
+        self.words: dict[str | int, bytes] = {i: struct.pack("<I", i) for i in self.splitter.special.values()}
+
+    def word(self, word: str) -> bytes:
+        ids = b"".join([t.id.to_bytes(4, "little") for t in self.tokenize(word)])
+        if len(self.words) < CACHE_CHUNKS:
+            self.words[word] = ids
+        return ids
+
+    def __missing__(self, chunk: str) -> bytes:
+        known = self.words.get
+        ids = b"".join([known(w) or self.word(w) for w in self.splitter.words(chunk)])
+        if len(self) < CACHE_CHUNKS:
+            self[chunk] = ids
+        return ids
+
+    def encode(self, text: str | None, end_id: int) -> bytes:
+        """Ids of the text and the end as little-endian unsigned 32-bit integers; None is an empty text."""
+        return b"".join(map(self.__getitem__, chunks(text))) + struct.pack("<I", end_id)
 
 
 _encoders: dict[str, LibraryEncoder] = {}
@@ -169,8 +178,6 @@ def write_files(docs: DataFrame, path: str, folder: str | None = None, id_col: s
     ordered = docs.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from .bpe import slices
-
         context = TaskContext.get()
         files, at = pafs.FileSystem.from_uri(folder)
         files.create_dir(at, recursive=True)
@@ -181,9 +188,10 @@ def write_files(docs: DataFrame, path: str, folder: str | None = None, id_col: s
             writer = Writer(out)
             for whole in batches:
                 for batch in slices(whole, "text", 8_000_000):
-                    for doc_id, ids in zip(batch.column("doc_id").to_pylist(), enc.encode(batch.column("text").to_pylist(), end_id), strict=True):
-                        writer.add(doc_id, ids)
-                        n_docs, n_ids = n_docs + 1, n_ids + len(ids)
+                    for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
+                        raw = enc.encode(text, end_id)
+                        writer.add(doc_id, raw)
+                        n_docs, n_ids = n_docs + 1, n_ids + len(raw) // 4
             writer.close()
         if not n_docs:
             files.delete_file(own)
@@ -199,42 +207,54 @@ def write_files(docs: DataFrame, path: str, folder: str | None = None, id_col: s
     return spark.createDataFrame(rows, "part long, file string, n_docs long, n_ids long, start long")
 
 
+def _opened(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[Reader, int]]:
+    """A reader of each file of the manifest, and its start."""
+    for batch in batches:
+        for name, base in zip(batch.column("file").to_pylist(), batch.column("start").to_pylist(), strict=True):
+            files, at = pafs.FileSystem.from_uri(name)
+            with files.open_input_file(at) as source:
+                yield Reader(source), base
+
+
+def _dealt(manifest: DataFrame) -> DataFrame:
+    return manifest.repartition(max(1, manifest.count()), "part").select("file", "start")
+
+
 def read_files(manifest: DataFrame, wanted: set[int] | None = None) -> DataFrame:
     """doc_id, start, ids of every document in the files, or of the wanted ones."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for name, base in zip(batch.column("file").to_pylist(), batch.column("start").to_pylist(), strict=True):
-                files, at = pafs.FileSystem.from_uri(name)
-                with files.open_input_file(at) as source:
-                    reader = Reader(source)
-                    starts = base + np.r_[0, np.cumsum(reader.sizes)]
-                    for k in range(len(reader.stored)):
-                        i, j = int(reader.first[k]), int(reader.first[k + 1])
-                        pick = [d for d in range(i, j) if wanted is None or (not reader.none[d] and int(reader.ids[d]) in wanted)]
-                        if not pick:
-                            continue
-                        flat = np.frombuffer(reader.frame(k), "<u4")
-                        ends = np.cumsum(reader.sizes[i:j])
-                        values = [flat[ends[d - i] - reader.sizes[d] : ends[d - i]] for d in pick]
-                        offsets = np.r_[0, np.cumsum([len(v) for v in values])].astype(np.int32)
-                        ids = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(values).astype(np.int32)))
-                        names = pa.array([None if reader.none[d] else int(reader.ids[d]) for d in pick], pa.int64())
-                        yield pa.RecordBatch.from_arrays([names, pa.array(starts[pick].astype(np.int64)), ids], ["doc_id", "start", "ids"])
-
-    n = max(1, manifest.count())
-    return manifest.repartition(n, "part").select("file", "start").mapInArrow(read, "doc_id long, start long, ids array<int>")
-
-
-def digests(documents: DataFrame) -> DataFrame:
-    """doc_id, start, n_tokens, ids_crc32 (of the ids as little-endian unsigned 32-bit integers)."""
+        for reader, base in _opened(batches):
+            starts = base + np.r_[0, np.cumsum(reader.sizes)]
+            for k in range(len(reader.stored)):
+                i, j = int(reader.first[k]), int(reader.first[k + 1])
+                pick = [d for d in range(i, j) if wanted is None or (not reader.none[d] and int(reader.ids[d]) in wanted)]
+                if not pick:
+                    continue
+                flat = np.frombuffer(reader.frame(k), "<u4")
+                ends = np.cumsum(reader.sizes[i:j])
+                values = [flat[ends[d - i] - reader.sizes[d] : ends[d - i]] for d in pick]
+                offsets = np.r_[0, np.cumsum([len(v) for v in values])].astype(np.int32)
+                ids = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(values).astype(np.int32)))
+                names = pa.array([None if reader.none[d] else int(reader.ids[d]) for d in pick], pa.int64())
+                yield pa.RecordBatch.from_arrays([names, pa.array(starts[pick].astype(np.int64)), ids], ["doc_id", "start", "ids"])
+
+    return _dealt(manifest).mapInArrow(read, "doc_id long, start long, ids array<int>")
+
+
+def digest_files(manifest: DataFrame) -> DataFrame:
+    """doc_id, start, n_tokens, ids_crc32 of every document, from the files' frames."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids = batch.column("ids")
-            flat, offsets = np.asarray(ids.values), np.asarray(ids.offsets)
-            crc = [zlib.crc32(flat[i:j].astype("<u4").tobytes()) for i, j in zip(offsets[:-1], offsets[1:], strict=True)]
-            sizes = pa.array(np.diff(offsets).astype(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("start"), sizes, pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
-
-    return documents.mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+        for reader, base in _opened(batches):
+            for k in range(len(reader.stored)):
+                i, j = int(reader.first[k]), int(reader.first[k + 1])
+                raw, sizes = memoryview(reader.frame(k)), reader.sizes[i:j]
+                ends = np.cumsum(sizes)
+                crc = [zlib.crc32(raw[4 * int(e - s) : 4 * int(e)]) for e, s in zip(ends, sizes, strict=True)]
+                names = pa.array(reader.ids[i:j], pa.int64(), mask=reader.none[i:j])
+                columns = [names, pa.array(base + ends - sizes), pa.array(sizes), pa.array(crc, pa.int64())]
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "start", "n_tokens", "ids_crc32"])
+                base += int(sizes.sum())
+
+    return _dealt(manifest).mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
