@@ -10,13 +10,12 @@ shares no region with a probability of ``MISS`` at most.
 
 Neighbours alone could miss a link whose ends lie apart in every order. So after
 the neighbours' links have been confirmed and components formed, each region
-(labels with the same first ``least_depth`` values) is searched for pairs from
-different components: first the most alike, then, when those have been confirmed
-and have merged most components, all that are left. Signatures and set sizes
-discard pairs that cannot be links; all others are confirmed on whole sets. A
-region is dealt out in blocks, and only members outside its largest component
-visit all blocks, so a hot group costs each task a bounded share. No pair inside
-a component is formed.
+(labels with the same first ``least_depth`` values) is searched for links between
+different components. Signatures and set sizes discard pairs that cannot be
+links; all others are confirmed on whole sets, until a link has joined their
+components. A region is dealt out in blocks, and only members outside its
+largest component visit all blocks, so a hot group costs each task a bounded
+share. No pair inside a component is looked at.
 """
 
 from __future__ import annotations
@@ -38,10 +37,8 @@ from .quality import mixed
 
 TREES, DEPTH = 16, 8
 MISS = 2e-5
-#: Members of a region that one task holds.
-REGION_ROWS = 2048
-#: Pairs for each member and region in the round before the last.
-FEW = 8
+#: Members of a region, and shingles in their sets, that one task holds.
+REGION_ROWS, REGION_SHINGLES = 2048, 2_000_000
 #: Candidate documents are broadcast up to this number of ids (8 bytes each).
 BROADCAST_IDS = 1_000_000
 _ODD = mixed(np.arange(1, 2 * TREES * DEPTH + 1, dtype=np.uint64))
@@ -131,10 +128,10 @@ def _region(tree: np.ndarray, label: np.ndarray, depth: int) -> np.ndarray:
     return h.view(np.int64)
 
 
-FOREST = "kind int, pid int, tree int, label binary, region bigint, a bigint, b bigint, depth int"
+FOREST = "kind int, pid int, tree int, label binary, region bigint, a bigint, b bigint, n bigint"
 
 
-def _rows(kind: int, pid: int, tree, label, region, a, b, depth) -> pa.RecordBatch:
+def _rows(kind: int, pid: int, tree, label, region, a, b, size) -> pa.RecordBatch:
     n = len(a)
     none = lambda t: pa.nulls(n, t)
     return pa.RecordBatch.from_arrays(
@@ -146,57 +143,59 @@ def _rows(kind: int, pid: int, tree, label, region, a, b, depth) -> pa.RecordBat
             none(pa.int64()) if region is None else pa.array(region),
             pa.array(a.astype(np.int64)),
             none(pa.int64()) if b is None else pa.array(b.astype(np.int64)),
-            none(pa.int32()) if depth is None else pa.array(depth.astype(np.int32)),
+            none(pa.int64()) if size is None else pa.array(size.astype(np.int64)),
         ],
         [c.split(" ")[0] for c in FOREST.split(", ")],
     )
 
 
-def _neighbours(batches: Iterator[pa.RecordBatch], depth: int, pid: int | None = None) -> Iterator[pa.RecordBatch]:
-    """Of sorted labels: kind 0 pairs of neighbours, 1 members of regions, 2 the first and last row."""
+def _neighbours(batches: Iterator[pa.RecordBatch], depth: int, threshold: float, pid: int | None = None) -> Iterator[pa.RecordBatch]:
+    """Of sorted labels: kind 0 pairs of neighbours whose sizes allow a link, 1 members of regions, 2 the first and last row."""
     pid = TaskContext.get().partitionId() if pid is None else pid
     before = None
     for batch in batches:
         if not batch.num_rows:
             continue
-        tree = np.asarray(batch.column("tree")).astype(np.int64)
+        tree, rep, n = (np.asarray(batch.column(c)).astype(np.int64) for c in ("tree", "rep", "n"))
         label = np.frombuffer(b"".join(batch.column("label").to_pylist()), ">u4").reshape(len(tree), DEPTH)
-        rep = np.asarray(batch.column("rep")).astype(np.int64)
         if before is None:
-            yield _rows(2, pid, tree[:1], label[:1], None, rep[:1], None, None)
+            yield _rows(2, pid, tree[:1], label[:1], None, rep[:1], None, n[:1])
         else:
-            tree, label, rep = (np.concatenate(x) for x in zip(before, (tree, label, rep), strict=True))
-        common = _prefix(tree, label)
-        at = np.flatnonzero((common >= depth) & (rep[1:] != rep[:-1]))
+            tree, label, rep, n = (np.concatenate(x) for x in zip(before, (tree, label, rep, n), strict=True))
+        at = np.flatnonzero((_prefix(tree, label) >= depth) & (rep[1:] != rep[:-1]))
         if len(at):
-            yield _rows(0, pid, None, None, None, np.minimum(rep[at], rep[at + 1]), np.maximum(rep[at], rep[at + 1]), common[at])
             inside = np.unique(np.r_[at, at + 1])
             yield _rows(1, pid, tree[inside], None, _region(tree[inside], label[inside], depth), rep[inside], None, None)
-        before = tree[-1:], label[-1:], rep[-1:]
+            at = at[np.minimum(n[at], n[at + 1]) >= (threshold - 1e-9) * np.maximum(n[at], n[at + 1])]
+            yield _rows(0, pid, None, None, None, np.minimum(rep[at], rep[at + 1]), np.maximum(rep[at], rep[at + 1]), None)
+        before = tree[-1:], label[-1:], rep[-1:], n[-1:]
     if before is not None:
-        yield _rows(2, pid, before[0], before[1], None, before[2], None, None)
+        yield _rows(2, pid, before[0], before[1], None, before[2], None, before[3])
 
 
-def forest(classes: DataFrame, depth: int) -> tuple[DataFrame, DataFrame]:
+def forest(classes: DataFrame, depth: int, threshold: float) -> tuple[DataFrame, DataFrame]:
     """(pairs: a, b of neighbours, each once; members: tree, region, rep of regions with two classes or more)."""
     ordered = labels(classes).repartitionByRange("tree", "label", "rep").sortWithinPartitions("tree", "label", "rep")
-    found = written(ordered.select("tree", "label", "rep").mapInArrow(partial(_neighbours, depth=depth), FOREST), "forest")
+    found = ordered.select("tree", "label", "rep", "n").mapInArrow(partial(_neighbours, depth=depth, threshold=threshold), FOREST)
+    found = written(found, "forest")
     # the edges, two rows for each partition, join the partitions
-    edges = found.where("kind = 2").select("pid", "tree", "label", F.col("a").alias("rep")).coalesce(1)
-    edges = edges.sortWithinPartitions("pid", "tree", "label", "rep").mapInArrow(partial(_neighbours, depth=depth, pid=-1), FOREST)
+    edges = found.where("kind = 2").select("pid", "tree", "label", F.col("a").alias("rep"), "n").coalesce(1).sortWithinPartitions("pid", "tree", "label", "rep")
+    edges = edges.mapInArrow(partial(_neighbours, depth=depth, threshold=threshold, pid=-1), FOREST)
     both = found.unionByName(edges)
-    pairs = both.where("kind = 0").groupBy("a", "b").agg(F.max("depth").alias("depth"))
     members = both.where("kind = 1").select("tree", "region", F.col("a").alias("rep")).distinct()
-    return pairs, written(members, "members")
+    return both.where("kind = 0").select("a", "b").distinct(), written(members, "members")
+
+
+def texts_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """doc_id, text of the documents in ids (doc_id, each once)."""
+    ids = written(ids, "ids")
+    return docs.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, "doc_id", "left_semi")
 
 
 def confirmed(pairs: DataFrame, docs: DataFrame, threshold: float, n: int) -> DataFrame:
     """Of pairs (a, b) those whose whole sets have the similarity."""
     pairs = written(pairs.select("a", "b"), "pairs")
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    few = pairs.count() * 2 <= BROADCAST_IDS
-    texts = docs.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
-    texts = written(texts, "texts")
+    texts = written(texts_of(docs, pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()), "texts")
     left = texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a"))
     right = texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b"))
     hundredths = round(100 * threshold, 6)
@@ -234,75 +233,115 @@ def components(links: DataFrame) -> DataFrame:
         mark = now
 
 
-def _groups(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[dict[str, np.ndarray]]:
-    """Rows with equal keys of sorted batches, as arrays by column."""
-    held: list[pa.RecordBatch] = []
-
-    def out() -> dict[str, np.ndarray]:
-        table = pa.Table.from_batches(held)
-        return {c: table.column(c).to_pylist() if c == "signature" else table.column(c).to_numpy() for c in table.column_names}
-
+def _sets(batches: Iterator[pa.RecordBatch], n: int) -> Iterator[pa.RecordBatch]:
+    known = Hashes()
+    for whole in batches:
+        for batch in slices(whole, "text", 4_000_000):
+            words = map(words_of, batch.column("text").to_pylist())
+            sets = [shingle_hashes(np.fromiter(map(known.__getitem__, w), np.uint64, len(w)), n).tobytes() for w in words]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sets, pa.binary())], ["rep", "shingles"])
+
+
+class _Block:
+    """Rows of one region and block; links queries to rows of other components."""
+
+    def __init__(self, threshold: float, depth: int):
+        self.threshold, self.depth = threshold, depth
+        k = TREES * DEPTH
+        self.least = math.floor(k * threshold - 4.5 * math.sqrt(k * threshold * (1 - threshold)))
+        self.parts: list[dict] = []
+        self.held: dict | None = None
+        self.joined: dict[int, int] = {}
+
+    @staticmethod
+    def arrays(batch: pa.RecordBatch) -> dict:
+        return {
+            "rep": np.asarray(batch.column("rep")),
+            "root": np.asarray(batch.column("root")).copy(),
+            "n": np.asarray(batch.column("n")).astype(float),
+            "signature": np.frombuffer(b"".join(batch.column("signature").to_pylist()), ">u4").reshape(-1, TREES * DEPTH).astype(np.uint32),
+            "shingles": [np.frombuffer(x, np.uint64) for x in batch.column("shingles").to_pylist()],
+            "tree": np.asarray(batch.column("tree")),
+        }
+
+    def hold(self, batch: pa.RecordBatch) -> None:
+        self.parts.append(self.arrays(batch))
+
+    def root(self, r: int) -> int:
+        while r in self.joined:
+            r = self.joined[r]
+        return r
+
+    def links(self, batch: pa.RecordBatch) -> list[tuple[int, int]]:
+        if self.held is None:
+            names = self.parts[0] if self.parts else {}
+            self.held = {c: [x for p in self.parts for x in p[c]] if c == "shingles" else np.concatenate([p[c] for p in self.parts]) for c in names}
+        rows, out = self.held, []
+        if not rows:
+            return out
+        queries = self.arrays(batch)
+        for q, (rep, n, signature, mine, tree) in enumerate(zip(*(queries[c] for c in ("rep", "n", "signature", "shingles", "tree")), strict=True)):
+            own = self.root(int(queries["root"][q]))
+            at = np.flatnonzero((rows["root"] != own) & (np.minimum(rows["n"], n) >= (self.threshold - 1e-9) * np.maximum(rows["n"], n)))
+            if not len(at):
+                continue
+            same = rows["signature"][at] == signature
+            met = same.reshape(len(at), TREES, DEPTH)[:, :, : self.depth].all(2)
+            alike = same.sum(1)
+            fit = (alike >= self.least) & (met.argmax(1) == tree)  # each pair in the first tree where it meets
+            for r in at[fit][np.argsort(-alike[fit], kind="stable")].tolist():
+                other = int(rows["root"][r])
+                if other == own:
+                    continue
+                theirs = rows["shingles"][r]
+                both = len(np.intersect1d(mine, theirs, assume_unique=True))
+                if 100 * both >= round(100 * self.threshold, 6) * (len(mine) + len(theirs) - both):
+                    out.append((min(int(rep), int(rows["rep"][r])), max(int(rep), int(rows["rep"][r]))))
+                    self.joined[other] = own
+                    rows["root"][rows["root"] == other] = own
+        return out
+
+
+def _across(batches: Iterator[pa.RecordBatch], threshold: float, depth: int) -> Iterator[pa.RecordBatch]:
+    """Links between components; batches are sorted by region, block and whether the row is a query."""
+    key, block = None, _Block(threshold, depth)
     for batch in batches:
         if not batch.num_rows:
             continue
-        values = [np.asarray(batch.column(k)) for k in keys]
-        new = np.zeros(batch.num_rows, bool)
-        for v in values:
-            new[1:] |= v[1:] != v[:-1]
-        cuts = [0, *np.flatnonzero(new).tolist(), batch.num_rows]
-        if held and any(held[-1].column(k)[-1].as_py() != v[0] for k, v in zip(keys, values, strict=True)):
-            yield out()
-            held = []
+        values = np.stack([np.asarray(batch.column(c).cast(pa.int64())) for c in ("region", "block", "query")])
+        cuts = [0, *(np.flatnonzero((values[:, 1:] != values[:, :-1]).any(0)) + 1).tolist(), batch.num_rows]
+        out: list[tuple[int, int]] = []
         for i, j in zip(cuts, cuts[1:], strict=False):
-            held.append(batch.slice(i, j - i))
-            if j < batch.num_rows:
-                yield out()
-                held = []
-    if held:
-        yield out()
-
-
-def _across(batches: Iterator[pa.RecordBatch], threshold: float, depth: int, few: int | None) -> Iterator[pa.RecordBatch]:
-    """Pairs of a query with a row from another component that may be links; each in the first tree where they meet."""
-    k = TREES * DEPTH
-    least = math.floor(k * threshold - 4.5 * math.sqrt(k * threshold * (1 - threshold)))
-    for g in _groups(batches, ["region", "block"]):
-        signature = np.frombuffer(b"".join(g["signature"]), ">u4").reshape(-1, k).astype(np.uint32)
-        rep, root, n, query, tree = g["rep"], g["root"], g["n"].astype(float), g["query"].astype(bool), int(g["tree"][0])
-        rows = np.flatnonzero(~query)
-        a, b = [], []
-        for q in np.flatnonzero(query):
-            ratio = np.minimum(n[rows], n[q]) >= (threshold - 1e-9) * np.maximum(n[rows], n[q])
-            at = rows[ratio & (root[rows] != root[q])]
-            if not len(at):
-                continue
-            same = signature[at] == signature[q]
-            alike = same.sum(1)
-            met = same.reshape(len(at), TREES, DEPTH)[:, :, :depth].all(2)
-            fit = (alike >= least) & (met.argmax(1) == tree)
-            at, alike = at[fit], alike[fit]
-            if few is not None and len(at) > few:
-                at = at[np.argsort(-alike, kind="stable")[:few]]
-            a.append(np.minimum(rep[at], rep[q]))
-            b.append(np.maximum(rep[at], rep[q]))
-        if a and sum(map(len, a)):
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b))], ["a", "b"])
-
-
-def across_components(members: DataFrame, classes: DataFrame, roots: DataFrame, threshold: float, depth: int, few: int | None) -> DataFrame:
-    """a, b: candidates in the regions from different components, the ``few`` most alike for each member or all."""
+            region, number, query = values[:, i].tolist()
+            if (region, number) != key:
+                key, block = (region, number), _Block(threshold, depth)
+            if query:
+                out += block.links(batch.slice(i, j - i))
+            else:
+                block.hold(batch.slice(i, j - i))
+        if out:
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*out, strict=True)], ["a", "b"])
+
+
+def across_components(members: DataFrame, classes: DataFrame, roots: DataFrame, docs: DataFrame, threshold: float, depth: int, n: int) -> DataFrame:
+    """a, b: links between members of a region from different components, enough to join all that are linked."""
     own = members.join(roots.withColumnRenamed("node", "rep"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
-    by_root = own.groupBy("region", "root").agg(F.count("*").alias("size"))
-    regions = by_root.groupBy("region").agg(F.sum("size").alias("total"), F.max_by("root", F.struct("size", "root")).alias("main"), F.count("*").alias("roots"))
+    own = own.join(classes.select("rep", "n"), "rep")
+    by_root = own.groupBy("region", "root").agg(F.count("*").alias("size"), F.sum("n").alias("shingles"))
+    regions = by_root.groupBy("region").agg(
+        F.sum("size").alias("total"), F.sum("shingles").alias("shingles"), F.max_by("root", F.struct("size", "root")).alias("main"), F.count("*").alias("roots")
+    )
+    blocks = F.ceil(F.greatest(F.col("total") / REGION_ROWS, F.col("shingles") / REGION_SHINGLES)).cast("int")
     # a region of two has had its one pair confirmed
-    regions = regions.where("total > 2 AND roots > 1").select("region", "main", F.ceil(F.col("total") / REGION_ROWS).cast("int").alias("blocks"))
-    rows = own.join(regions, "region").join(classes.select("rep", "n", "signature"), "rep")
-    kept = ["region", "tree", "rep", "root", "n", "signature"]
+    regions = regions.where("total > 2 AND roots > 1").select("region", "main", blocks.alias("blocks"))
+    rows = written(own.drop("n").join(regions, "region"), "regions")
+    sets = texts_of(docs, rows.select(F.col("rep").alias("doc_id")).distinct()).mapInArrow(partial(_sets, n=n), "rep bigint, shingles binary")
+    rows = rows.join(classes.select("rep", "n", "signature"), "rep").join(sets, "rep")
+    kept = ["region", "tree", "rep", "root", "n", "signature", "shingles"]
     held = rows.select(*kept, F.lit(False).alias("query"), F.pmod(F.xxhash64("rep"), F.col("blocks").cast("long")).cast("int").alias("block"))
     asked = rows.where("root <> main").select(*kept, F.lit(True).alias("query"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
-    dealt = held.unionByName(asked).repartition("region", "block").sortWithinPartitions("region", "block")
-    found = dealt.mapInArrow(partial(_across, threshold=threshold, depth=depth, few=few), "a bigint, b bigint")
-    return found.distinct()
+    dealt = held.unionByName(asked).repartition("region", "block").sortWithinPartitions("region", "block", "query")
+    return written(dealt.mapInArrow(partial(_across, threshold=threshold, depth=depth), "a bigint, b bigint").distinct(), "links")
 
 
 def near_duplicates(
@@ -323,21 +362,11 @@ def near_duplicates(
     classes = full.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("signature").alias("signature"))
     classes = written(classes, "classes")
     depth = least_depth(threshold)
-    pairs, members = forest(classes, depth)
-    sizes = classes.groupBy("rep").agg(F.min("n").alias("low"), F.max("n").alias("high"))
-    sized = pairs.join(sizes.toDF("a", "low_a", "high_a"), "a").join(sizes.toDF("b", "low_b", "high_b"), "b")
-    near = (F.col("high_a") >= F.col("low_b") * (threshold - 1e-9)) & (F.col("high_b") >= F.col("low_a") * (threshold - 1e-9))
+    pairs, members = forest(classes, depth, threshold)
     named = docs.where("doc_id IS NOT NULL")
-    tried = written(sized.where(near).select("a", "b"), "tried")
-    links = confirmed(tried, named, threshold, n)
-    roots = components(links)
-    for few in (FEW, None):
-        more = written(across_components(members, classes, roots, threshold, depth, few).join(tried, ["a", "b"], "left_anti"), "across")
-        if more.isEmpty():
-            continue
-        links = links.unionByName(confirmed(more, named, threshold, n))
-        tried = tried.unionByName(more)
-        roots = components(links)
+    links = confirmed(pairs, named, threshold, n)
+    more = across_components(members, classes, components(links), named, threshold, depth, n)
+    roots = components(links.unionByName(more))
     # documents of a class, of classes that share a doc_id, and of linked classes
     of = found.where("doc_id IS NOT NULL").join(classes.select("h1", "h2", "rep"), ["h1", "h2"], "left")
     of = of.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("doc_id", F.coalesce("root", "rep", "doc_id").alias("component_id"))
