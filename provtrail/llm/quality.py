@@ -146,7 +146,7 @@ WEIGHT = 20.0
 
 def _votes(patterns: list[str]) -> np.ndarray:
     """1 at (pattern, rule, kind of vote)."""
-    return np.array([[[c == k for k in "b.g"] for c in p] for p in patterns], float).reshape(len(patterns), -1, 3)
+    return np.array([[[c == k for k in "b.g"] for c in p] for p in patterns], float).reshape(len(patterns), len(RULES), 3)
 
 
 def _odds(cast: np.ndarray, share: float, p: np.ndarray) -> np.ndarray:
