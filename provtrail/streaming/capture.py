@@ -25,7 +25,8 @@ EDGES = "trace_id string, src string, inv_id string, dst string"
 def token_stream(spark: SparkSession, folder: str, pattern: str = "events.parquet", per_trigger: int = 1) -> DataFrame:
     """The event table as a stream of files."""
     schema = spark.read.parquet(f"{folder}/{pattern}").schema
-    return spark.readStream.schema(schema).option("pathGlobFilter", pattern).option("maxFilesPerTrigger", per_trigger).parquet(folder)
+    stream = spark.readStream.schema(schema).option("pathGlobFilter", pattern).option("maxFilesPerTrigger", per_trigger).parquet(folder)
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))  # watermarks need a time zone
 
 
 def stateless(events: DataFrame) -> DataFrame:
