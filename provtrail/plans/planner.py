@@ -79,17 +79,11 @@ class Planner:
     def _ends(self, rows: DataFrame, column: str) -> DataFrame:
         return rows.select("trace_id", F.col(column).alias("node")).distinct()
 
-    def _after(self, nodes: DataFrame | None) -> DataFrame:
-        return self._ends(self.store.lineage, "dst") if nodes is None else self.store.progeny(nodes)
-
-    def _before(self, nodes: DataFrame | None) -> DataFrame:
-        return self._ends(self.store.lineage, "src") if nodes is None else self.store.ancestors(nodes)
-
     def _or_after(self, nodes: DataFrame | None) -> DataFrame | None:
-        return None if nodes is None else nodes.unionByName(self._after(nodes)).distinct()
+        return None if nodes is None else cut(nodes.unionByName(self.store.progeny(nodes)).distinct(), "after")
 
     def _or_before(self, nodes: DataFrame | None) -> DataFrame | None:
-        return None if nodes is None else nodes.unionByName(self._before(nodes)).distinct()
+        return None if nodes is None else cut(nodes.unionByName(self.store.ancestors(nodes)).distinct(), "before")
 
     def between(self, a: DataFrame | None, b: DataFrame | None) -> DataFrame:
         """Edges on paths of one edge or more from a to b."""
@@ -120,50 +114,61 @@ class Planner:
             return self._ended(self._ended(self.store.lineage, "src", start), "dst", given[0]).select(*EDGE)
         if len(segments) == 1 and self.store.between is None:
             return run_product(self, t)  # two walks, against one for each side of the invocation
-        ahead: list[DataFrame | None] = [start]
+        done, at = [], start
         for s, to, via in zip(segments, given, labels, strict=True):
-            ahead.append(cut(self._forward(s, ahead[-1], to, via), "meeting"))
-        back: list[DataFrame | None] = [ahead[-1]]
-        for s, at, via in zip(reversed(segments), reversed(ahead[:-1]), reversed(labels), strict=True):
-            back.insert(0, cut(self._backward(s, at, back[0], via), "meeting"))
-        found = [self._segment(s, a, b, via) for s, a, b, via in zip(segments, back[:-1], back[1:], labels, strict=True)]
+            done.append(self._forward(s, at, to, via))
+            at = done[-1]["end"]
+        found, end = [], at
+        for s, seen in zip(reversed(segments), reversed(done), strict=True):
+            edges, end = self._backward(s, seen, end)
+            found.append(edges)
         return reduce(DataFrame.unionByName, found).distinct()
 
-    def _forward(self, s, at, to, via):
-        if via is None:
-            rows = self._after(at) if s.deep else self._ends(self._ended(self.store.lineage, "src", at), "dst")
-        else:
-            hit = self._ended(via, "src", self._or_after(at) if s.deep else at)
-            rows = self._ends(hit, "dst")
-            if s.deep and not s.ends:
-                rows = self._or_after(rows)
-        return rows if to is None else rows.join(to, NODE, "left_semi")
-
-    def _backward(self, s, at, to, via):
-        if via is None:
-            rows = self._before(to) if s.deep else self._ends(self._ended(self.store.lineage, "dst", to), "src")
+    def _forward(self, s, start, to, via) -> dict:
+        """Where a segment can get from its start nodes."""
+        seen = {"start": start}
+        if not s.deep:
+            seen["step"] = hit = self._ended(self.store.lineage if via is None else via, "src", start)
+            end = self._ends(hit, "dst")
+        elif via is None:
+            seen["after"] = self._or_after(start)
+            end = self._ends(self._ended(self.store.lineage, "src", seen["after"]), "dst")
         else:
-            hit = self._ended(via, "dst", self._or_before(to) if s.deep and not s.ends else to)
-            rows = self._ends(hit, "src")
-            if s.deep:
-                rows = self._or_before(rows)
-        return rows if at is None else rows.join(at, NODE, "left_semi")
-
-    def _segment(self, s, a, b, via):
-        if via is None:
-            return self.between(a, b) if s.deep else self._ended(self._ended(self.store.lineage, "src", a), "dst", b).select(*EDGE)
+            seen["after"] = self._or_after(start)
+            seen["hit"] = cut(self._ended(via, "src", seen["after"]).select(*EDGE), "hit")
+            end = self._ends(seen["hit"], "dst")
+            if not s.ends:
+                seen["beyond"] = end = self._or_after(end)
+        seen["end"] = cut(end if to is None else end.join(to, NODE, "left_semi"), "meeting")
+        return seen
+
+    def _backward(self, s, seen, end) -> tuple[DataFrame, DataFrame]:
+        """Edges of a segment on paths to the end nodes, and the start nodes of these paths.
+
+        What the forward step saw may be wider than what the start nodes that are
+        left can reach; but whatever of it leads to an end node has such a start.
+        """
+        lineage = self.store.lineage
         if not s.deep:
-            return self._ended(self._ended(via, "src", a), "dst", b).select(*EDGE)
-        hit = cut(self._ended(self._ended(via, "src", self._or_after(a)), "dst", b if s.ends else self._or_before(b)).select(*EDGE), "hit")
-        parts = [hit, self.between(a, self._ends(hit, "src"))]
-        if not s.ends:
-            parts.append(self.between(self._ends(hit, "dst"), b))
-        return reduce(DataFrame.unionByName, parts)
+            edges = self._ended(seen["step"], "dst", end).select(*EDGE)
+            starts = self._ends(edges, "src")
+        elif "hit" not in seen:
+            into = self._ended(lineage, "dst", self._or_before(end))
+            edges = self._ended(into, "src", seen["after"]).select(*EDGE)
+            starts = self._ends(into, "src")
+        else:
+            before = end if s.ends else self._or_before(end)
+            hit = cut(self._ended(seen["hit"], "dst", before).select(*EDGE), "hit")
+            starts = self._or_before(self._ends(hit, "src"))
+            edges = hit.unionByName(self._ended(self._ended(lineage, "dst", starts), "src", seen["after"]).select(*EDGE))
+            if not s.ends:
+                edges = edges.unionByName(self._ended(self._ended(lineage, "dst", before), "src", seen["beyond"]).select(*EDGE))
+        return edges, cut(self._ended(starts, "node", seen["start"]), "meeting")
 
     def exists(self, a: str, b: str) -> DataFrame:
         """(trace_id) of traces with a path from a to b."""
         start, end = self.nodes(Nodes(a)), self.nodes(Nodes(b))
-        rows = self._after(start)
+        rows = self._ends(self.store.lineage, "dst") if start is None else self.store.progeny(start)
         return (rows if end is None else rows.join(end, NODE, "left_semi")).select("trace_id").distinct()
 
 
