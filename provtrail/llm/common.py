@@ -3,10 +3,16 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
+import functools
+import gc
 import shutil
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -73,3 +79,19 @@ def ascii_lower(text: Column) -> Column:
 def alnum_words(text: Column) -> Column:
     """Lower-cased words of ASCII letters, digits and all that is not ASCII."""
     return F.array_remove(F.split(ascii_lower(F.coalesce(text, F.lit(""))), NOT_ALNUM), "")
+
+
+def tidied(task: Callable[..., Iterator]) -> Callable[..., Iterator]:
+    """The task's generator, giving memory back at its end: workers live on, and stages follow each other in them."""
+
+    @functools.wraps(task)
+    def run(*args, **options):
+        try:
+            yield from task(*args, **options)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            with contextlib.suppress(OSError, AttributeError):
+                ctypes.CDLL(None).malloc_trim(0)
+
+    return run

@@ -18,19 +18,18 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bpe import slices
-from .common import text_of
+from .common import text_of, tidied
 
 UNKNOWN = "und"
 WORDS = re.compile(r"[^\W\d_]+")
 LONGEST = 4
 #: Words whose scores a worker keeps.
-CACHE_WORDS = 200_000
+CACHE_WORDS = 60_000
 
 
 def words_of(text: str | None) -> list[str]:
@@ -39,32 +38,36 @@ def words_of(text: str | None) -> list[str]:
 
 @dataclass
 class LanguageModel:
-    """Log frequencies of words and n-grams: key -> one value for each of ``langs``."""
+    """Log frequencies of words and n-grams: key -> row of ``logs``, which has a column for each of ``langs``."""
 
     langs: list[str]
-    words: dict[str, np.ndarray]
-    grams: dict[str, np.ndarray]
+    words: dict[str, int]
+    grams: dict[str, int]
+    logs: np.ndarray
     cache: dict[str, int] = field(default_factory=dict)
-    table: list[np.ndarray] = field(default_factory=list)
-    _array: np.ndarray | None = None
-    _rows: int = 0
+    table: np.ndarray | None = None
 
     @classmethod
     def from_counts(cls, rows: list[tuple[str, str, str, int]]) -> LanguageModel:
         """rows: (lang, kind word or gram, key, count)."""
         langs = sorted({r[0] for r in rows})
         at = {x: k for k, x in enumerate(langs)}
-        tables = {}
+        tables, logs, first = {}, [], 0
         for kind in ("word", "gram"):
-            keys = sorted({r[2] for r in rows if r[1] == kind})
-            row = {x: k for k, x in enumerate(keys)}
-            counts = np.zeros((len(keys), len(langs)))
+            row = {x: k for k, x in enumerate(sorted({r[2] for r in rows if r[1] == kind}))}
+            counts = np.zeros((len(row), len(langs)))
             for lang, what, key, n in rows:
                 if what == kind:
                     counts[row[key], at[lang]] += n
-            logs = np.log((counts + 0.5) / (counts.sum(0) + 0.5 * (len(keys) + 1)))
-            tables[kind] = dict(zip(keys, logs - logs.mean(1, keepdims=True) if len(keys) else logs, strict=True))
-        return cls(langs, tables["word"], tables["gram"])
+            own = np.log((counts + 0.5) / (counts.sum(0) + 0.5 * (len(row) + 1)))
+            logs.append(own - own.mean(1, keepdims=True) if own.size else own)
+            tables[kind] = {x: first + k for x, k in row.items()}
+            first += len(row)
+        return cls(langs, tables["word"], tables["gram"], np.concatenate(logs).astype(np.float32))
+
+    def parts(self) -> tuple:
+        """What a worker needs to make the model."""
+        return self.langs, self.words, self.grams, self.logs
 
     def unseen(self, word: str) -> np.ndarray:
         total, i, padded = np.zeros(len(self.langs)), 0, f" {word} "
@@ -72,7 +75,7 @@ class LanguageModel:
             for n in range(min(LONGEST, len(padded) - i), 0, -1):
                 found = self.grams.get(padded[i : i + n])
                 if found is not None:
-                    total, i = total + found, i + n
+                    total, i = total + self.logs[found], i + n
                     break
             else:
                 i += 1
@@ -80,7 +83,7 @@ class LanguageModel:
 
     def score(self, word: str) -> np.ndarray:
         found = self.words.get(word)
-        return self.unseen(word) if found is None else found
+        return self.unseen(word) if found is None else self.logs[found]
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
         langs, scores = [], []
@@ -99,28 +102,24 @@ class LanguageModel:
                     if len(self.cache) >= CACHE_WORDS:
                         total += vector
                         continue
-                    k = self.cache[w] = len(self.table)
-                    self.table.append(vector)
+                    k = self.cache[w] = len(self.cache)
+                    self.room(k)[k] = vector
                 rows.append(k)
-            total += self.stack()[rows].sum(0) if rows else 0
+            total += self.table[rows].sum(0) if rows else 0
             p = np.exp(total - total.max())
             best = int(total.argmax())
             langs.append(self.langs[best])
             scores.append(float(p[best] / p.sum()))
         return langs, scores
 
-    def stack(self) -> np.ndarray:
-        """The cached vectors as one array that grows in steps."""
-        done = self._rows
-        if self._array is None or len(self.table) > len(self._array):
-            room = np.zeros((max(1024, 2 * len(self.table)), len(self.langs)))
-            if self._array is not None:
-                room[:done] = self._array[:done]
-            self._array = room
-        if done < len(self.table):
-            self._array[done : len(self.table)] = self.table[done:]
-            self._rows = len(self.table)
-        return self._array
+    def room(self, k: int) -> np.ndarray:
+        """The scores of cached words, with a row k."""
+        if self.table is None or k >= len(self.table):
+            wider = np.zeros((max(1024, 2 * k), len(self.langs)))
+            if self.table is not None:
+                wider[: len(self.table)] = self.table
+            self.table = wider
+        return self.table
 
 
 def held_out(doc_id: Column, modulus: int = 4, remainder: int = 2) -> Column:
@@ -128,7 +127,7 @@ def held_out(doc_id: Column, modulus: int = 4, remainder: int = 2) -> Column:
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")) % modulus == remainder
 
 
-def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", max_docs: int = 20_000, max_words: int = 20_000) -> LanguageModel:
+def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", max_docs: int = 20_000, max_words: int = 10_000) -> LanguageModel:
     """A model from rows with text and language, at most about max_docs of them, chosen by a hash of the id."""
     docs = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang"))
     docs = docs.where(F.col("text").isNotNull() & F.col("lang").isNotNull())
@@ -136,9 +135,10 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
     if n > max_docs:
         docs = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(n)) < max_docs)
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in slices(whole, "text", 16_000_000):
+            for batch in slices(whole, "text", 4_000_000):
                 words: dict[str, Counter] = defaultdict(Counter)
                 for text, lang in zip(batch.column("text").to_pylist(), batch.column("lang").to_pylist(), strict=True):
                     words[lang].update(words_of(text))
@@ -166,12 +166,13 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
     A text that is null or has no letter is ``und`` with score 0, and so is all
     if the model has seen no language. Only the text is read for a prediction.
     """
-    shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.words, model.grams))
+    shared = docs.sparkSession.sparkContext.broadcast(model.parts())
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = LanguageModel(*shared.value)
         for whole in batches:
-            for batch in slices(whole, "text", 16_000_000):
+            for batch in slices(whole, "text", 4_000_000):
                 langs, scores = own.predict(batch.column("text").to_pylist())
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "lang_pred", "score"])
 
@@ -181,12 +182,15 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
 
 def language_of(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> Column:
     """The predicted language as a column of docs."""
-    shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.words, model.grams))
+    shared = docs.sparkSession.sparkContext.broadcast(model.parts())
 
-    @F.pandas_udf("string")
-    def predict(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    @F.arrow_udf("string")
+    def predict(parts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         own = LanguageModel(*shared.value)
         for texts in parts:
-            yield pd.Series(own.predict(texts.tolist())[0], dtype="object")
+            found: list[str] = []
+            for i in range(0, len(texts), 500):
+                found += own.predict(texts.slice(i, 500).to_pylist())[0]
+            yield pa.array(found, pa.string())
 
     return predict(F.col(text_col).cast("string"))

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import slices
-from .common import text_of, written
+from .common import text_of, tidied, written
 from .lm import Hashes
 from .quality import mixed
 
@@ -80,10 +80,11 @@ def shingle_hashes(words: np.ndarray, n: int) -> np.ndarray:
 def features(docs: DataFrame, n: int) -> DataFrame:
     """Size, 128-bit hash and MinHash signature of each text's shingle set."""
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = Hashes()
         for whole in batches:
-            for batch in slices(whole, "text", 4_000_000):
+            for batch in slices(whole, "text", 2_000_000):
                 sets = []
                 for text in batch.column("text").to_pylist():
                     words = words_of(text)
@@ -200,6 +201,7 @@ def confirmed(pairs: DataFrame, docs: DataFrame, threshold: float, n: int) -> Da
     right = texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b"))
     hundredths = round(100 * threshold, 6)
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sets: dict[str, frozenset] = {}
@@ -233,10 +235,11 @@ def components(links: DataFrame) -> DataFrame:
         mark = now
 
 
+@tidied
 def _sets(batches: Iterator[pa.RecordBatch], n: int) -> Iterator[pa.RecordBatch]:
     known = Hashes()
     for whole in batches:
-        for batch in slices(whole, "text", 4_000_000):
+        for batch in slices(whole, "text", 2_000_000):
             words = map(words_of, batch.column("text").to_pylist())
             sets = [shingle_hashes(np.fromiter(map(known.__getitem__, w), np.uint64, len(w)), n).tobytes() for w in words]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sets, pa.binary())], ["rep", "shingles"])
@@ -302,6 +305,7 @@ class _Block:
         return out
 
 
+@tidied
 def _across(batches: Iterator[pa.RecordBatch], threshold: float, depth: int) -> Iterator[pa.RecordBatch]:
     """Links between components; batches are sorted by region, block and whether the row is a query."""
     key, block = None, _Block(threshold, depth)
