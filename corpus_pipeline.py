@@ -44,7 +44,8 @@ def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def encode_decode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, n_tokens, ids, and the sha256 of what the ids decode to."""
-    both = bpe.round_trip(docs, vocabulary_path())
+    # workers still hold what earlier stages left, so the pair index gets less text at once
+    both = bpe.round_trip(docs, vocabulary_path(), part_bytes=12_000_000)
     return both.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), "ids", F.sha2("decoded", 256).alias("decoded_sha256"))
 
 

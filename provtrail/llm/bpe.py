@@ -27,10 +27,12 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_of
+from .common import text_of, tidied
 
 #: Words kept by a Python worker between batches, about 250 bytes each.
-CACHE_WORDS = 200_000
+CACHE_WORDS = 150_000
+#: Bytes of text that share a pair index; a smaller number takes less memory and more time.
+PART_BYTES = 28_000_000
 
 
 def check_model(spec: dict) -> None:
@@ -221,13 +223,13 @@ def chunks(text: str | None) -> list[str]:
     return (text or "").replace("\n", " ").replace("\t", " ").split(" ")
 
 
-def encoded(batches: Iterator[pa.RecordBatch], path: str) -> Iterator[tuple[pa.RecordBatch, list[np.ndarray], PairIndexEncoder]]:
+def encoded(batches: Iterator[pa.RecordBatch], path: str, part_bytes: int) -> Iterator[tuple[pa.RecordBatch, list[np.ndarray], PairIndexEncoder]]:
     """Small pieces of the batches with their ids; the pair index spans large ones."""
     enc = encoder(path)
     for whole in batches:
-        for part in slices(whole, "text", 48_000_000):
+        for part in slices(whole, "text", part_bytes):
             known = enc.prepared(part.column("text").to_pylist())
-            for batch in slices(part, "text", 4_000_000):
+            for batch in slices(part, "text", 2_000_000):
                 yield batch, enc.encode(batch.column("text").to_pylist(), known), enc
 
 
@@ -254,15 +256,16 @@ def lists(values: list[np.ndarray]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.astype(np.int32)))
 
 
-def round_trip(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def round_trip(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", part_bytes: int = PART_BYTES) -> DataFrame:
     """doc_id, ids (array of int), decoded (string) for each row of docs.
 
     A null text is an empty one: no ids, an empty decoded string. Rows are
     independent, so repeated ids and rows don't matter; other columns play no part.
     """
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, ids, enc in encoded(batches, path):
+        for batch, ids, enc in encoded(batches, path, part_bytes):
             decoded = pa.array(map(enc.decode, ids), pa.string())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), lists(ids), decoded], ["doc_id", "ids", "decoded"])
 
@@ -270,11 +273,12 @@ def round_trip(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str
     return docs.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, ids array<int>, decoded string")
 
 
-def encode(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def encode(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", part_bytes: int = PART_BYTES) -> DataFrame:
     """doc_id, ids: the first half of ``round_trip``."""
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, ids, _ in encoded(batches, path):
+        for batch, ids, _ in encoded(batches, path, part_bytes):
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), lists(ids)], ["doc_id", "ids"])
 
     docs = text_of(docs, id_col, text_col)
@@ -283,6 +287,7 @@ def encode(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "
 
 def decode(encoded: DataFrame, path: str, id_col: str = "doc_id", ids_col: str = "ids") -> DataFrame:
     """doc_id, decoded for each row with ids (null: an empty string; unknown ids are left out)."""
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(path)
         for batch in batches:
