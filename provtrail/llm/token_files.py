@@ -33,13 +33,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import WordSplitter, check_model, chunks, slices
-from .common import new_path, text_of, written
+from .common import new_path, text_of, tidied, written
 
 MAGIC, MARK = 0x184D2A5E, b"TIDS"
 #: Raw bytes after which a frame ends; a longer document has a frame of its own.
 FRAME_BYTES = 1 << 20
-#: Chunks of text whose ids a worker keeps, about 200 bytes each.
-CACHE_CHUNKS = 150_000
+#: Chunks of text, and words, whose ids a worker keeps, about 200 bytes each.
+CACHE_CHUNKS, CACHE_WORDS = 250_000, 300_000
 
 
 class Writer:
@@ -140,7 +140,7 @@ class LibraryEncoder(dict):
 
     def word(self, word: str) -> bytes:
         ids = b"".join([t.id.to_bytes(4, "little") for t in self.tokenize(word)])
-        if len(self.words) < CACHE_CHUNKS:
+        if len(self.words) < CACHE_WORDS:
             self.words[word] = ids
         return ids
 
@@ -177,6 +177,7 @@ def write_files(docs: DataFrame, path: str, folder: str | None = None, id_col: s
     docs = text_of(docs, id_col, text_col).withColumn("doc_id", F.col("doc_id").cast("long"))
     ordered = docs.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
 
+    @tidied
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         context = TaskContext.get()
         files, at = pafs.FileSystem.from_uri(folder)
