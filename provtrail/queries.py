@@ -563,6 +563,99 @@ def reduced_to_lineage(spark, sf):
     return unified.triples_of(reduced.to_pairs(reduced.build(plain.pairs_of(lineage))), lineage)
 
 
+# --- the same on whole tables: all events in traces of each size, and all order runs ------------------
+
+WHOLE_LAYERS = LAYERS[LAYERS.index("s AS") :].replace("'layered-{n}' AS t", "t")
+WHOLE_LAYERS = (
+    "WITH RECURSIVE p AS (SELECT 'layered-{n}-' || (event_id // {n}) AS t, event_id % {n} AS r, (event_id % {n}) % {c} AS c, "
+    "((event_id % {n}) // {c}) // {w} AS l, ((event_id % {n}) // {c}) % {w} AS p FROM events),\n" + WHOLE_LAYERS + ",\n"
+    "z AS (SELECT t, 'n0' AS a, 'n' || (max(r) // {c} // 2 * {c}) AS m, 'n' || (max(r) // {c} * {c}) AS e FROM p GROUP BY t)"
+)
+
+
+def whole_layers_sql(n: int) -> str:
+    c, w, f, g = layered.SIZES[n]
+    return WHOLE_LAYERS.format(n=n, c=c, w=w, f=f, g=g)
+
+
+def whole_basic_sql(n: int) -> dict[str, str]:
+    """SQL of the five basic lineage queries on every layered trace of a size."""
+    head = whole_layers_sql(n)
+    a, b, c = ("SELECT t, {} AS v FROM z".format(x) for x in "ame")
+    three = (
+        f"{head}, {_walk('f0', a)}, {_walk('b0', b, True)}, {_walk('f1', b)}, {_walk('b1', c, True)} SELECT DISTINCT {EDGES} FROM x WHERE "
+        "((t, src) IN (SELECT t, v FROM f0) AND (t, dst) IN (SELECT t, v FROM b0)) OR ((t, src) IN (SELECT t, v FROM f1) AND (t, dst) IN (SELECT t, v FROM b1))"
+    )
+    return {
+        "q1": trail_sql(None, c, runs=head),
+        "q2": trail_sql(a, None, runs=head),
+        "q3": f"{head}, {_walk('f0', a)} SELECT f0.t AS trace_id FROM f0 JOIN z ON f0.t = z.t AND f0.v = z.e AND z.a <> z.e",
+        "q4": trail_sql(a, c, runs=head),
+        "q5": three,
+    }
+
+
+BASIC: dict[str, Callable[[plans.Planner], DataFrame]] = {
+    "q1": lambda p: p.run("* ->> last"),
+    "q2": lambda p: p.run("first ->> *"),
+    "q3": lambda p: p.exists("first", "last"),
+    "q4": lambda p: p.run("first ->> last"),
+    "q5": lambda p: p.run("first ->> middle ->> last"),
+}
+
+
+def whole_planner(spark: SparkSession, sf: str, n: int, store: str) -> plans.Planner:
+    lineage = layered.whole(spark, sf, n)
+    made = plans.plain_store(lineage) if store == "plain" else plans.reduced_store(lineage)
+    return plans.Planner(None, made, layered.whole_picked(spark, sf, n))
+
+
+def _whole_basic(name: str, store: str, n: int, spark: SparkSession, sf: str) -> DataFrame:
+    return BASIC[name](whole_planner(spark, sf, n, store))
+
+
+for _n in layered.SIZES:
+    for _q, _sql in whole_basic_sql(_n).items():
+        for _s in ("plain", "reduced"):
+            QUERIES[f"{_q}_{_s}_all_{_n}"] = partial(_whole_basic, _q, _s, _n)
+            ORACLES[f"{_q}_{_s}_all_{_n}"] = _sql
+
+D = CLOSED.replace(ALL_RUNS, "")
+Y = (
+    ", y(t, v, d) AS (SELECT DISTINCT t, src, 0 FROM x WHERE (t, src) NOT IN (SELECT t, dst FROM x) UNION SELECT x.t, x.dst, d + 1 FROM y JOIN x ON y.t = x.t AND y.v = x.src)"
+    " SELECT t AS trace_id, nodes, immediate, transitive, longest FROM (SELECT t, count(*)::BIGINT AS nodes FROM (SELECT t, src FROM x UNION SELECT t, dst FROM x) GROUP BY t)"
+    " JOIN (SELECT t, count(DISTINCT (src, dst))::BIGINT AS immediate FROM x GROUP BY t) USING (t) JOIN (SELECT t, count(*)::BIGINT AS transitive FROM d GROUP BY t) USING (t)"
+    " JOIN (SELECT t, max(d)::BIGINT AS longest FROM y GROUP BY t) USING (t)"
+)
+#: By name: the operator on lineage, and its SQL after a head that makes x.
+STORED: dict[str, tuple[Callable[[DataFrame], DataFrame], str]] = {
+    "trace_stats": (measure.trace_stats, D + Y),
+    "pointer_p1": (lambda x: reduced.split(plain.pairs_of(x))[0], ORACLES["pointer_p1"]),
+    "pointer_p2": (lambda x: reduced.split(plain.pairs_of(x))[1], ORACLES["pointer_p2"]),
+    "factored": (lambda x: reduced.factor(reduced.split(plain.pairs_of(x))[1])[1], ORACLES["factored"]),
+    "pointer_closure": (lambda x: reduced.close_pointers(*reduced.split(plain.pairs_of(x))), ORACLES["pointer_closure"]),
+    "storage_rows": (lambda x: _storage_rows(plain.pairs_of(x)), ORACLES["storage_rows"]),
+    "reduced_to_closure": (lambda x: reduced.transitive_pairs(reduced.build(plain.pairs_of(x))), ORACLES["reduced_to_closure"]),
+    "reduced_to_lineage": (lambda x: unified.triples_of(reduced.to_pairs(reduced.build(plain.pairs_of(x))), x), ORACLES["reduced_to_lineage"]),
+}
+
+
+def _storage_rows(pairs: DataFrame) -> DataFrame:
+    return measure.storage_rows(pairs.sparkSession, {"plain_immediate": pairs, "plain_transitive": plain.close(pairs), **reduced.build(pairs).tables()})
+
+
+def _stored(name: str, source: Callable[[SparkSession, str], DataFrame], spark: SparkSession, sf: str) -> DataFrame:
+    return STORED[name][0](source(spark, sf))
+
+
+_SOURCES = {f"all_{_n}": (partial(layered.whole, n=_n), whole_layers_sql(_n)) for _n in layered.SIZES}
+_SOURCES["orders"] = (lambda spark, sf: _expanded(spark, sf).lineage, ALL_RUNS)
+for _where, (_source, _head) in _SOURCES.items():
+    for _name, (_, _sql) in STORED.items():
+        QUERIES[f"{_name}_{_where}"] = partial(_stored, _name, _source)
+        ORACLES[f"{_name}_{_where}"] = _head + _sql.removeprefix(layers_sql(1000))
+
+
 DOC_LINES = "WITH x AS (SELECT DISTINCT 'documents' AS t, md5(unnest(string_split(coalesce(text, ''), chr(10)))) AS src, 'd' || doc_id AS dst FROM documents), p1 AS (SELECT dst, md5(string_agg(src, ',' ORDER BY src)) AS ptr FROM x GROUP BY dst)"
 
 

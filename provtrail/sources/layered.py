@@ -1,8 +1,8 @@
-"""Layered lineage of growing size, from the first events."""
+"""Layered lineage of growing size, from the first events or from all, many traces at once."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .io import table
@@ -11,19 +11,16 @@ from .io import table
 SIZES = {100: (1, 4, 10, 2), 500: (2, 5, 6, 2), 1000: (2, 6, 5, 2), 2000: (3, 6, 4, 2), 3000: (4, 5, 3, 2)}
 
 
-def layered(spark: SparkSession, folder: str, n: int, components: int, width: int, sources: int, group: int) -> DataFrame:
-    """Lineage rows of one trace with nodes ``n<rank>``.
+def _steps(ranks: DataFrame, components: int, width: int, sources: int, group: int) -> DataFrame:
+    """Lineage rows of traces with nodes ``n<rank>``; ranks: trace_id, r.
 
     Node of rank r is in component r mod c, at position p in layer l of it. The
     nodes of a group of adjacent positions share an invocation and its sources:
     the ``sources`` nodes that begin at the group's offset in the layer before,
     and go on into earlier layers.
     """
-    # event_id counts events from 0, so the first n are read with a filter that reaches the scan
-    r = F.col("event_id")
-    place = table(spark, folder, "events").where(r < n).select(
-        r.alias("r"), F.pmod(r, F.lit(components)).alias("c"), F.floor(r / components).alias("at")
-    )
+    r = F.col("r")
+    place = ranks.select("trace_id", "r", F.pmod(r, F.lit(components)).alias("c"), F.floor(r / components).alias("at"))
     place = place.withColumn("l", F.floor(F.col("at") / width)).withColumn("p", F.pmod("at", F.lit(width)))
     offset = F.floor(F.col("p") / group) * group
     steps = place.where("l > 0").select("*", F.explode(F.sequence(F.lit(0), F.lit(sources - 1))).alias("k"), offset.alias("o"))
@@ -31,8 +28,39 @@ def layered(spark: SparkSession, folder: str, n: int, components: int, width: in
     steps = steps.withColumn("sl", F.col("l") - 1 - back).withColumn("sp", F.pmod(F.col("o") + F.col("k"), F.lit(width))).where("sl >= 0")
     src = (F.col("sl") * width + F.col("sp")) * components + F.col("c")
     inv = F.concat_ws(".", F.concat(F.lit("f"), F.col("c").cast("string")), F.col("l").cast("string"), F.floor(F.col("o") / group).cast("string"))
-    node = lambda x: F.concat(F.lit("n"), x.cast("long").cast("string"))
-    return steps.select(F.lit(f"layered-{n}").alias("trace_id"), node(src).alias("src"), inv.alias("inv_id"), node(F.col("r")).alias("dst"))
+    return steps.select("trace_id", _node(src).alias("src"), inv.alias("inv_id"), _node(r).alias("dst"))
+
+
+def _node(rank: Column) -> Column:
+    return F.concat(F.lit("n"), rank.cast("long").cast("string"))
+
+
+def layered(spark: SparkSession, folder: str, n: int, components: int, width: int, sources: int, group: int) -> DataFrame:
+    """Lineage rows of one trace, from the first n events."""
+    # event_id counts events from 0, so the first n are read with a filter that reaches the scan
+    r = F.col("event_id")
+    ranks = table(spark, folder, "events").where(r < n).select(F.lit(f"layered-{n}").alias("trace_id"), r.alias("r"))
+    return _steps(ranks, components, width, sources, group)
+
+
+def _ranks(spark: SparkSession, folder: str, n: int) -> DataFrame:
+    """trace_id, r of all events, n to a trace; the last trace has what is left."""
+    r = F.col("event_id")
+    trace = F.concat(F.lit(f"layered-{n}-"), F.floor(r / n).cast("string"))
+    return table(spark, folder, "events").select(trace.alias("trace_id"), F.pmod(r, F.lit(n)).alias("r"))
+
+
+def whole(spark: SparkSession, folder: str, n: int) -> DataFrame:
+    """Lineage rows of all events, cut into traces of n nodes."""
+    return _steps(_ranks(spark, folder, n), *SIZES[n])
+
+
+def whole_picked(spark: SparkSession, folder: str, n: int) -> dict[str, DataFrame]:
+    """first, middle, last (trace_id, node_id): as ``picked``, for each trace of ``whole`` by the nodes it has."""
+    components = SIZES[n][0]
+    last = _ranks(spark, folder, n).groupBy("trace_id").agg(F.floor(F.max("r") / components).alias("last"))
+    at = {"first": F.lit(0), "middle": F.floor(F.col("last") / 2) * components, "last": F.col("last") * components}
+    return {k: last.select("trace_id", _node(v).alias("node_id")) for k, v in at.items()}
 
 
 def sized(spark: SparkSession, folder: str, n: int) -> DataFrame:
