@@ -1,13 +1,21 @@
 """License scan: an exact set-similarity join of text blocks with license templates.
 
-Blocks are lines. A template matches a block that holds at least ``threshold``
-of the template's distinct words. Words are put in one global order, rarest
+Blocks are lines, and windows of consecutive words that go on over line ends. A
+template matches a block that holds at least ``threshold`` of the template's
+distinct words.
+
+On lines, words are put in one global order, rarest
 first over all blocks; then a match needs a shared word among the first
 m - ceil(t*m) + 1 words of the template (prefix filter) and among as many of
 the block as its size allows, the block must be long enough (length filter),
 and the words after the shared one must suffice (positional filter). What is
 left is verified on the whole sets.
 
+Windows are as long as the template's text and a quarter more, for words that
+begin wrapped lines of comments. They stand only where the prefix filter lets
+them: around each place of one of the template's rarest words, and there one
+begins at every known word, so a notice that is wrapped anywhere lies in one.
+
 Besides, a few fixed phrases are found as consecutive words.
 
 Only DataFrame functions are used.
@@ -101,6 +109,38 @@ def matched_blocks(blocks: DataFrame, templates: list[tuple[str, str]], threshol
     return hits
 
 
+def matched_windows(docs: DataFrame, templates: list[tuple[str, str]], threshold: float) -> DataFrame:
+    """doc_id, label, score of templates that match a window of words; docs: doc_id, marks (at, w: known words and their places, ascending)."""
+    spark = docs.sparkSession
+    seen = dict(docs.select(F.explode("marks.w").alias("w")).groupBy("w").count().collect())
+    index, sizes = [], []
+    for k, (label, text) in enumerate(templates):
+        words = sorted(word_set(text), key=lambda w: (seen.get(w, 0), w))
+        m, need, length = len(words), math.ceil(threshold * len(words) - 1e-9), len(_words(text))
+        sizes.append((k, label, words, m, need, length + length // 4))
+        index += [(w, k) for w in words[: m - need + 1]]
+    index_df = spark.createDataFrame(index, "w string, template int")
+    sizes_df = spark.createDataFrame(sizes, "template int, label string, want array<string>, m int, need int, reach int")
+    rare, most = sorted({w for w, _ in index}), max((r for *_, r in sizes), default=0)
+
+    def around(a: Column) -> Column:
+        part = F.slice("marks", F.greatest(a["i"] + 1 - most, F.lit(1)), F.lit(2 * most + 1))
+        return F.struct(a["w"].alias("w"), a["at"].alias("here"), F.filter(part, lambda x: F.abs(x["at"] - a["at"]) < most).alias("near"))
+
+    numbered = F.transform("marks", lambda x, i: F.when(x["w"].isin(rare), F.struct(x["at"].alias("at"), x["w"].alias("w"), i.alias("i"))))
+    places = docs.select("doc_id", F.explode(F.transform(F.array_compact(numbered), around)).alias("place")).select("doc_id", "place.*")
+    hits = places.join(F.broadcast(index_df), "w").join(F.broadcast(sizes_df), "template")
+    hits = hits.withColumn("near", F.filter("near", lambda x: F.abs(x["at"] - F.col("here")) < F.col("reach")))
+    hits = hits.where(F.size(F.array_intersect("want", "near.w")) >= F.col("need"))
+
+    def shared(first: Column) -> Column:
+        inside = F.filter("near", lambda x: (x["at"] >= first["at"]) & (x["at"] < first["at"] + F.col("reach")))
+        return F.size(F.array_intersect("want", F.transform(inside, lambda x: x["w"])))
+
+    hits = hits.withColumn("shared", F.array_max(F.transform("near", shared)))
+    return hits.where(F.col("shared") >= F.col("need")).select("doc_id", "label", (F.col("shared") / F.col("m")).alias("score"))
+
+
 def scan_licenses(
     docs: DataFrame,
     id_col: str = "doc_id",
@@ -122,15 +162,18 @@ def scan_licenses(
     lines = F.transform(F.split(F.coalesce("text", F.lit("")), "\n", -1), alnum_words)
     split = docs.select("doc_id", lines.alias("lines"))
     split = split.select("doc_id", F.flatten("lines").alias("words"), F.transform("lines", lambda w: F.array_intersect(w, _strings(known))).alias("blocks"))
+    marks = F.array_compact(F.transform("words", lambda w, i: F.when(w.isin(known), F.struct(i.alias("at"), w.alias("w")))))
     slim = split.select(
         "doc_id",
         F.size("words").cast("long").alias("n_words"),
         F.array(*[phrase_places(F.col("words"), p) for p in PHRASES]).alias("places"),
         F.filter("blocks", lambda b: F.size(b) >= least).alias("blocks"),
+        marks.alias("marks"),
     )
     slim = written(slim, "licenses")
     blocks = slim.where(F.col("doc_id").isNotNull()).select("doc_id", F.posexplode("blocks").alias("block", "words"))
-    found = matched_blocks(blocks, templates, threshold)
+    windows = slim.where(F.col("doc_id").isNotNull() & (F.size("marks") >= least)).select("doc_id", "marks")
+    found = matched_blocks(blocks, templates, threshold).unionByName(matched_windows(windows, templates, threshold))
     found = found.groupBy("doc_id").agg(F.collect_set("label").alias("more"), F.max("score").alias("best"))
     every = F.flatten("places")
     base = F.array_compact(
@@ -138,7 +181,7 @@ def scan_licenses(
     )
     none = F.array().cast("array<string>")
     return (
-        slim.drop("blocks")
+        slim.drop("blocks", "marks")
         .join(found, "doc_id", "left")
         .withColumn("base", base)
         .select(

@@ -1,6 +1,7 @@
 import io
 import math
 import random
+import textwrap
 import zlib
 from collections import Counter, defaultdict
 
@@ -12,7 +13,7 @@ from pyspark.sql import functions as F
 
 from provtrail.llm import bpe, language, lm, near_dup, quality, queries, sharding, token_files
 from provtrail.llm.decontaminate import contained_items
-from provtrail.llm.license_scan import scan_licenses
+from provtrail.llm.license_scan import TEMPLATES, scan_licenses
 from provtrail.llm.line_dedup import dedup_lines, without_repeated_lines
 
 #: Extra columns whose names clash with what operators make.
@@ -116,6 +117,27 @@ def test_license_threshold(spark):
     assert got == {1: ("reserved", 1.0), 2: ("", 0.0), 3: ("reserved", 1.0), 4: ("cc-by-nc", 0.857), 5: ("", 0.0)}
 
 
+LONG = [(label, text) for label, text in TEMPLATES if len(text.split()) > 10]
+
+
+@pytest.mark.parametrize("mark", ["", "# ", "dnl "])
+def test_wrapped_notices(spark, mark):
+    rows, want = [], {}
+    for label, text in LONG:
+        for width in (30, 45, 70):
+            wrapped = "\n".join(mark + line for line in textwrap.wrap(text, width))
+            rows.append((len(rows), f"{prose(40, 7)}\n{wrapped}\n{prose(40, 8)}"))
+            want[rows[-1][0]] = label
+    got = {r.doc_id: r.labels for r in scan_licenses(frame(spark, rows)).collect()}
+    assert got == want
+
+
+def test_scattered_words_are_no_window(spark):
+    rows = [(1, "all\n" + prose(9, 1) + "\nrights\n" + prose(9, 2) + "\nreserved"), (2, "all\nrights\nreserved")]
+    got = {r.doc_id: (r.labels, r.score) for r in scan_licenses(frame(spark, rows)).collect()}
+    assert got == {1: ("", 0.0), 2: ("reserved", 1.0)}
+
+
 # --- sharding -----------------------------------------------------------------------------
 
 
