@@ -2,7 +2,7 @@
 
 Blocks are lines, and windows of consecutive words that go on over line ends. A
 template matches a block that holds at least ``threshold`` of the template's
-distinct words.
+distinct words, among them those that name the license (see ``names``).
 
 On lines, words are put in one global order, rarest
 first over all blocks; then a match needs a shared word among the first
@@ -48,6 +48,9 @@ TEMPLATES = [
     ("reserved", "All rights reserved"),
 ]
 
+#: Words that tell a label's notices from those of others, where the label's own words don't.
+NAMES = {"gpl": "gnu general", "mpl": "mozilla"}
+
 
 def _words(text: str) -> list[str]:
     return [w for w in re.split(NOT_ALNUM, text.lower()) if w]
@@ -58,10 +61,23 @@ def word_set(text: str) -> list[str]:
     return sorted(set(_words(text)))
 
 
+def names(label: str, text: str) -> list[str]:
+    """Words of the template that a block can't miss: the label's own, and those of ``NAMES``.
+
+    Notices of one form differ in these only, so a share of all words can't tell them apart.
+    """
+    return sorted(set(_words(f"{label} {NAMES.get(label, '')}")) & set(_words(text)))
+
+
 def _strings(values: list[str]) -> Column:
     return F.array(*map(F.lit, values)) if values else F.array().cast("array<string>")
 
 
+def _named(words: Column | str) -> Column:
+    """Whether the words hold all of column ``names``."""
+    return F.size(F.array_intersect("names", words)) == F.size("names")
+
+
 def phrase_places(words: Column, phrase: str) -> Column:
     """Start of each place, from 0, where the phrase's words stand consecutively."""
     parts = phrase.split(" ")
@@ -90,11 +106,11 @@ def matched_blocks(blocks: DataFrame, templates: list[tuple[str, str]], threshol
     for k, label, words in rows:
         words = sorted(words, key=rank.__getitem__)
         m, need = len(words), math.ceil(threshold * len(words) - 1e-9)
-        sizes.append((k, label, words, m, need))
+        sizes.append((k, label, words, m, need, names(*templates[k])))
         index += [(w, k, i) for i, w in enumerate(words[: m - need + 1])]
-    least = min((need for *_, need in sizes), default=1)
+    least = min((need for *_, need, _ in sizes), default=1)
     index_df = spark.createDataFrame(index, "w string, template int, i int")
-    sizes_df = spark.createDataFrame(sizes, "template int, label string, want array<string>, m int, need int")
+    sizes_df = spark.createDataFrame(sizes, "template int, label string, want array<string>, m int, need int, names array<string>")
     # array_intersect keeps the order of its first argument: the block in global order
     ordered = blocks.select("doc_id", "block", F.array_intersect(_strings(order), "words").alias("have"))
     ordered = ordered.where(F.size("have") >= least)
@@ -105,6 +121,7 @@ def matched_blocks(blocks: DataFrame, templates: list[tuple[str, str]], threshol
     hits = hits.where(n >= F.col("need"))
     hits = hits.where(F.least(m - F.col("i"), n - F.col("j")) + F.least("i", "j") >= F.col("need"))
     shared = F.size(F.array_intersect("want", "have"))
+    hits = hits.where(_named("have"))
     hits = hits.where(shared >= F.col("need")).select("doc_id", "label", (shared / m).alias("score"))
     return hits
 
@@ -117,10 +134,10 @@ def matched_windows(docs: DataFrame, templates: list[tuple[str, str]], threshold
     for k, (label, text) in enumerate(templates):
         words = sorted(word_set(text), key=lambda w: (seen.get(w, 0), w))
         m, need, length = len(words), math.ceil(threshold * len(words) - 1e-9), len(_words(text))
-        sizes.append((k, label, words, m, need, length + length // 4))
+        sizes.append((k, label, words, m, need, names(label, text), length + length // 4))
         index += [(w, k) for w in words[: m - need + 1]]
     index_df = spark.createDataFrame(index, "w string, template int")
-    sizes_df = spark.createDataFrame(sizes, "template int, label string, want array<string>, m int, need int, reach int")
+    sizes_df = spark.createDataFrame(sizes, "template int, label string, want array<string>, m int, need int, names array<string>, reach int")
     rare, most = sorted({w for w, _ in index}), max((r for *_, r in sizes), default=0)
 
     def around(a: Column) -> Column:
@@ -131,11 +148,12 @@ def matched_windows(docs: DataFrame, templates: list[tuple[str, str]], threshold
     places = docs.select("doc_id", F.explode(F.transform(F.array_compact(numbered), around)).alias("place")).select("doc_id", "place.*")
     hits = places.join(F.broadcast(index_df), "w").join(F.broadcast(sizes_df), "template")
     hits = hits.withColumn("near", F.filter("near", lambda x: F.abs(x["at"] - F.col("here")) < F.col("reach")))
-    hits = hits.where(F.size(F.array_intersect("want", "near.w")) >= F.col("need"))
+    hits = hits.where(F.size(F.array_intersect("want", "near.w")) >= F.col("need")).where(_named("near.w"))
 
     def shared(first: Column) -> Column:
         inside = F.filter("near", lambda x: (x["at"] >= first["at"]) & (x["at"] < first["at"] + F.col("reach")))
-        return F.size(F.array_intersect("want", F.transform(inside, lambda x: x["w"])))
+        words = F.transform(inside, lambda x: x["w"])
+        return F.when(_named(words), F.size(F.array_intersect("want", words))).otherwise(0)
 
     hits = hits.withColumn("shared", F.array_max(F.transform("near", shared)))
     return hits.where(F.col("shared") >= F.col("need")).select("doc_id", "label", (F.col("shared") / F.col("m")).alias("score"))

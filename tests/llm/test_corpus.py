@@ -138,6 +138,16 @@ def test_scattered_words_are_no_window(spark):
     assert got == {1: ("", 0.0), 2: ("reserved", 1.0)}
 
 
+def test_licenses_of_one_form(spark):
+    rows = [
+        (1, "Licensed under CC BY-NC 4.0."), (2, "Licensed under CC BY-SA 4.0."), (3, "Licensed under CC BY 4.0"), (4, "Released under the Apache License"),
+        (5, "released under the terms of the BSD license"), (6, "Released under\nthe MIT\nLicense"), (7, "This work is licensed under the Foo Bar Public License, version 3"), (8, "Licensed under CC\nBY-NC 4.0"),
+        (9, "This Source Code Form is subject to the terms of the Foo Public License"),
+    ]
+    got = {r.doc_id: r.labels for r in scan_licenses(frame(spark, rows)).collect()}
+    assert got == {1: "cc-by-nc", 2: "cc-by-sa", 3: "", 4: "apache", 5: "", 6: "mit", 7: "", 8: "cc-by-nc", 9: ""}
+
+
 # --- sharding -----------------------------------------------------------------------------
 
 
