@@ -37,8 +37,8 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that contain a benchmark item (five words, 0.8) go."""
-    leaks = contained_items(docs, table(spark, sf_dir, "benchmark")).select("doc_id").distinct()
+    """Documents that contain a benchmark item (five words, 0.8; all words of a shorter item) go."""
+    leaks = contained_items(docs, table(spark, sf_dir, "benchmark"), short_inside=True).select("doc_id").distinct()
     return docs.join(leaks, "doc_id", "left_anti").select(*docs.columns)
 
 

@@ -65,6 +65,17 @@ def item_sketches(items: DataFrame, n: int, threshold: float) -> DataFrame:
     )
 
 
+def short_pairs(words: DataFrame, short: DataFrame, n: int) -> list[DataFrame]:
+    """doc_id, item_row, n_item, n_shared of items of fewer than n words and the documents that hold them; only for the sizes that occur."""
+    found = []
+    for (m,) in sorted(short.select(F.size("words")).distinct().collect()):
+        want = short.where(F.size("words") == m).select("item_row", F.concat_ws(" ", "words").alias("shingle"))
+        have = spelt(shingle_rows(words, m), m)
+        found.append(have.join(want, "shingle").select("doc_id", "item_row").distinct())
+    one = F.lit(1).cast("long")
+    return [rows.select("doc_id", "item_row", one.alias("n_item"), one.alias("n_shared")) for rows in found]
+
+
 def contained_items(
     docs: DataFrame,
     items: DataFrame,
@@ -74,14 +85,17 @@ def contained_items(
     item_text_col: str = "text",
     n: int = 5,
     threshold: float = 0.8,
+    short_inside: bool = False,
 ) -> DataFrame:
     """doc_id, item_id, n_item, n_shared, containment: each pair with containment of threshold or more.
 
     Words are lower-cased (A-Z) runs of letters, digits and what is not ASCII.
     Texts without words, null or empty, are in no pair; rows without doc_id or
     item_id neither. With fewer than n words, a text's one shingle is its whole
-    sequence. Rows that share an id and text give one row; items that share an
-    id and differ in text are matched each, and the best counts.
+    sequence; with ``short_inside`` an item of fewer than n words is in every
+    document that holds it as consecutive words, too. Rows that share an id and
+    text give one row; items that share an id and differ in text are matched
+    each, and the best counts.
     """
     if not 0 < threshold <= 1 or math.isnan(threshold):
         raise ValueError("threshold must be in (0, 1]")
@@ -105,7 +119,10 @@ def contained_items(
     want = spelt(shingle_rows(items.select("item_row", "words"), n), n).distinct()
     n_item = want.groupBy("item_row").agg(F.count("*").alias("n_item"))
     shared = have.join(want, "shingle").distinct().groupBy("doc_id", "item_row").agg(F.count("*").alias("n_shared"))
-    pairs = shared.join(hits, ["doc_id", "item_row"], "left_semi").join(n_item, "item_row").join(items.select("item_row", "item_id"), "item_row")
+    pairs = shared.join(hits, ["doc_id", "item_row"], "left_semi").join(n_item, "item_row")
+    for rows in short_pairs(words, items.where(F.size("words") < n), n) if short_inside else []:
+        pairs = pairs.unionByName(rows)
+    pairs = pairs.join(items.select("item_row", "item_id"), "item_row")
     pairs = pairs.select("doc_id", "item_id", "n_item", "n_shared", (F.col("n_shared") / F.col("n_item")).alias("containment"))
     best = F.max_by(F.struct("n_item", "n_shared", "containment"), F.struct("containment", "n_item")).alias("best")
     return (

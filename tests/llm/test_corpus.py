@@ -100,6 +100,13 @@ def test_decontamination(spark, odd, none):
     assert contained_items(none, items_of(spark, items)).isEmpty() and contained_items(odd, items_of(spark, [])).isEmpty()
 
 
+def test_short_items_in_long_documents(spark):
+    docs = [(1, prose(30, 1) + " Four wordz of, item! " + prose(30, 2)), (2, "wordz item"), (3, "an item of wordz"), (4, "xx four wordz of item"), (5, None)]
+    items = [(1, "four wordz of item"), (2, "of item"), (3, "wordz item"), (4, "")]
+    got = {(r.doc_id, r.item_id): (r.n_item, r.n_shared, r.containment) for r in contained_items(frame(spark, docs), items_of(spark, items), short_inside=True).collect()}
+    assert got == dict.fromkeys([(1, 1), (1, 2), (2, 3), (4, 1), (4, 2)], (1, 1, 1.0))
+
+
 # --- licenses -----------------------------------------------------------------------------
 
 
