@@ -1,13 +1,13 @@
-"""Benchmark decontamination by containment search with size-partitioned MinHash.
+"""Benchmark decontamination by containment search with a bottom-k MinHash of each item.
 
 An item is contained in a document if the document holds at least ``threshold``
 of the item's word shingles. Items are far shorter than most documents, so a
 signature of the document says little about them. The sketch is therefore the
-item's: its k smallest shingle hashes (bottom-k MinHash). Items are partitioned
-by size, and each partition has the k for which containment implies a hit: an
-item of q shingles may miss q - ceil(t*q) of them, so of any one more, one at
-least is in the document. For each partition the largest sketched hash bounds
-which document shingles are searched. Candidates are then verified on whole
+item's: its k smallest shingle hashes (bottom-k MinHash). Items are not
+partitioned by size: each has its own k, for which containment implies a hit, as
+an item of q shingles may miss q - ceil(t*q) of them, so of any one more, one at
+least is in the document. The largest sketched hash of all items bounds which
+document shingles are searched. Candidates are then verified on whole
 shingles as text, so the result is exact.
 
 Only DataFrame functions are used.
@@ -54,13 +54,12 @@ def spelt(rows: DataFrame, n: int) -> DataFrame:
 
 
 def item_sketches(items: DataFrame, n: int, threshold: float) -> DataFrame:
-    """item_row, part, hash: for each size partition (powers of two) the bottom-k MinHash of its items."""
+    """item_row, hash: the bottom-k MinHash of each item, k from its own size."""
     sets = hashed(shingle_rows(items.select("item_row", "words"), n), n).groupBy("item_row").agg(F.array_sort(F.collect_set("hash")).alias("hashes"))
     q = F.size("hashes")
     need = F.ceil(F.lit(threshold) * q - F.lit(1e-9)).cast("int")
     return sets.select(
         "item_row",
-        F.floor(F.log2(q.cast("double"))).cast("int").alias("part"),
         F.explode(F.slice("hashes", 1, q - need + 1)).alias("hash"),
     )
 
@@ -107,7 +106,7 @@ def contained_items(
     )
     items = items.withColumn("item_row", F.xxhash64("item_id", F.concat_ws(" ", "words")))
     sketch = written(item_sketches(items, n, threshold), "sketch")
-    # only hashes up to the largest of a partition's sketches are searched for
+    # only hashes up to the largest of the sketches are searched for
     tau = sketch.agg(F.max("hash")).first()[0]
     words = docs.select("doc_id", alnum_words(F.col("text")).alias("words"))
     probes = hashed(shingle_rows(words, n), n).where(F.col("hash") <= F.lit(tau if tau is not None else 0))
