@@ -2,7 +2,13 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
+import shutil
+import tempfile
 import uuid
+import weakref
+from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -45,27 +51,84 @@ def to_json(edges: DataFrame) -> DataFrame:
     return edges.select("trace_id", F.to_json(F.struct("src", "inv_id", "dst")).alias("line"))
 
 
-def cut(df: DataFrame, name: str = "cut") -> DataFrame:
-    """The rows as a table in the cluster's shared folder, so loops keep short plans and survive lost executors."""
-    spark = df.sparkSession
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:
-        folder = _own_folder()
-    path = f"{folder.rstrip('/')}/trail-{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+#: Runtime setting: exchange files go with the execution that made them.
+_ONE_USE = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+#: Paths that this process made and hasn't deleted, and those of tables at hand.
+_made: dict[str, SparkSession] = {}
+_paths: weakref.WeakKeyDictionary[DataFrame, str] = weakref.WeakKeyDictionary()
+_own: list[str] = []
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share, from ``spark.checkpoint.dir``.
+
+    Where that is unset a temporary folder stands in if the session is local, as
+    in tests; a cluster has no other shared folder to offer, so there it raises.
+    """
+    found = spark.conf.get("spark.checkpoint.dir", None)
+    if found:
+        return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+    if not _own:
+        _own.append(tempfile.mkdtemp(prefix="provtrail-"))
+        atexit.register(shutil.rmtree, _own[0], True)
+    return f"file://{_own[0]}"
+
+
+def new_path(spark: SparkSession, name: str) -> str:
+    """A path in the shared folder that nobody else has; it is deleted when the process ends."""
+    path = f"{shared_folder(spark)}/provtrail-{name}-{uuid.uuid4().hex}"
+    if not _made:
+        atexit.register(_clear)
+    _made[path] = spark
+    return path
 
 
-_folders: list[str] = []
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a folder through Hadoop's file systems."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+    _made.pop(path, None)
 
 
-def _own_folder() -> str:
-    """A temporary folder, only where the session names none, as in tests."""
-    if not _folders:
-        import atexit
-        import shutil
-        import tempfile
+def _clear() -> None:
+    for path, spark in list(_made.items()):
+        with contextlib.suppress(Exception):  # the session may be gone
+            remove(spark, path)
 
-        _folders.append(tempfile.mkdtemp(prefix="trail-"))
-        atexit.register(shutil.rmtree, _folders[0], True)
-    return f"file://{_folders[0]}"
+
+@contextlib.contextmanager
+def one_use(spark: SparkSession) -> Iterator[None]:
+    """Executions that begin inside delete their exchange files at their end."""
+    before = spark.conf.get(_ONE_USE, None)
+    spark.conf.set(_ONE_USE, "true")
+    try:
+        yield
+    finally:
+        if before is None:
+            spark.conf.unset(_ONE_USE)
+        else:
+            spark.conf.set(_ONE_USE, before)
+
+
+def cut(df: DataFrame, name: str = "cut") -> DataFrame:
+    """The rows as a table in the shared folder: plans stay short, lost executors lose nothing.
+
+    ``dropped`` deletes it; what a returned result still reads goes when the process ends.
+    """
+    spark = df.sparkSession
+    path = new_path(spark, name)
+    with one_use(spark):
+        df.write.parquet(path)
+    table = spark.read.schema(df.schema).parquet(path)
+    _paths[table] = path
+    return table
+
+
+def dropped(*tables: DataFrame) -> None:
+    """Delete the files of tables made by ``cut`` that nothing reads any more."""
+    for table in tables:
+        path = _paths.pop(table, None)
+        if path:
+            remove(table.sparkSession, path)
