@@ -1,71 +1,28 @@
-"""Shared pieces: written tables in the cluster's shared folder, and text columns."""
+"""Shared pieces: tables in the cluster's shared folder, text columns, and workers' memory."""
 
 from __future__ import annotations
 
-import atexit
 import contextlib
 import ctypes
 import functools
 import gc
-import shutil
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.io import cut as written
+from ..sources.io import dropped, new_path
+
+__all__ = ["written", "dropped", "new_path", "text_of", "ascii_lower", "alnum_words", "tidied", "SPACE", "NOT_ALNUM"]
+
 #: The white space that separates words, and the ASCII letters.
 SPACE = " \t\n\x0b\x0c\r"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Fixed value: what separates the words of letters and digits.
 NOT_ALNUM = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 
-_own: dict[str, str] = {}
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share, from ``spark.checkpoint.dir``.
-
-    Only where that is unset, as in tests, a temporary folder stands in.
-    """
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if found:
-        return found.rstrip("/")
-    if "dir" not in _own:
-        _own["dir"] = tempfile.mkdtemp(prefix="corpus-")
-        atexit.register(shutil.rmtree, _own["dir"], True)
-    return f"file://{_own['dir']}"
-
-
-def new_path(spark: SparkSession, name: str) -> str:
-    """A path in the shared folder that nobody else has."""
-    return f"{shared_dir(spark)}/corpus-{name}-{uuid.uuid4().hex}"
-
-
-def remove(spark: SparkSession, path: str) -> None:
-    """Delete a folder through Hadoop's file systems."""
-    jvm = spark._jvm
-    at = jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
-
-
-def written(df: DataFrame, name: str) -> DataFrame:
-    """The rows as a Parquet table in the shared folder: it cuts lineage and outlives executors."""
-    spark = df.sparkSession
-    path = new_path(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def dropped(df: DataFrame) -> None:
-    """Delete the files of a table made by ``written`` that nothing needs any more."""
-    for path in {f.rpartition("/")[0] for f in df.inputFiles()}:
-        if "/corpus-" in path:
-            remove(df.sparkSession, path)
-
-
 def text_of(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Just doc_id and text: other columns, whatever their names, play no part."""
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))

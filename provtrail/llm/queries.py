@@ -35,7 +35,7 @@ def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return assign_shards(table(spark, sf_dir, "documents"), shards=16).drop("text")
+    return assign_shards(table(spark, sf_dir, "documents"), shards=16, with_text=False)
 
 
 def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

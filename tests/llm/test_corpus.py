@@ -174,6 +174,42 @@ def test_sharding(spark, odd, none, law):
     assert sharding.assign_shards(none, 4).isEmpty()
 
 
+REPEATED = {
+    "six of one row": [(1, "same text")] * 6 + [(i, f"t{i}") for i in range(2, 12)],
+    "equal texts without id": [(None, "x" * 18)] * 40,
+    "no ids": [(None, f"text {i % 7}") for i in range(101)],
+    "all one row": [(5, "again")] * 97,
+    "nulls and a giant": [(None, None)] * 50 + [(1, "y" * 5000)] + [(2, "")] * 49,
+    "a third of all": [(9, "hot")] * 100 + [(i, prose(3, i)) for i in range(200)],
+}
+
+
+@pytest.mark.parametrize("case", REPEATED)
+@pytest.mark.parametrize("law", ["bytes", "rows"])
+def test_laws_hold_with_repeats(spark, case, law):
+    rows, shards = REPEATED[case], 4
+    got = sharding.assign_shards(frame(spark, rows), shards, law, tolerance=0.0, ranges=2).collect()
+    assert Counter((r.doc_id, r.text) for r in got) == Counter(rows)
+    for s in range(shards):
+        assert sorted(r.slot for r in got if r.shard == s) == list(range(sum(r.shard == s for r in got)))
+    weights = [sum(r.size if law == "bytes" else 1 for r in got if r.shard == s) for s in range(shards)]
+    assert max(weights) - min(weights) <= (1 if law == "rows" else 2 * max(r.size for r in got))
+    equal = defaultdict(list)
+    for r in sorted(got, key=lambda r: (r.shard, r.slot)):
+        equal[r.text or ""].append((r.shard, r.slot))
+    order = [p for p in sorted((r.shard, r.slot) for r in got)]
+    for places in equal.values():  # equal texts lie side by side
+        at = [order.index(p) for p in places]
+        assert at == list(range(at[0], at[0] + len(at)))
+
+
+def test_sharding_without_text(spark, odd):
+    slim = sharding.assign_shards(odd, 5, with_text=False)
+    key = lambda r: (r.doc_id is not None, r.doc_id or 0, r.text_crc32, r.shard, r.slot)
+    same = sharding.assign_shards(odd, 5).drop("text")
+    assert slim.columns == same.columns and sorted(map(key, slim.collect())) == sorted(map(key, same.collect()))
+
+
 def test_few_rows_many_shards(spark):
     got = sharding.assign_shards(frame(spark, [(1, "a"), (1, "a"), (2, None)]), 16).collect()
     assert sorted((r.shard, r.slot) for r in got)[0][1] == 0 and len(got) == 3
