@@ -6,8 +6,8 @@ distinct words, among them those that name the license (see ``names``).
 
 On lines, words are put in one global order, rarest
 first over all blocks; then a match needs a shared word among the first
-m - ceil(t*m) + 1 words of the template (prefix filter) and among as many of
-the block as its size allows, the block must be long enough (length filter),
+m - ceil(t*m) + 1 words of the template and the first n - ceil(t*m) + 1 of the
+block, each template by its own size (prefix and length filter),
 and the words after the shared one must suffice (positional filter). What is
 left is verified on the whole sets.
 
@@ -118,7 +118,7 @@ def matched_blocks(blocks: DataFrame, templates: list[tuple[str, str]], threshol
     probes = ordered.select("doc_id", "block", "have", F.posexplode(prefix).alias("j", "w"))
     hits = probes.join(F.broadcast(index_df), "w").join(F.broadcast(sizes_df), "template")
     n, m = F.size("have"), F.col("m")
-    hits = hits.where(n >= F.col("need"))
+    hits = hits.where(F.col("j") <= n - F.col("need"))  # the template's own prefix of the block; the block is long enough
     hits = hits.where(F.least(m - F.col("i"), n - F.col("j")) + F.least("i", "j") >= F.col("need"))
     shared = F.size(F.array_intersect("want", "have"))
     hits = hits.where(_named("have"))

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from . import bpe, language, token_files
 from .decontaminate import contained_items
-from .license_scan import PHRASES, TEMPLATES, scan_licenses, word_set
+from .license_scan import PHRASES, TEMPLATES, _words, names, scan_licenses, word_set
 from .line_dedup import dedup_lines
 from .lm import in_training, score_texts
 from .near_dup import near_duplicates
@@ -131,14 +131,20 @@ _PLACES = "flatten([" + ", ".join(
 _BASE = "list_distinct([l for l in [" + ", ".join(
     f"CASE WHEN contains(' ' || array_to_string(w, ' ') || ' ', ' {p} ') THEN '{label}' END" for p, label in PHRASES.items()
 ) + "] if l IS NOT NULL])"
-_TEMPLATES = ", ".join(f"('{label}', {word_set(text)})" for label, text in TEMPLATES)
+_TEMPLATES = ", ".join(f"('{label}', {word_set(text)}, {names(label, text) or '[]::VARCHAR[]'}, {len(_words(text)) * 5 // 4})" for label, text in TEMPLATES)
+_REACH = max(len(_words(text)) for _, text in TEMPLATES) * 5 // 4
+_KNOWN = sorted({w for _, text in TEMPLATES for w in _words(text)})
 
 OP4_SQL = f"""
 WITH d AS (SELECT doc_id, {_ALNUM} AS w, text FROM documents),
 b AS (SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS text FROM d),
 s AS (SELECT doc_id, {_ALNUM} AS w FROM b),
-t(label, want) AS (VALUES {_TEMPLATES}),
-m AS (SELECT doc_id, label, len(list_intersect(want, list_distinct(w))) / len(want)::DOUBLE AS score FROM s, t WHERE len(w) > 0),
+t(label, want, named, reach) AS (VALUES {_TEMPLATES}),
+a AS (SELECT doc_id, list_zip(w, range(1, len(w) + 1)) AS z, w FROM d),
+k AS (SELECT doc_id, unnest([struct_pack(x := p[1], near := w[p[2]:p[2] + {_REACH} - 1]) for p in z if list_contains({_KNOWN}, p[1])], recursive := true) FROM a),
+o AS (SELECT doc_id, label, want, named, w AS block FROM s, t WHERE len(w) > 0
+  UNION ALL SELECT doc_id, label, want, named, near[1:reach] FROM k JOIN (SELECT *, unnest(want) AS x FROM t) USING (x)),
+m AS (SELECT doc_id, label, len(list_intersect(want, list_distinct(block))) / len(want)::DOUBLE AS score FROM o WHERE len(list_intersect(named, block)) = len(named)),
 f AS (SELECT doc_id, list(DISTINCT label) AS more, max(score) AS best FROM m WHERE score >= 0.8 - 1e-9 GROUP BY doc_id),
 p AS (SELECT doc_id, len(w)::BIGINT AS n_words, {_PLACES} AS places, {_BASE} AS base FROM d)
 SELECT doc_id, n_words, len(places)::BIGINT AS n_base, list_min(places)::BIGINT - 1 AS first_word, list_max(places)::BIGINT - 1 AS last_word,
