@@ -3,10 +3,11 @@
 A line's key is the line without white space at its ends, A-Z lower-cased. The
 store keeps each key once, in sorted runs that are bucketed alike, so a batch
 meets them in merge joins that move none of their rows. A batch is anti-joined
-with the runs; what is new becomes a run of level 0, what is known goes to a
-small log of repeats. A level that is full is merged into one run of the next.
-Batches come in descending order of doc_id, so the first holder a key gets is
-its largest, which is the one that keeps the line.
+with the runs; what is new becomes a run of level 0, what is known goes to a log
+of repeats, a table for each batch. A level that is full is merged into one run
+of the next. Batches come in descending order of doc_id and hold about equal
+numbers of lines, so the first holder a key gets is its largest, which is the
+one that keeps the line. Runs and logs are dropped once they have been read.
 
 Only DataFrame functions are used.
 """
@@ -18,8 +19,9 @@ from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegralType
 
-from .common import SPACE, ascii_lower, new_path, text_of, written
+from .common import SPACE, ascii_lower, dropped, text_of, written
 
 KEY = ["h1", "h2"]
 
@@ -51,7 +53,6 @@ class SortedRuns:
             rows.repartition(self.buckets, *KEY)
             .write.bucketBy(self.buckets, *KEY)
             .sortBy(*KEY)
-            .option("path", new_path(self.spark, "run"))
             .saveAsTable(name)
         )
         return name
@@ -66,18 +67,15 @@ class SortedRuns:
     def add(self, batch: DataFrame) -> None:
         """Take in one batch: a row for each key with its n_docs and its largest doc_id as keeper."""
         incoming = self._run(batch)
-        fresh = self.spark.table(incoming)
-        for level in self.levels:
-            for name in level:
-                run = self.spark.table(name).select(*KEY).hint("merge")
-                self.repeats.append(self.spark.table(incoming).join(run, KEY, "left_semi").select(*KEY, "n_docs"))
-                fresh = fresh.join(run, KEY, "left_anti")
-        if not self.levels:
+        runs = [self.spark.table(name).select(*KEY).hint("merge") for level in self.levels for name in level]
+        if not runs:
             self.levels.append([incoming])
             return
-        if self.repeats:
-            log = reduce(DataFrame.unionByName, self.repeats)
-            self.repeats = [written(log, "repeats")]
+        fresh, again = self.spark.table(incoming), []
+        for run in runs:
+            again.append(self.spark.table(incoming).join(run, KEY, "left_semi").select(*KEY, "n_docs"))
+            fresh = fresh.join(run, KEY, "left_anti")
+        self.repeats.append(written(reduce(DataFrame.unionByName, again), "repeats"))
         self.levels[0].append(self._run(fresh))
         self._drop(incoming)
         self._compact()
@@ -104,40 +102,58 @@ class SortedRuns:
         return rows.where(F.col("n_docs") >= min_docs).select(*KEY, "keeper")
 
 
+    def close(self) -> None:
+        """Drop all runs and logs, with their files."""
+        for level in self.levels:
+            for name in level:
+                self._drop(name)
+        dropped(*self.repeats)
+        self.levels, self.repeats = [], []
+
+
 def long_line_keys(docs: DataFrame, min_chars: int) -> DataFrame:
-    """doc_id, h1, h2 of every line whose key has min_chars code points or more."""
-    lines = docs.where(F.col("doc_id").isNotNull()).select(
-        "doc_id", F.explode(F.split(F.coalesce("text", F.lit("")), "\n", -1)).alias("line")
-    )
-    keys = lines.select("doc_id", line_key(F.col("line")).alias("key")).where(F.char_length("key") >= min_chars)
-    return keys.select("doc_id", *key_hash(F.col("key")))
+    """doc_id, t, pos, h1, h2 of every line whose key has min_chars code points or more; t is the text's hash, pos the line's place from 0."""
+    rows = docs.where(F.col("doc_id").isNotNull())
+    lines = rows.select("doc_id", _text_hash().alias("t"), F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n", -1)).alias("pos", "line"))
+    keys = lines.select("doc_id", "t", "pos", line_key(F.col("line")).alias("key")).where(F.char_length("key") >= min_chars)
+    return keys.select("doc_id", "t", "pos", *key_hash(F.col("key")))
+
+
+def _text_hash() -> Column:
+    """Tells rows of one doc_id apart whose texts differ."""
+    return F.xxhash64(F.coalesce("text", F.lit("")))
 
 
 def lines_to_drop(docs: DataFrame, min_chars: int, min_docs: int, batches: int, fanout: int) -> DataFrame:
-    """doc_id, gone: hashes of the keys whose lines the document loses; only documents that lose any."""
+    """doc_id, t, gone: places of the lines that a row loses, for rows that lose any."""
+    if not isinstance(docs.schema["doc_id"].dataType, IntegralType):
+        raise TypeError("doc_id must be a whole number: batches are cut by its order")
     spark = docs.sparkSession
     keys = written(long_line_keys(docs, min_chars), "lines")
-    low, high = keys.agg(F.min("doc_id"), F.max("doc_id")).first()
-    low, high = int(low or 0), int(high or 0)
+    # lower ends of the batches; few, whatever the input
+    shares = [k / batches for k in range(1, batches)]
+    cuts = keys.select(F.percentile_approx("doc_id", shares, 1000)).first()[0] if shares else []
     runs = SortedRuns(spark, int(spark.conf.get("spark.sql.shuffle.partitions")), fanout)
-    step = max(1, -(-(high - low + 1) // batches))
-    for top in range(high, low - 1, -step):
-        part = keys.where((F.col("doc_id") <= top) & (F.col("doc_id") > top - step))
+    top = None
+    for low in [*sorted(set(cuts or []), reverse=True), None]:
+        part = keys.select("doc_id", *KEY)
+        part = part if top is None else part.where(F.col("doc_id") < top)
+        part = part if low is None else part.where(F.col("doc_id") >= low)
         runs.add(part.distinct().groupBy(*KEY).agg(F.count("*").alias("n_docs"), F.max("doc_id").alias("keeper")))
+        top = low
     # a table of its own: against bucketed runs the keys of a very common line could not be split
     frequent = written(runs.frequent(min_docs), "frequent")
+    runs.close()
     gone = keys.join(frequent, KEY).where(F.col("doc_id") != F.col("keeper"))
-    return gone.groupBy("doc_id").agg(F.collect_set(F.struct(*KEY)).alias("gone"))
-
+    gone = written(gone.groupBy("doc_id", "t").agg(F.collect_set("pos").alias("gone")), "gone")
+    dropped(keys, frequent)
+    return gone
 
-def _kept(lines: Column, gone: str, min_chars: int) -> Column:
-    """The lines that stay, null where the document loses none."""
 
-    def stays(line: Column) -> Column:
-        key = line_key(line)
-        return (F.char_length(key) < min_chars) | ~F.array_contains(gone, F.struct(*key_hash(key)))
-
-    return F.when(F.col(gone).isNotNull(), F.filter(lines, stays))
+def _kept(lines: Column, gone: Column) -> Column:
+    """The lines that stay, joined, null where the row loses none; linear in its lines."""
+    places = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), gone)
+    return F.when(gone.isNotNull(), F.array_join(F.transform(places, lambda p: F.get(lines, p)), "\n"))
 
 
 def dedup_lines(
@@ -154,30 +170,29 @@ def dedup_lines(
     A line goes if its key has ``min_chars`` code points, ``min_docs`` different
     doc_ids hold it, and this is not the largest of them. A null or empty text is
     one empty line. Rows that share a doc_id are one document. A row without
-    doc_id counts for no key and keeps all its lines. Empty tables give empty
-    results; columns other than the two named play no part.
+    doc_id counts for no key and keeps all its lines. doc_id is a whole number, as
+    batches are cut by its order; other types raise TypeError. Empty tables give
+    empty results; columns other than the two named play no part.
     """
     docs = text_of(docs, id_col, text_col)
     gone = lines_to_drop(docs, min_chars, min_docs, batches, fanout)
     lines = F.split(F.coalesce("text", F.lit("")), "\n", -1)
-    return (
-        docs.join(gone, "doc_id", "left")
-        .select("doc_id", "text", F.size(lines).cast("long").alias("n_lines"), _kept(lines, "gone", min_chars).alias("kept"))
-        .select(
-            "doc_id",
-            "text",
-            "n_lines",
-            F.coalesce(F.col("n_lines") - F.size("kept"), F.lit(0)).cast("long").alias("n_dropped"),
-            F.coalesce(F.array_join("kept", "\n"), "text", F.lit("")).alias("kept_text"),
-        )
+    joined = docs.withColumn("t", _text_hash()).join(gone, ["doc_id", "t"], "left")
+    return joined.select(
+        "doc_id",
+        "text",
+        F.size(lines).cast("long").alias("n_lines"),
+        F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_dropped"),
+        F.coalesce(_kept(lines, F.col("gone")), "text", F.lit("")).alias("kept_text"),
     )
 
 
 def without_repeated_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, batches: int = 4, fanout: int = 3) -> DataFrame:
     """docs with the kept text in column text, all rows and columns as they are otherwise."""
     gone = lines_to_drop(text_of(docs), min_chars, min_docs, batches, fanout)
-    gone = gone.select(F.col("doc_id").alias("__doc_id"), F.col("gone").alias("__gone"))
-    lines = F.split(F.coalesce("text", F.lit("")), "\n", -1)
-    kept = F.coalesce(F.array_join(_kept(lines, "__gone", min_chars), "\n"), "text")
-    joined = docs.join(gone, F.col("doc_id") == F.col("__doc_id"), "left")
+    gone = gone.select(F.col("doc_id").alias("__doc_id"), F.col("t").alias("__t"), F.col("gone").alias("__gone"))
+    lines = F.split(F.coalesce(docs["text"], F.lit("")), "\n", -1)
+    hashed = F.xxhash64(F.coalesce(docs["text"], F.lit("")))
+    joined = docs.join(gone, (docs["doc_id"] == F.col("__doc_id")) & (hashed == F.col("__t")), "left")
+    kept = F.coalesce(_kept(lines, F.col("__gone")), docs["text"])
     return joined.select(*[kept.alias("text") if c == "text" else docs[c] for c in docs.columns])

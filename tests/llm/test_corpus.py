@@ -76,6 +76,20 @@ def test_line_dedup(odd, batches):
     assert sum(n * c for (_, _, n, _), c in got.items()) == 5  # one of 4, 5 and 6, both of 7
 
 
+def test_line_dedup_leaves_nothing_behind(spark, odd):
+    before = {t.name for t in spark.catalog.listTables()}
+    assert dedup_lines(odd, batches=5, fanout=2).count() == len(ODD)
+    assert {t.name for t in spark.catalog.listTables()} == before
+
+
+def test_line_dedup_with_outlier_and_repeated_ids(spark):
+    rows = [(i, f"{LINE} {i % 3}\nown line {i}") for i in range(40)] + [(10**15, LINE + " 1"), (-5, LINE + " 2"), (7, LINE + " 0\n" + LINE + " 2"), (7, LINE + " 0\n" + LINE + " 2")]
+    got = Counter((r.doc_id, r.n_lines, r.n_dropped, r.kept_text) for r in dedup_lines(frame(spark, rows), batches=4).collect())
+    assert got == lines_by_hand(rows)
+    with pytest.raises(TypeError):
+        dedup_lines(spark.createDataFrame([("a", "x")], "doc_id string, text string"))
+
+
 def test_line_dedup_keeps_columns(odd, none):
     out = without_repeated_lines(odd)
     assert out.columns == odd.columns and out.count() == odd.count()
