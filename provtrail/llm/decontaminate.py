@@ -1,14 +1,19 @@
-"""Benchmark decontamination by containment search with a bottom-k MinHash of each item.
+"""Benchmark decontamination: size-partitioned containment search with bottom-k MinHash.
 
 An item is contained in a document if the document holds at least ``threshold``
 of the item's word shingles. Items are far shorter than most documents, so a
 signature of the document says little about them. The sketch is therefore the
-item's: its k smallest shingle hashes (bottom-k MinHash). Items are not
-partitioned by size: each has its own k, for which containment implies a hit, as
-an item of q shingles may miss q - ceil(t*q) of them, so of any one more, one at
-least is in the document. The largest sketched hash of all items bounds which
-document shingles are searched. Candidates are then verified on whole
-shingles as text, so the result is exact.
+item's: its k smallest shingle hashes (bottom-k MinHash), k from its size, for
+which containment implies a hit: an item of q shingles may miss q - ceil(t*q) of
+them, so of any one more, one at least is in the document.
+
+Items are partitioned by size, each partition twice as wide as the one before. A
+partition has the largest k and the largest sketched hash of its own items, and
+the least number of shingles that a document needs to contain one of them. A
+document searches only the partitions it is large enough for, and each only with
+shingle hashes up to the partition's bound: probes carry the partition, and join
+its sketches on (partition, hash). Candidates are verified on whole shingles as
+text, so the result is exact.
 
 Only DataFrame functions are used.
 """
@@ -54,14 +59,32 @@ def spelt(rows: DataFrame, n: int) -> DataFrame:
 
 
 def item_sketches(items: DataFrame, n: int, threshold: float) -> DataFrame:
-    """item_row, hash: the bottom-k MinHash of each item, k from its own size."""
+    """part, item_row, need, k, hash: the bottom-k MinHash of each item, in the partition of its size."""
     sets = hashed(shingle_rows(items.select("item_row", "words"), n), n).groupBy("item_row").agg(F.array_sort(F.collect_set("hash")).alias("hashes"))
     q = F.size("hashes")
     need = F.ceil(F.lit(threshold) * q - F.lit(1e-9)).cast("int")
-    return sets.select(
-        "item_row",
-        F.explode(F.slice("hashes", 1, q - need + 1)).alias("hash"),
-    )
+    part = F.floor(F.log2(q)).cast("int")
+    sized = sets.select(part.alias("part"), "item_row", need.alias("need"), (q - need + 1).alias("k"), "hashes")
+    return sized.select("part", "item_row", "need", "k", F.explode(F.slice("hashes", 1, F.col("k"))).alias("hash"))
+
+
+def size_partitions(sketch: DataFrame) -> list[tuple[int, int, int, int]]:
+    """(part, least document size, largest k, largest sketched hash) of each partition: at most one for each doubling of an item's size."""
+    found = sketch.groupBy("part").agg(F.min("need"), F.max("k"), F.max("hash"))
+    return sorted(tuple(r) for r in found.collect())
+
+
+def probes_of(words: DataFrame, parts: list[tuple[int, int, int, int]], n: int) -> DataFrame:
+    """doc_id, part, hash: the shingle hashes that a document searches in each partition."""
+    size = F.greatest(F.size("words") - (n - 1), F.lit(1))
+    bounds = [F.when(size >= need, F.lit(top)) for _, need, _, top in parts]
+    # the largest bound of a document's partitions is tested on each shingle, the others only on what is left
+    most = F.greatest(*bounds) if len(bounds) > 1 else bounds[0] if bounds else F.lit(None).cast("long")
+    rows = shingle_rows(words.select("doc_id", size.alias("size"), most.alias("most"), "words").where(F.col("most").isNotNull()), n)
+    rows = hashed(rows, n).where(F.col("hash") <= F.col("most"))
+    inside = [F.when((F.col("size") >= need) & (F.col("hash") <= F.lit(top)), F.lit(part)) for part, need, _, top in parts]
+    inside = F.array(*inside) if inside else F.array().cast("array<int>")
+    return rows.select("doc_id", "hash", F.explode(inside).alias("part")).where(F.col("part").isNotNull()).select("doc_id", "part", "hash")
 
 
 def short_pairs(words: DataFrame, short: DataFrame, n: int) -> list[DataFrame]:
@@ -106,11 +129,10 @@ def contained_items(
     )
     items = items.withColumn("item_row", F.xxhash64("item_id", F.concat_ws(" ", "words")))
     sketch = written(item_sketches(items, n, threshold), "sketch")
-    # only hashes up to the largest of the sketches are searched for
-    tau = sketch.agg(F.max("hash")).first()[0]
+    parts = size_partitions(sketch)
     words = docs.select("doc_id", alnum_words(F.col("text")).alias("words"))
-    probes = hashed(shingle_rows(words, n), n).where(F.col("hash") <= F.lit(tau if tau is not None else 0))
-    hits = written(probes.join(sketch.select("item_row", "hash"), "hash").select("doc_id", "item_row").distinct(), "hits")
+    found = probes_of(words, parts, n).join(sketch.select("part", "hash", "item_row"), ["part", "hash"])
+    hits = written(found.select("doc_id", "item_row").distinct(), "hits")
     ids = hits.select("doc_id").distinct()
     if hits.count() <= BROADCAST_IDS:
         ids = F.broadcast(ids)

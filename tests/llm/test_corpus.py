@@ -12,7 +12,8 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from provtrail.llm import bpe, language, lm, near_dup, quality, queries, sharding, token_files
-from provtrail.llm.decontaminate import contained_items
+from provtrail.llm.common import alnum_words
+from provtrail.llm.decontaminate import contained_items, item_sketches, probes_of, size_partitions
 from provtrail.llm.license_scan import TEMPLATES, scan_licenses
 from provtrail.llm.line_dedup import dedup_lines, without_repeated_lines
 
@@ -114,6 +115,36 @@ def test_decontamination(spark, odd, none):
     assert contained_items(none, items_of(spark, items)).isEmpty() and contained_items(odd, items_of(spark, [])).isEmpty()
 
 
+def test_size_partitions(spark):
+    """Each partition has bounds of its own, searches less than one bound for all, and nothing is lost."""
+    items = [(k, prose(m, 100 + k)) for k, m in enumerate([5, 6, 9, 12, 20, 30, 50, 70, 100, 300])]
+    rng = random.Random(4)
+    docs = []
+    for d in range(120):
+        words = prose(rng.choice([8, 40, 200, 900]), 1000 + d).split()
+        item = rng.choice(items)[1].split()
+        part = item[: max(1, round(len(item) * rng.choice([0.5, 0.8, 0.85, 1.0])))]
+        at = rng.randrange(len(words))
+        docs.append((d, " ".join(words[:at] + part + words[at:])))
+    shingles = lambda t: near_dup.shingle_set(t)
+    want = {}
+    for d, t in docs:
+        for k, x in items:
+            both = len(shingles(t) & shingles(x))
+            if both >= 0.8 * len(shingles(x)) - 1e-9:
+                want[d, k] = both
+    got = {(r.doc_id, r.item_id): r.n_shared for r in contained_items(frame(spark, docs), items_of(spark, items)).collect()}
+    assert want and got == want
+    rows = items_of(spark, items).select("item_id", alnum_words(F.col("text")).alias("words"), F.col("item_id").alias("item_row"))
+    parts = size_partitions(item_sketches(rows, 5, 0.8))
+    assert [p for p, *_ in parts] == sorted({int(math.log2(len(shingles(x)))) for _, x in items})
+    assert all(need == min(math.ceil(0.8 * len(shingles(x)) - 1e-9) for _, x in items if int(math.log2(len(shingles(x)))) == p) for p, need, *_ in parts)
+    words = frame(spark, docs).select("doc_id", alnum_words(F.col("text")).alias("words"))
+    own = probes_of(words, parts, 5).count()
+    top = max(t for *_, t in parts)
+    assert own < probes_of(words, [(p, 1, k, top) for p, _, k, _ in parts], 5).count()
+
+
 def test_short_items_in_long_documents(spark):
     docs = [(1, prose(30, 1) + " Four wordz of, item! " + prose(30, 2)), (2, "wordz item"), (3, "an item of wordz"), (4, "xx four wordz of item"), (5, None)]
     items = [(1, "four wordz of item"), (2, "of item"), (3, "wordz item"), (4, "")]
