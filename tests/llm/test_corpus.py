@@ -416,7 +416,73 @@ def test_lm_counts(spark, none):
         assert got[i].base_score == pytest.approx(base) and got[i].score < 0
     assert lm.score_texts(none, lm.in_training(F.col("doc_id"))).isEmpty()
     untrained = lm.score_texts(docs, F.lit(False)).collect()
-    assert all(r.base_score == 0 and r.score == pytest.approx(math.log10(lm.learn_weights([], 0)[0, 2]) * r.n_tokens) for r in untrained)
+    assert all(r.base_score == 0 and r.score == 0 for r in untrained)
+    repeated = lm.score_texts(frame(spark, [(1, "x y z"), (1, "x y z"), (2, "long " * 30_000)]), F.lit(True)).collect()
+    assert Counter((r.doc_id, r.n_tokens, r.train_tokens) for r in repeated) == {(1, 4, 30_009): 2, (2, 30_001, 30_009): 1}
+
+
+def lm_by_hand(rows, aside, order):
+    """Scores of rows (id, text, train) by dictionaries and loops over tokens."""
+
+    def grams(text):
+        words, out = [*(text or "").encode().lower().split(), "<end>"], []
+        for i, w in enumerate(words):
+            own = [(w,)]
+            for k in range(2, order + 1):
+                own.append(("<start>", k, w) if i == 0 else (*out[i - 1][k - 2], w))
+            out.append(own)
+        return out
+
+    def learned(part):
+        counts = [Counter(g[k] for _, t in part for g in grams(t)) for k in range(order)]
+        return counts, sum(counts[0].values()), len(part), len(counts[0])
+
+    def steps(text, model):
+        counts, n, docs, _ = model
+        out = grams(text)
+        for i, own in enumerate(out):
+            row = [(n > 0, 0, counts[0][own[0]] / max(n, 1))]
+            for k in range(1, order):
+                context = docs if i == 0 else counts[k - 1][out[i - 1][k - 1]]
+                row.append((context > 0, int(math.log2(context + 1)), counts[k][own[k]] / max(context, 1)))
+            yield row
+
+    def mixed(row, weights, model):
+        p = 1 / (model[3] + 1)
+        for a, (known, bucket, own) in zip(weights, row):
+            if known:
+                p = a.get(bucket, 0.5) * own + (1 - a.get(bucket, 0.5)) * p
+        return p
+
+    kept = learned([(i, t) for i, t, train in rows if train and i not in aside])
+    weights = []
+    for k in range(order):
+        seen = defaultdict(Counter)
+        for i, t, train in rows:
+            if train and i in aside:
+                for row in steps(t, kept):
+                    known, bucket, own = row[k]
+                    ratio = own / mixed(row, weights, kept)
+                    if known:
+                        seen[bucket][2.0 ** ((math.floor(math.log2(ratio) * 8) + 0.5) / 8) if ratio else 0.0] += 1
+        a = dict.fromkeys(seen, 0.5)
+        for _ in range(200):
+            new = {b: (sum(n * a[b] * r / (a[b] * r + 1 - a[b]) for r, n in cells.items()) + 0.5) / (sum(cells.values()) + 1) for b, cells in seen.items()}
+            a = {b: min(max(x, 1e-6), 1 - 1e-6) for b, x in new.items()}
+        weights.append(a)
+    model = learned([(i, t) for i, t, train in rows if train])
+    return {i: sum(math.log10(mixed(row, weights, model)) for row in steps(t, model)) for i, t, _ in rows}
+
+
+@pytest.mark.parametrize("order", [1, 2, 3])
+def test_lm_equals_brute_force(spark, order):
+    rng = random.Random(order)
+    rows = [(i, " ".join(rng.choices(VOCAB[:40], range(40, 0, -1), k=rng.randint(0, 60))) if i % 9 else prose(25, i % 4), i % 5 != 0) for i in range(150)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, learn boolean")
+    aside = {r.doc_id for r in docs.where(lm.put_aside(F.col("doc_id"))).collect()}
+    assert 5 < len(aside) < 40
+    got = {r.doc_id: r.score for r in lm.score_texts(docs.repartition(3), F.col("learn"), order=order).collect()}
+    assert got == pytest.approx(lm_by_hand(rows, aside, order), rel=1e-5)
 
 
 def test_lm_learns_word_order(spark):
@@ -426,11 +492,9 @@ def test_lm_learns_word_order(spark):
 
 
 def test_lm_weights_follow_the_context():
-    one, zero = int(lm._cell(np.array([0.01]))[0]), lm.CELLS - 1
-    sure = int(lm._cell(np.array([0.9]))[0])
-    cells = [((0 * lm.CELLS + zero) * lm.CELLS + one, 50), ((6 * lm.CELLS + sure) * lm.CELLS + one, 50)]
-    w = lm.learn_weights(cells, 100)
-    assert w[6, 0] > 0.9 and w[0, 0] < 0.1 and np.allclose(w.sum(1), 1)
+    sure, idle = (int(lm.cell_of(np.array([x]))[0]) for x in (50.0, 0.02))
+    w = lm.learn_weights([(6 * lm.CELLS + sure, 50), (2 * lm.CELLS + idle, 50)])
+    assert w[6] > 0.9 and w[2] < 0.1 and w[9] == 0.5
 
 
 # --- language -----------------------------------------------------------------------------
