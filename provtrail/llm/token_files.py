@@ -33,11 +33,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import WordSplitter, check_model, chunks, slices
-from .common import new_path, text_of, tidied, written
+from .common import dropped, new_path, text_of, tidied, written
 
 MAGIC, MARK = 0x184D2A5E, b"TIDS"
 #: Raw bytes after which a frame ends; a longer document has a frame of its own.
 FRAME_BYTES = 1 << 20
+#: Ids or documents after which a file ends, so that its tables stay small.
+FILE_IDS, FILE_DOCS = 1 << 26, 1 << 19
 #: Chunks of text, and words, whose ids a worker keeps, about 200 bytes each.
 CACHE_CHUNKS, CACHE_WORDS = 250_000, 300_000
 
@@ -165,17 +167,27 @@ def encoder(path: str) -> LibraryEncoder:
     return _encoders[path]
 
 
-def write_files(docs: DataFrame, path: str, folder: str | None = None, id_col: str = "doc_id", text_col: str = "text", end_id: int = 1) -> DataFrame:
-    """Encode all texts and write them in ascending doc_id order; a row for each file: part, file, n_docs, n_ids, start.
-
-    The files cover ascending ranges of doc_id; ``start`` is the number of ids in
-    the files before. Null doc_ids come first, a null text is an empty one, rows
-    that share a doc_id are ordered by their text. Other columns play no part.
+def write_files(
+    docs: DataFrame,
+    path: str,
+    folder: str | None = None,
+    id_col: str = "doc_id",
+    text_col: str = "text",
+    end_id: int = 1,
+    file_ids: int = FILE_IDS,
+    file_docs: int = FILE_DOCS,
+) -> DataFrame:
+    """Encode all texts and write them in ascending doc_id order; a row for each file: part, seq, file, n_docs, n_ids, start.
+
+    The files cover ascending ranges; ``start`` is the number of ids in the files
+    before. Null doc_ids come first, a null text is an empty one, rows that share a
+    doc_id are ordered by their text, and many of them are split by its first
+    characters. Other columns play no part; an empty table makes no file.
     """
     spark = docs.sparkSession
     folder = folder or new_path(spark, "tokens")
     docs = text_of(docs, id_col, text_col).withColumn("doc_id", F.col("doc_id").cast("long"))
-    ordered = docs.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
+    ordered = docs.repartitionByRange("doc_id", F.substring("text", 1, 64)).sortWithinPartitions("doc_id", "text")
 
     @tidied
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -183,29 +195,33 @@ def write_files(docs: DataFrame, path: str, folder: str | None = None, id_col: s
         files, at = pafs.FileSystem.from_uri(folder)
         files.create_dir(at, recursive=True)
         part, attempt = context.partitionId(), context.taskAttemptId()
-        final, own = f"{at}/part-{part:06d}.tids", f"{at}/_attempt-{part}-{attempt}"
-        enc, n_docs, n_ids = encoder(path), 0, 0
-        with files.open_output_stream(own) as out:
-            writer = Writer(out)
-            for whole in batches:
-                for batch in slices(whole, "text", 8_000_000):
-                    for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
-                        raw = enc.encode(text, end_id)
-                        writer.add(doc_id, raw)
-                        n_docs, n_ids = n_docs + 1, n_ids + len(raw) // 4
-            writer.close()
-        if not n_docs:
-            files.delete_file(own)
-            return
-        files.move(own, final)
-        yield pa.RecordBatch.from_pydict({"part": [part], "file": [f"{folder}/part-{part:06d}.tids"], "n_docs": [n_docs], "n_ids": [n_ids]})
-
-    made = written(ordered.mapInArrow(write, "part long, file string, n_docs long, n_ids long"), "manifest")
+        own, enc = f"{at}/_attempt-{part}-{attempt}", encoder(path)
+        made: dict[str, list] = {c: [] for c in ("part", "seq", "file", "n_docs", "n_ids")}
+        documents = ((i, enc.encode(t, end_id)) for whole in batches for batch in slices(whole, "text", 8_000_000) for i, t in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True))
+        head = next(documents, None)
+        while head is not None:
+            seq, n_docs, n_ids = len(made["part"]), 0, 0
+            with files.open_output_stream(own) as out:
+                writer = Writer(out)
+                while head is not None and n_docs < file_docs and n_ids < file_ids:
+                    writer.add(*head)
+                    n_docs, n_ids = n_docs + 1, n_ids + len(head[1]) // 4
+                    head = next(documents, None)
+                writer.close()
+            name = f"part-{part:06d}-{seq:04d}.tids"
+            files.move(own, f"{at}/{name}")
+            for c, v in zip(made, (part, seq, f"{folder}/{name}", n_docs, n_ids), strict=True):
+                made[c].append(v)
+        if made["part"]:
+            yield pa.RecordBatch.from_pydict(made)
+
+    files = written(ordered.mapInArrow(write, "part long, seq long, file string, n_docs long, n_ids long"), "manifest")
     start, rows = 0, []
-    for r in made.orderBy("part").collect():  # one row for each file
-        rows.append((r.part, r.file, r.n_docs, r.n_ids, start))
+    for r in files.orderBy("part", "seq").collect():  # one row for each file
+        rows.append((r.part, r.seq, r.file, r.n_docs, r.n_ids, start))
         start += r.n_ids
-    return spark.createDataFrame(rows, "part long, file string, n_docs long, n_ids long, start long")
+    dropped(files)
+    return spark.createDataFrame(rows, "part long, seq long, file string, n_docs long, n_ids long, start long")
 
 
 def _opened(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[Reader, int]]:
@@ -218,7 +234,7 @@ def _opened(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[Reader, int]]:
 
 
 def _dealt(manifest: DataFrame) -> DataFrame:
-    return manifest.repartition(max(1, manifest.count()), "part").select("file", "start")
+    return manifest.repartition(max(1, manifest.count()), "file").select("file", "start")
 
 
 def read_files(manifest: DataFrame, wanted: set[int] | None = None) -> DataFrame:
