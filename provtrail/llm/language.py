@@ -28,8 +28,8 @@ from .common import text_of, tidied
 UNKNOWN = "und"
 WORDS = re.compile(r"[^\W\d_]+")
 LONGEST = 4
-#: Words whose scores a worker keeps.
-CACHE_WORDS = 60_000
+#: Words whose scores a worker keeps, and numbers in these scores.
+CACHE_WORDS, CACHE_CELLS = 60_000, 4_000_000
 
 
 def words_of(text: str | None) -> list[str]:
@@ -38,36 +38,55 @@ def words_of(text: str | None) -> list[str]:
 
 @dataclass
 class LanguageModel:
-    """Log frequencies of words and n-grams: key -> row of ``logs``, which has a column for each of ``langs``."""
+    """Log frequencies of words and n-grams by language.
+
+    A key has a row; ``at[row]`` to ``at[row + 1]`` are its entries, languages in
+    ``lang`` and log frequencies in ``log``. Languages that never showed it have
+    the value of ``base`` for the key's kind, so memory follows what was counted
+    and not keys times languages.
+    """
 
     langs: list[str]
     words: dict[str, int]
     grams: dict[str, int]
-    logs: np.ndarray
+    at: np.ndarray
+    lang: np.ndarray
+    log: np.ndarray
+    base: np.ndarray
     cache: dict[str, int] = field(default_factory=dict)
     table: np.ndarray | None = None
 
     @classmethod
     def from_counts(cls, rows: list[tuple[str, str, str, int]]) -> LanguageModel:
-        """rows: (lang, kind word or gram, key, count)."""
+        """rows: (lang, kind word or gram, key, count), each lang, kind and key once."""
         langs = sorted({r[0] for r in rows})
-        at = {x: k for k, x in enumerate(langs)}
-        tables, logs, first = {}, [], 0
-        for kind in ("word", "gram"):
-            row = {x: k for k, x in enumerate(sorted({r[2] for r in rows if r[1] == kind}))}
-            counts = np.zeros((len(row), len(langs)))
-            for lang, what, key, n in rows:
-                if what == kind:
-                    counts[row[key], at[lang]] += n
-            own = np.log((counts + 0.5) / (counts.sum(0) + 0.5 * (len(row) + 1)))
-            logs.append(own - own.mean(1, keepdims=True) if own.size else own)
-            tables[kind] = {x: first + k for x, k in row.items()}
-            first += len(row)
-        return cls(langs, tables["word"], tables["gram"], np.concatenate(logs).astype(np.float32))
+        code = {x: k for k, x in enumerate(langs)}
+        keys, at, lang, log, base = [], [np.zeros(1, np.int64)], [], [], np.zeros((2, len(langs)))
+        for kind, name in enumerate(("word", "gram")):
+            own = sorted((key, code[x], n) for x, what, key, n in rows if what == name)
+            number: dict[str, int] = {}
+            row = np.array([number.setdefault(key, len(number)) for key, _, _ in own], np.int64)
+            which, counts = np.array([x for _, x, _ in own], np.int64), np.array([n for *_, n in own], float)
+            total = np.bincount(which, counts, len(langs)) + 0.5 * (len(number) + 1)
+            base[kind] = np.log(0.5 / total)
+            log.append(np.log((counts + 0.5) / total[which]))
+            lang.append(which)
+            at.append(at[-1][-1] + np.cumsum(np.bincount(row, minlength=len(number))))
+            keys.append(number)
+        first = len(keys[0])
+        grams = {x: first + k for x, k in keys[1].items()}
+        return cls(langs, keys[0], grams, np.concatenate(at), np.concatenate(lang).astype(np.int32), np.concatenate(log), base)
 
     def parts(self) -> tuple:
         """What a worker needs to make the model."""
-        return self.langs, self.words, self.grams, self.logs
+        return self.langs, self.words, self.grams, self.at, self.lang, self.log, self.base
+
+    def add(self, total: np.ndarray, row: int, kind: int) -> None:
+        """Add the logs of a key to those of a text."""
+        i, j = self.at[row], self.at[row + 1]
+        total += self.base[kind]
+        which = self.lang[i:j]
+        total[which] += self.log[i:j] - self.base[kind][which]
 
     def unseen(self, word: str) -> np.ndarray:
         total, i, padded = np.zeros(len(self.langs)), 0, f" {word} "
@@ -75,7 +94,8 @@ class LanguageModel:
             for n in range(min(LONGEST, len(padded) - i), 0, -1):
                 found = self.grams.get(padded[i : i + n])
                 if found is not None:
-                    total, i = total + self.logs[found], i + n
+                    self.add(total, found, 1)
+                    i += n
                     break
             else:
                 i += 1
@@ -83,7 +103,11 @@ class LanguageModel:
 
     def score(self, word: str) -> np.ndarray:
         found = self.words.get(word)
-        return self.unseen(word) if found is None else self.logs[found]
+        if found is None:
+            return self.unseen(word)
+        total = np.zeros(len(self.langs))
+        self.add(total, found, 0)
+        return total
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
         langs, scores = [], []
@@ -99,7 +123,7 @@ class LanguageModel:
                 k = self.cache.get(w)
                 if k is None:
                     vector = self.score(w)
-                    if len(self.cache) >= CACHE_WORDS:
+                    if len(self.cache) >= min(CACHE_WORDS, CACHE_CELLS // len(self.langs)):
                         total += vector
                         continue
                     k = self.cache[w] = len(self.cache)
@@ -128,7 +152,11 @@ def held_out(doc_id: Column, modulus: int = 4, remainder: int = 2) -> Column:
 
 
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", max_docs: int = 20_000, max_words: int = 10_000) -> LanguageModel:
-    """A model from rows with text and language, at most about max_docs of them, chosen by a hash of the id."""
+    """A model from rows with text and language, at most about max_docs of them, chosen by a hash of the id.
+
+    Repeated rows count each; rows without text or language teach nothing. A table
+    without any gives a model without languages.
+    """
     docs = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang"))
     docs = docs.where(F.col("text").isNotNull() & F.col("lang").isNotNull())
     n = docs.count()
@@ -165,6 +193,7 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
 
     A text that is null or has no letter is ``und`` with score 0, and so is all
     if the model has seen no language. Only the text is read for a prediction.
+    Rows are judged one by one; an empty table gives an empty result.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model.parts())
 
@@ -181,16 +210,18 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
 
 
 def language_of(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> Column:
-    """The predicted language as a column of docs."""
+    """The predicted language and its posterior probability as a column (lang, score) of docs."""
     shared = docs.sparkSession.sparkContext.broadcast(model.parts())
 
-    @F.arrow_udf("string")
+    @F.arrow_udf("struct<lang:string,score:double>")
     def predict(parts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         own = LanguageModel(*shared.value)
         for texts in parts:
-            found: list[str] = []
+            langs: list[str] = []
+            scores: list[float] = []
             for i in range(0, len(texts), 500):
-                found += own.predict(texts.slice(i, 500).to_pylist())[0]
-            yield pa.array(found, pa.string())
+                for out, found in zip((langs, scores), own.predict(texts.slice(i, 500).to_pylist()), strict=True):
+                    out += found
+            yield pa.StructArray.from_arrays([pa.array(langs, pa.string()), pa.array(scores, pa.float64())], ["lang", "score"])
 
     return predict(F.col(text_col).cast("string"))
