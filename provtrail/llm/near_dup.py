@@ -9,13 +9,16 @@ few are. ``least_depth`` is the largest depth at which a pair at the threshold
 shares no region with a probability of ``MISS`` at most.
 
 Neighbours alone could miss a link whose ends lie apart in every order. So after
-the neighbours' links have been confirmed and components formed, each region
-(labels with the same first ``least_depth`` values) is searched for links between
-different components. Signatures and set sizes discard pairs that cannot be
-links; all others are confirmed on whole sets, until a link has joined their
-components. A region is dealt out in blocks, and only members outside its
-largest component visit all blocks, so a hot group costs each task a bounded
-share. No pair inside a component is looked at.
+the neighbours' links have been confirmed and components formed, regions are
+searched for links between different components. A region is what shares the
+first values of a label: ``least_depth`` of them, and more where that holds too
+many classes, each region at the first depth at which it is small. Links at the
+threshold may lie apart there, so the regions of least depth follow, with the
+components that are left. Signatures and set sizes discard pairs that cannot be
+links. A region is dealt out in blocks, and only members outside its largest
+component visit all blocks, so a hot group costs each task a bounded share. No
+pair inside a component is looked at. Every link that is used has been confirmed
+on the shingles themselves.
 """
 
 from __future__ import annotations
@@ -31,14 +34,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import slices
-from .common import text_of, tidied, written
+from .common import dropped, text_of, tidied, written
 from .lm import Hashes
 from .quality import mixed
 
 TREES, DEPTH = 16, 8
 MISS = 2e-5
 #: Members of a region, and shingles in their sets, that one task holds.
-REGION_ROWS, REGION_SHINGLES = 2048, 2_000_000
+REGION_ROWS, REGION_SHINGLES = 1024, 1_000_000
 #: Candidate documents are broadcast up to this number of ids (8 bytes each).
 BROADCAST_IDS = 1_000_000
 _ODD = mixed(np.arange(1, 2 * TREES * DEPTH + 1, dtype=np.uint64))
@@ -166,7 +169,7 @@ def _neighbours(batches: Iterator[pa.RecordBatch], depth: int, threshold: float,
         at = np.flatnonzero((_prefix(tree, label) >= depth) & (rep[1:] != rep[:-1]))
         if len(at):
             inside = np.unique(np.r_[at, at + 1])
-            yield _rows(1, pid, tree[inside], None, _region(tree[inside], label[inside], depth), rep[inside], None, None)
+            yield _rows(1, pid, tree[inside], label[inside], _region(tree[inside], label[inside], depth), rep[inside], None, None)
             at = at[np.minimum(n[at], n[at + 1]) >= (threshold - 1e-9) * np.maximum(n[at], n[at + 1])]
             yield _rows(0, pid, None, None, None, np.minimum(rep[at], rep[at + 1]), np.maximum(rep[at], rep[at + 1]), None)
         before = tree[-1:], label[-1:], rep[-1:], n[-1:]
@@ -175,7 +178,7 @@ def _neighbours(batches: Iterator[pa.RecordBatch], depth: int, threshold: float,
 
 
 def forest(classes: DataFrame, depth: int, threshold: float) -> tuple[DataFrame, DataFrame]:
-    """(pairs: a, b of neighbours, each once; members: tree, region, rep of regions with two classes or more)."""
+    """(pairs: a, b of neighbours, each once; members: tree, region, rep, label of regions with two classes or more)."""
     ordered = labels(classes).repartitionByRange("tree", "label", "rep").sortWithinPartitions("tree", "label", "rep")
     found = ordered.select("tree", "label", "rep", "n").mapInArrow(partial(_neighbours, depth=depth, threshold=threshold), FOREST)
     found = written(found, "forest")
@@ -183,8 +186,29 @@ def forest(classes: DataFrame, depth: int, threshold: float) -> tuple[DataFrame,
     edges = found.where("kind = 2").select("pid", "tree", "label", F.col("a").alias("rep"), "n").coalesce(1).sortWithinPartitions("pid", "tree", "label", "rep")
     edges = edges.mapInArrow(partial(_neighbours, depth=depth, threshold=threshold, pid=-1), FOREST)
     both = found.unionByName(edges)
-    members = both.where("kind = 1").select("tree", "region", F.col("a").alias("rep")).distinct()
-    return both.where("kind = 0").select("a", "b").distinct(), written(members, "members")
+    members = written(both.where("kind = 1").select("tree", "region", F.col("a").alias("rep"), "label").distinct(), "members")
+    pairs = written(both.where("kind = 0").select("a", "b").distinct(), "pairs")
+    dropped(found)
+    return pairs, members
+
+
+def deeper(members: DataFrame, depth: int, most: int) -> DataFrame | None:
+    """tree, region, rep of regions with more than ``most`` classes, cut at the first depth at which a part is small enough; None if there are none."""
+    sizes = members.groupBy("tree", "region").agg(F.count("*").alias("size")).where(F.col("size") > most)
+    left = written(members.join(sizes.select("tree", "region"), ["tree", "region"], "left_semi").select("tree", "rep", "label"), "hot")
+    out = None
+    for d in range(depth + 1, DEPTH + 1):
+        if left.isEmpty():
+            break
+        at = left.withColumn("region", F.xxhash64("tree", F.lit(d), F.substring("label", 1, 4 * d)))
+        size = at.groupBy("region").agg(F.count("*").alias("size"))
+        small = size.where((F.col("size") <= most) | F.lit(d == DEPTH)).select("region")
+        part = written(at.join(small, "region", "left_semi").select("tree", "region", "rep"), "hot")
+        rest = written(at.join(small, "region", "left_anti").select("tree", "rep", "label"), "hot")
+        dropped(left)
+        out, left = part if out is None else out.unionByName(part), rest
+    dropped(left)
+    return out
 
 
 def texts_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
@@ -215,7 +239,9 @@ def confirmed(pairs: DataFrame, docs: DataFrame, threshold: float, n: int) -> Da
                 keep.append(both > 0 and 100 * both >= hundredths * (len(sets[x]) + len(sets[y]) - both))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return written(pairs.join(left, "a").join(right, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "a bigint, b bigint").distinct(), "links")
+    links = written(pairs.join(left, "a").join(right, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "a bigint, b bigint").distinct(), "links")
+    dropped(pairs, texts)
+    return links
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -228,7 +254,8 @@ def components(links: DataFrame) -> DataFrame:
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e"))
-        edges = written(small.select("e.u", "e.v").where("u <> v").distinct(), "edges")
+        before, edges = edges, written(small.select("e.u", "e.v").where("u <> v").distinct(), "edges")
+        dropped(before)
         now = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == mark:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
@@ -248,8 +275,8 @@ def _sets(batches: Iterator[pa.RecordBatch], n: int) -> Iterator[pa.RecordBatch]
 class _Block:
     """Rows of one region and block; links queries to rows of other components."""
 
-    def __init__(self, threshold: float, depth: int):
-        self.threshold, self.depth = threshold, depth
+    def __init__(self, threshold: float, depth: int | None, refused: frozenset):
+        self.threshold, self.depth, self.refused = threshold, depth, refused
         k = TREES * DEPTH
         self.least = math.floor(k * threshold - 4.5 * math.sqrt(k * threshold * (1 - threshold)))
         self.parts: list[dict] = []
@@ -289,26 +316,28 @@ class _Block:
             if not len(at):
                 continue
             same = rows["signature"][at] == signature
-            met = same.reshape(len(at), TREES, DEPTH)[:, :, : self.depth].all(2)
             alike = same.sum(1)
-            fit = (alike >= self.least) & (met.argmax(1) == tree)  # each pair in the first tree where it meets
+            fit = alike >= self.least
+            if self.depth:  # each pair in the first tree where it meets
+                fit &= same.reshape(len(at), TREES, DEPTH)[:, :, : self.depth].all(2).argmax(1) == tree
             for r in at[fit][np.argsort(-alike[fit], kind="stable")].tolist():
                 other = int(rows["root"][r])
-                if other == own:
+                pair = min(int(rep), int(rows["rep"][r])), max(int(rep), int(rows["rep"][r]))
+                if other == own or pair in self.refused:
                     continue
                 theirs = rows["shingles"][r]
                 both = len(np.intersect1d(mine, theirs, assume_unique=True))
                 if 100 * both >= round(100 * self.threshold, 6) * (len(mine) + len(theirs) - both):
-                    out.append((min(int(rep), int(rows["rep"][r])), max(int(rep), int(rows["rep"][r]))))
+                    out.append(pair)
                     self.joined[other] = own
                     rows["root"][rows["root"] == other] = own
         return out
 
 
 @tidied
-def _across(batches: Iterator[pa.RecordBatch], threshold: float, depth: int) -> Iterator[pa.RecordBatch]:
+def _across(batches: Iterator[pa.RecordBatch], threshold: float, depth: int | None, refused: frozenset) -> Iterator[pa.RecordBatch]:
     """Links between components; batches are sorted by region, block and whether the row is a query."""
-    key, block = None, _Block(threshold, depth)
+    key, block = None, _Block(threshold, depth, refused)
     for batch in batches:
         if not batch.num_rows:
             continue
@@ -318,7 +347,7 @@ def _across(batches: Iterator[pa.RecordBatch], threshold: float, depth: int) ->
         for i, j in zip(cuts, cuts[1:], strict=False):
             region, number, query = values[:, i].tolist()
             if (region, number) != key:
-                key, block = (region, number), _Block(threshold, depth)
+                key, block = (region, number), _Block(threshold, depth, refused)
             if query:
                 out += block.links(batch.slice(i, j - i))
             else:
@@ -327,8 +356,14 @@ def _across(batches: Iterator[pa.RecordBatch], threshold: float, depth: int) ->
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*out, strict=True)], ["a", "b"])
 
 
-def across_components(members: DataFrame, classes: DataFrame, roots: DataFrame, docs: DataFrame, threshold: float, depth: int, n: int) -> DataFrame:
-    """a, b: links between members of a region from different components, enough to join all that are linked."""
+def across_components(
+    members: DataFrame, classes: DataFrame, roots: DataFrame, docs: DataFrame, threshold: float, depth: int | None, n: int, refused: frozenset = frozenset()
+) -> DataFrame:
+    """a, b: links between members of a region from different components, enough to join all that are linked.
+
+    Links are by the shingles' hashes; ``refused`` holds pairs whose shingles differ
+    all the same. With ``depth`` a pair is looked at in one tree only.
+    """
     own = members.join(roots.withColumnRenamed("node", "rep"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
     own = own.join(classes.select("rep", "n"), "rep")
     by_root = own.groupBy("region", "root").agg(F.count("*").alias("size"), F.sum("n").alias("shingles"))
@@ -338,14 +373,32 @@ def across_components(members: DataFrame, classes: DataFrame, roots: DataFrame,
     blocks = F.ceil(F.greatest(F.col("total") / REGION_ROWS, F.col("shingles") / REGION_SHINGLES)).cast("int")
     # a region of two has had its one pair confirmed
     regions = regions.where("total > 2 AND roots > 1").select("region", "main", blocks.alias("blocks"))
-    rows = written(own.drop("n").join(regions, "region"), "regions")
-    sets = texts_of(docs, rows.select(F.col("rep").alias("doc_id")).distinct()).mapInArrow(partial(_sets, n=n), "rep bigint, shingles binary")
-    rows = rows.join(classes.select("rep", "n", "signature"), "rep").join(sets, "rep")
+    named = written(own.drop("n").join(regions, "region"), "regions")
+    sets = texts_of(docs, named.select(F.col("rep").alias("doc_id")).distinct()).mapInArrow(partial(_sets, n=n), "rep bigint, shingles binary")
+    rows = named.join(classes.select("rep", "n", "signature"), "rep").join(sets, "rep")
     kept = ["region", "tree", "rep", "root", "n", "signature", "shingles"]
     held = rows.select(*kept, F.lit(False).alias("query"), F.pmod(F.xxhash64("rep"), F.col("blocks").cast("long")).cast("int").alias("block"))
     asked = rows.where("root <> main").select(*kept, F.lit(True).alias("query"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
     dealt = held.unionByName(asked).repartition("region", "block").sortWithinPartitions("region", "block", "query")
-    return written(dealt.mapInArrow(partial(_across, threshold=threshold, depth=depth), "a bigint, b bigint").distinct(), "links")
+    links = written(dealt.mapInArrow(partial(_across, threshold=threshold, depth=depth, refused=refused), "a bigint, b bigint").distinct(), "links")
+    dropped(named)
+    return links
+
+
+def joined(links: DataFrame, members: DataFrame, classes: DataFrame, docs: DataFrame, threshold: float, depth: int | None, n: int) -> DataFrame:
+    """links with those that ``across_components`` adds, each confirmed on whole sets."""
+    refused: frozenset = frozenset()
+    while True:
+        roots = components(links)
+        found = across_components(members, classes, roots, docs, threshold, depth, n, refused)
+        good = confirmed(found, docs, threshold, n)
+        # equal hashes of different shingles: none are to be expected, but one could hide another link
+        wrong = frozenset((r.a, r.b) for r in found.join(good, ["a", "b"], "left_anti").collect())
+        dropped(roots, found)
+        links = links.unionByName(good)
+        if not wrong:
+            return links
+        refused |= wrong
 
 
 def near_duplicates(
@@ -369,14 +422,16 @@ def near_duplicates(
     pairs, members = forest(classes, depth, threshold)
     named = docs.where("doc_id IS NOT NULL")
     links = confirmed(pairs, named, threshold, n)
-    more = across_components(members, classes, components(links), named, threshold, depth, n)
-    roots = components(links.unionByName(more))
+    hot = deeper(members, depth, REGION_ROWS)
+    if hot is not None:
+        links = joined(links, hot, classes, named, threshold, None, n)
+    links = joined(links, members.drop("label"), classes, named, threshold, depth, n)
+    roots = components(links)
     # documents of a class, of classes that share a doc_id, and of linked classes
     of = found.where("doc_id IS NOT NULL").join(classes.select("h1", "h2", "rep"), ["h1", "h2"], "left")
     of = of.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("doc_id", F.coalesce("root", "rep", "doc_id").alias("component_id"))
     of = of.groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
-    return (
-        found.select("doc_id", "n_shingles")
-        .join(of, "doc_id", "left")
-        .withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
-    )
+    out = found.select("doc_id", "n_shingles").join(of, "doc_id", "left")
+    out = written(out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True))), "components")
+    dropped(found, classes, pairs, members, roots)
+    return out

@@ -314,6 +314,24 @@ def test_token_files(odd, none, library, spark):
     assert token_files.digest_files(token_files.write_files(none, queries.vocabulary_path())).isEmpty()
 
 
+def test_files_end_and_rows_without_id_are_split(spark, library):
+    rows = [(None, prose(4, i % 30)) for i in range(300)] + [(i // 2, prose(3, i)) for i in range(100)]
+    spark.conf.set("spark.sql.adaptive.enabled", "false")  # it would join these small partitions
+    try:
+        files = token_files.write_files(frame(spark, rows), queries.vocabulary_path(), file_docs=40, file_ids=300)
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
+    parts = Counter(r.part for r in files.collect())
+    assert len(parts) > 1 and max(parts.values()) > 1 and all(r.n_docs <= 40 for r in files.collect())
+    start, want = 0, []
+    for i, t in sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1])):
+        n = len(library.encode(t, add_special_tokens=False).ids) + 1
+        want.append((i, start, n))
+        start += n
+    got = [(r.doc_id, r.start, r.n_tokens) for r in token_files.digest_files(files).collect()]
+    assert sorted(got, key=lambda r: r[1]) == want
+
+
 def test_reader_takes_only_the_frames_it_needs():
     out = io.BytesIO()
     writer = token_files.Writer(out, frame_bytes=40)
@@ -393,6 +411,43 @@ def test_hot_region_is_dealt_in_blocks(spark, monkeypatch):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == components_by_hand(rows, 0.85)
 
 
+def test_hot_regions_are_cut_deeper(spark):
+    rows = [(t, t, r, bytes([0, 0, 0, t]) * 4 + bytes([0, 0, 0, r % k] * 2) + bytes([0, 0, 0, r]) * 2) for t, k in ((0, 1), (1, 4)) for r in range(40)]
+    rows += [(2, 9, r, bytes(32)) for r in range(5)]
+    members = spark.createDataFrame(rows, "tree int, region long, rep long, label binary")
+    got = defaultdict(list)
+    for r in near_dup.deeper(members, 4, 12).collect():
+        got[r.tree, r.region].append(r.rep)
+    # tree 0 is alike up to the sixth value, where the last two differ; tree 1 falls into four at the fifth
+    assert sorted(map(len, got.values())) == [1] * 40 + [10] * 4
+    assert near_dup.deeper(members.where("tree = 2"), 4, 12) is None
+    assert sum(map(len, near_dup.deeper(members.select("tree", "region", "rep", F.lit(bytes(32)).alias("label")), 4, 12).groupBy("region").agg(F.collect_list("rep")).toPandas()["collect_list(rep)"])) == 80
+
+
+def test_many_components_in_one_region(spark, monkeypatch):
+    """One long common part, many families of near copies: a hot region that falls into many components."""
+    monkeypatch.setattr(near_dup, "REGION_ROWS", 8)
+    common = prose(90, 5)
+    rows = [(100 * f + k, f"{common} {prose(14, 50 + f)} {' '.join(VOCAB[k : k + 2])}") for f in range(12) for k in range(6)]
+    got = near_dup.near_duplicates(frame(spark, rows), 0.9).collect()
+    want = components_by_hand(rows, 0.9)
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == want and len({c for _, c in want.values()}) > 5
+
+
+def test_refused_pairs_give_way_to_others():
+    import pyarrow as pa
+
+    def batch(reps):
+        n = len(reps)
+        raw = np.zeros(near_dup.TREES * near_dup.DEPTH, ">u4").tobytes()
+        return pa.RecordBatch.from_pydict({"rep": reps, "root": reps, "n": [3] * n, "signature": pa.array([raw] * n), "shingles": pa.array([np.arange(3, dtype="<u8").tobytes()] * n), "tree": [0] * n})
+
+    for refused, want in ((frozenset(), [(1, 5)]), (frozenset({(1, 5)}), [(2, 5)])):
+        block = near_dup._Block(0.85, 4, refused)
+        block.hold(batch([1, 2]))
+        assert block.links(batch([5]))[:1] == want
+
+
 def test_depth_follows_the_threshold():
     for t in (0.95, 0.85, 0.8, 0.5):
         d = near_dup.least_depth(t)
@@ -500,6 +555,61 @@ def test_lm_weights_follow_the_context():
 # --- language -----------------------------------------------------------------------------
 
 
+def language_by_hand(rows, texts, max_words):
+    """(language, posterior) of texts by plain dictionaries; rows: (text, lang)."""
+    counts = {"word": defaultdict(Counter), "gram": defaultdict(Counter)}
+    for text, lang in rows:
+        for w in language.words_of(text):
+            counts["word"][lang][w] += 1
+            for n in range(1, 5):
+                counts["gram"][lang].update(f" {w} "[i : i + n] for i in range(len(w) + 3 - n))
+    langs = sorted(counts["word"])
+    for kind, by in counts.items():
+        for lang in langs:
+            best = sorted(((-n, k) for k, n in by[lang].items() if n > 1 or kind == "gram"))[:max_words]
+            by[lang] = Counter({k: -n for n, k in best})
+    known = {kind: set().union(*by.values()) for kind, by in counts.items()}
+
+    def log(kind, key, lang):
+        own = counts[kind][lang]
+        return math.log((own[key] + 0.5) / (sum(own.values()) + 0.5 * (len(known[kind]) + 1)))
+
+    out = []
+    for text in texts:
+        total = dict.fromkeys(langs, 0.0)
+        for w in language.words_of(text):
+            parts, padded, i = [("word", w)] if w in known["word"] else [], f" {w} ", 0
+            while not parts and i < len(padded) or parts and parts[0][0] == "gram" and i < len(padded):
+                n = next((n for n in (4, 3, 2, 1) if i + n <= len(padded) and padded[i : i + n] in known["gram"]), 0)
+                if n:
+                    parts.append(("gram", padded[i : i + n]))
+                i += max(n, 1)
+            for lang in langs:
+                total[lang] += sum(log(kind, key, lang) for kind, key in parts)
+        top = max(total.values())
+        best = max(langs, key=lambda x: (total[x], x))
+        out.append((best, 1 / sum(math.exp(v - top) for v in total.values())))
+    return out
+
+
+def test_language_equals_brute_force(spark):
+    rng = random.Random(3)
+    words = {x: ["".join(rng.choices(a, k=rng.randint(2, 6))) for _ in range(40)] for x, a in (("aa", "abcdé"), ("bb", "bcdef"), ("cc", "defgh"))}
+    rows = [(i, " ".join(rng.choices(words[x], k=8)), x) for i in range(60) for x in words] + [(900, None, "aa"), (901, "text", None), (7, "repeat repeat", "bb"), (7, "repeat repeat", "bb")]
+    texts = [" ".join(rng.choices(words["aa"] + words["bb"] + ["ghhg", "xyz", "repeat"], k=rng.randint(1, 12))) for _ in range(80)]
+    model = language.fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"), max_words=50)
+    want = language_by_hand([(t, x) for _, t, x in rows if t and x], texts, 50)
+    got = list(zip(*model.predict(texts), strict=True))
+    assert [g for g, _ in got] == [w for w, _ in want] and [s for _, s in got] == pytest.approx([s for _, s in want], rel=1e-9)
+
+
+def test_many_languages_stay_sparse():
+    spelt = lambda k, i: "".join(chr(97 + int(c)) for c in f"{k:03}{i:02}")
+    rows = [(f"l{k:03}", kind, spelt(k, i), 5) for k in range(200) for i in range(20) for kind in ("word", "gram")]
+    model = language.LanguageModel.from_counts(rows)
+    assert len(model.log) == len(rows) and model.predict([f"{spelt(150, 3)} {spelt(150, 4)}"])[0] == ["l150"]
+
+
 def test_language(spark, odd, none):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     out = queries.op7_language(spark, "/root/testdata/sf0.01").join(docs.select("doc_id", "lang"), "doc_id").where("held_out")
