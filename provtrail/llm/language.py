@@ -61,7 +61,7 @@ class LanguageModel:
         """rows: (lang, kind word or gram, key, count), each lang, kind and key once."""
         langs = sorted({r[0] for r in rows})
         code = {x: k for k, x in enumerate(langs)}
-        keys, at, lang, log, base = [], [np.zeros(1, np.int64)], [], [], np.zeros((2, len(langs)))
+        keys, sizes, lang, log, base = [], [], [], [], np.zeros((2, len(langs)))
         for kind, name in enumerate(("word", "gram")):
             own = sorted((key, code[x], n) for x, what, key, n in rows if what == name)
             number: dict[str, int] = {}
@@ -71,11 +71,12 @@ class LanguageModel:
             base[kind] = np.log(0.5 / total)
             log.append(np.log((counts + 0.5) / total[which]))
             lang.append(which)
-            at.append(at[-1][-1] + np.cumsum(np.bincount(row, minlength=len(number))))
+            sizes.append(np.bincount(row, minlength=len(number)))
             keys.append(number)
         first = len(keys[0])
         grams = {x: first + k for x, k in keys[1].items()}
-        return cls(langs, keys[0], grams, np.concatenate(at), np.concatenate(lang).astype(np.int32), np.concatenate(log), base)
+        at = np.r_[0, np.cumsum(np.concatenate(sizes))].astype(np.int64)
+        return cls(langs, keys[0], grams, at, np.concatenate(lang).astype(np.int32), np.concatenate(log), base)
 
     def parts(self) -> tuple:
         """What a worker needs to make the model."""

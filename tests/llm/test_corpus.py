@@ -635,6 +635,58 @@ def test_unseen_words_back_off():
 # --- quality ------------------------------------------------------------------------------
 
 
+def quality_by_hand(texts, rounds=200):
+    """(pattern, posterior) of each text, with loops over documents."""
+    import re
+
+    def votes(text):
+        words = re.findall(r"[^ \t\n\x0b\x0c\r]+", text or "")
+        windows = Counter(tuple(words[i : i + 8]) for i in range(len(words) - 7))
+        inside = {i + k for i in range(len(words) - 7) if windows[tuple(words[i : i + 8])] > 1 for k in range(8)}
+        lines = [x for x in (text or "").split("\n") if x.strip(" \t\n\x0b\x0c\r")]
+        letters = [c for c in text or "" if c.isascii() and c.isalpha()]
+        n = len(words)
+        found = {
+            "n_words": n, "word_chars": sum(map(len, words)), "n_symbols": sum(c in "#*$%&|<>" for c in text or ""), "n_dup_lines": len(lines) - len(set(lines)),
+            "n_repeat_words": len(inside), "upper": sum(c.isupper() for c in letters) / max(len(letters), 1), "echo": sum(a == b for a, b in zip(words, words[1:])) / max(n, 1),
+            "punct": sum(w[-1] in ".,;:?!" for w in words) / max(n, 1), "shout": (text or "").count("!!") / max(n, 1),
+            "stop": sum(w.lower().rstrip(".,;:?!").encode() in quality.STOP for w in words) / max(n, 1), "lines": len(lines),
+        }
+        return found, [rule(found) for _, rule in quality.RULES]
+
+    cast = [votes(t)[1] for t in texts]
+    p, share = [[quality.START[c].tolist() for c in (0, 1)] for _ in quality.RULES], 0.85
+
+    def good(v):
+        log = math.log(share / (1 - share)) + sum(math.log(p[r][1][x + 1] / p[r][0][x + 1]) for r, x in enumerate(v))
+        return 1 / (1 + math.exp(-max(min(log, 50), -50)))
+
+    for _ in range(rounds):
+        post = [good(v) for v in cast]
+        was, share = share, min(max((sum(post) + 20 * share) / (len(texts) + 20), 0.01), 0.99)
+        for r in range(len(quality.RULES)):
+            for c in (0, 1):
+                seen = [20 * quality.START[c][x + 1] + sum((g if c else 1 - g) for g, v in zip(post, cast) if v[r] == x) for x in (-1, 0, 1)]
+                p[r][c] = [x / sum(seen) for x in seen]
+        if abs(was - share) < 1e-9:
+            break
+    return [(votes(t)[0], good(v)) for t, v in zip(texts, cast)]
+
+
+def test_quality_equals_brute_force(spark):
+    rng = random.Random(8)
+    texts = [prose(rng.randint(0, 60), i) for i in range(30)] + [" ".join(["spam now!!"] * 20)] * 6 + ["## $$ %% && || <<>> " * 9] * 5
+    texts += ["The cat is on the mat, and it sat in the sun. " * k for k in (1, 2, 3)] + ["A line here.\nA line here.\n\n  \nA line here."] * 3 + ["SHOUT LOUD AGAIN " * 8, None, "", "é ü. x"]
+    want = quality_by_hand(texts)
+    got = {r.doc_id: r for r in quality.judge_quality(frame(spark, list(enumerate(texts)))).collect()}
+    for i, (found, q) in enumerate(want):
+        r = got[i]
+        assert {c: r[c] for c in quality.COUNTS} == {c: found[c] for c in quality.COUNTS}
+        assert r.quality == pytest.approx(q, rel=1e-6) and r.kept == (not r.base_failed and q >= 0.5)
+        assert r.base_failed == (r.n_words < 20 or 100 * r.n_repeat_words > 30 * r.n_words)
+
+
+
 def repeat_by_hand(words, width=8):
     seen = defaultdict(list)
     for k in range(len(words) - width + 1):

@@ -1,5 +1,7 @@
 import hashlib
 
+import pytest
+
 import corpus_pipeline
 from provtrail.llm import language, near_dup, queries
 from provtrail.llm.license_scan import _words
@@ -9,7 +11,7 @@ from .test_corpus import ODD, components_by_hand, frame, lines_by_hand, prose
 
 def by_hand(rows, model, bench):
     """The pipeline on rows (doc_id, text) with different doc_ids."""
-    rows = [(i, t) for i, t in rows if model.predict([t])[0][0] != "und"]
+    rows = [(i, t) for i, t in rows if model.predict([t])[0][0] in corpus_pipeline.LANGUAGES and model.predict([t])[1][0] >= corpus_pipeline.LEAST_SCORE]
     rows = [(k[0], k[3]) for k in lines_by_hand(rows)]
     part = components_by_hand(rows, 0.8)
     rows = [(i, t) for i, t in rows if part[i][1] == i]
@@ -48,3 +50,30 @@ def test_stages_keep_columns_and_odd_rows(spark, tmp_path):
     empty = frame(spark, [])
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, empty, str(tmp_path)).isEmpty()
+
+
+EN, DE = "the cat sat on the mat with a hat", "der hund lief in den wald und bellte"
+
+
+def language_rows(spark, rows):
+    return spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+
+
+def test_language_stage_rejects_other_languages(spark, monkeypatch):
+    monkeypatch.setattr(corpus_pipeline, "LANGUAGES", ("en", "fr"))
+    rows = [(i, EN, "en", "s", 1) for i in range(5)] + [(10 + i, DE, "de", "s", 1) for i in range(5)]
+    rows += [(20, EN, None, "s", 1), (21, DE, None, "s", 1), (22, "12 !!", "en", "s", 1), (23, None, "en", "s", 1), (24, DE, "en", "s", 1)]
+    got = {r.doc_id: r.lang for r in corpus_pipeline.known_language(spark, language_rows(spark, rows), "").collect()}
+    assert got == {**dict.fromkeys(range(5), "en"), 20: "en"}
+    monkeypatch.setattr(corpus_pipeline, "LEAST_SCORE", 1.1)
+    assert corpus_pipeline.known_language(spark, language_rows(spark, rows), "").isEmpty()
+    monkeypatch.setattr(corpus_pipeline, "LANGUAGES", ("xx",))
+    with pytest.raises(ValueError):
+        corpus_pipeline.known_language(spark, language_rows(spark, rows), "")
+
+
+def test_language_stage_without_labels(spark):
+    rows = [(1, EN, None, "s", 1), (2, DE, None, "s", 1), (3, "12 !!", None, "s", 1), (4, None, None, "s", 1), (5, "漢", None, "s", 1)]
+    docs = language_rows(spark, rows)
+    kept = corpus_pipeline.known_language(spark, docs, "")
+    assert kept.columns == docs.columns and {r.doc_id for r in kept.collect()} == {1, 2, 5}
