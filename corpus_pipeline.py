@@ -18,10 +18,26 @@ from provtrail.llm.near_dup import near_duplicates
 from provtrail.llm.queries import table, vocabulary_path
 
 
+#: The languages the corpus is for, and the least posterior probability of a document's language.
+LANGUAGES, LEAST_SCORE = ("en", "de", "fr", "es"), 0.5
+
+
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keep documents with a language; those without any letter, null texts too, go."""
+    """Keep documents whose text is in one of LANGUAGES with LEAST_SCORE or more; a null ``lang`` gets the language found.
+
+    The model learns from the documents that have a language. Null texts and
+    texts without any letter go. Where nothing is labelled nothing can be
+    learned, and every text with a letter stays as it is; labels that hold none of
+    LANGUAGES are an error, since all documents would go.
+    """
     model = language.fit(docs)
-    return docs.where(language.language_of(docs, model) != language.UNKNOWN)
+    if not model.langs:
+        return docs.where(F.col("text").rlike(r"\p{L}"))
+    if not set(LANGUAGES) & set(model.langs):
+        raise ValueError(f"none of {LANGUAGES} among the documents' languages")
+    found = docs.withColumn("__found", language.language_of(docs, model))
+    kept = found.where(F.col("__found.lang").isin(*LANGUAGES) & (F.col("__found.score") >= LEAST_SCORE))
+    return kept.withColumn("lang", F.coalesce("lang", "__found.lang")).select(*docs.columns)
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -32,7 +48,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near duplicates (five words, 0.8) the document with the smallest doc_id stays."""
-    gone = near_duplicates(docs, threshold=0.8).where("NOT kept").select("doc_id")
+    gone = near_duplicates(docs, threshold=0.8).where("NOT kept").select("doc_id").distinct()
     return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
 
 
