@@ -150,10 +150,16 @@ def lines_to_drop(docs: DataFrame, min_chars: int, min_docs: int, batches: int,
     return gone
 
 
-def _kept(lines: Column, gone: Column) -> Column:
-    """The lines that stay, joined, null where the row loses none; linear in its lines."""
-    places = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), gone)
-    return F.when(gone.isNotNull(), F.array_join(F.transform(places, lambda p: F.get(lines, p)), "\n"))
+def _kept(text: Column, gone: Column) -> Column:
+    """The text without the lines at the places in gone, null where there are none; linear in its lines."""
+
+    def joined(lines: Column) -> Column:
+        places = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), gone)
+        return F.array_join(F.transform(places, lambda p: F.get(lines, p)), "\n")
+
+    # the lines are an element of an array, so that the functions above see them as a value and don't split again
+    lines = F.array(F.split(text, "\n", -1))
+    return F.when(gone.isNotNull(), F.get(F.transform(lines, joined), F.lit(0)))
 
 
 def dedup_lines(
@@ -176,14 +182,14 @@ def dedup_lines(
     """
     docs = text_of(docs, id_col, text_col)
     gone = lines_to_drop(docs, min_chars, min_docs, batches, fanout)
-    lines = F.split(F.coalesce("text", F.lit("")), "\n", -1)
+    text = F.coalesce("text", F.lit(""))
     joined = docs.withColumn("t", _text_hash()).join(gone, ["doc_id", "t"], "left")
     return joined.select(
         "doc_id",
         "text",
-        F.size(lines).cast("long").alias("n_lines"),
+        F.size(F.split(text, "\n", -1)).cast("long").alias("n_lines"),
         F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_dropped"),
-        F.coalesce(_kept(lines, F.col("gone")), "text", F.lit("")).alias("kept_text"),
+        F.coalesce(_kept(text, F.col("gone")), text).alias("kept_text"),
     )
 
 
@@ -191,8 +197,8 @@ def without_repeated_lines(docs: DataFrame, min_chars: int = 40, min_docs: int =
     """docs with the kept text in column text, all rows and columns as they are otherwise."""
     gone = lines_to_drop(text_of(docs), min_chars, min_docs, batches, fanout)
     gone = gone.select(F.col("doc_id").alias("__doc_id"), F.col("t").alias("__t"), F.col("gone").alias("__gone"))
-    lines = F.split(F.coalesce(docs["text"], F.lit("")), "\n", -1)
-    hashed = F.xxhash64(F.coalesce(docs["text"], F.lit("")))
+    text = F.coalesce(docs["text"], F.lit(""))
+    hashed = F.xxhash64(text)
     joined = docs.join(gone, (docs["doc_id"] == F.col("__doc_id")) & (hashed == F.col("__t")), "left")
-    kept = F.coalesce(_kept(lines, F.col("__gone")), docs["text"])
+    kept = F.coalesce(_kept(text, F.col("__gone")), docs["text"])
     return joined.select(*[kept.alias("text") if c == "text" else docs[c] for c in docs.columns])

@@ -83,6 +83,14 @@ def test_line_dedup_leaves_nothing_behind(spark, odd):
     assert {t.name for t in spark.catalog.listTables()} == before
 
 
+def test_line_dedup_of_many_lines(spark):
+    """Time grows with the lines and not with their square."""
+    long = "\n".join(f"{LINE} number {k % 500}" for k in range(60_000))
+    rows = [(i, long) for i in range(5)]
+    got = {r.doc_id: r.n_dropped for r in dedup_lines(frame(spark, rows)).collect()}
+    assert got == {0: 60_000, 1: 60_000, 2: 60_000, 3: 60_000, 4: 0}
+
+
 def test_line_dedup_with_outlier_and_repeated_ids(spark):
     rows = [(i, f"{LINE} {i % 3}\nown line {i}") for i in range(40)] + [(10**15, LINE + " 1"), (-5, LINE + " 2"), (7, LINE + " 0\n" + LINE + " 2"), (7, LINE + " 0\n" + LINE + " 2")]
     got = Counter((r.doc_id, r.n_lines, r.n_dropped, r.kept_text) for r in dedup_lines(frame(spark, rows), batches=4).collect())
