@@ -113,8 +113,9 @@ class SortedRuns:
 
 def long_line_keys(docs: DataFrame, min_chars: int) -> DataFrame:
     """doc_id, t, pos, h1, h2 of every line whose key has min_chars code points or more; t is the text's hash, pos the line's place from 0."""
-    rows = docs.where(F.col("doc_id").isNotNull())
-    lines = rows.select("doc_id", _text_hash().alias("t"), F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n", -1)).alias("pos", "line"))
+    # the hash in a step of its own: beside the generator it would be taken again for each line
+    rows = docs.where(F.col("doc_id").isNotNull()).select("doc_id", _text_hash().alias("t"), F.split(F.coalesce("text", F.lit("")), "\n", -1).alias("lines"))
+    lines = rows.select("doc_id", "t", F.posexplode("lines").alias("pos", "line"))
     keys = lines.select("doc_id", "t", "pos", line_key(F.col("line")).alias("key")).where(F.char_length("key") >= min_chars)
     return keys.select("doc_id", "t", "pos", *key_hash(F.col("key")))
 
