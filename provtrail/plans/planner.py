@@ -1,47 +1,62 @@
-"""Plans for trails. A trail says nothing about storage; either store answers it alike."""
+"""Plans for the query language. A text says nothing about storage; either store answers it alike.
+
+A trail is answered in one of three ways, with the same rows. Traces that fit a
+task are walked inside tasks: edges, node sets and invocations meet there by
+trace, so nothing else moves. Larger traces, and the reduced store, go step by
+step over all traces at once (``_stepwise``). ``run_product`` walks the product of
+lineage and automaton.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
-from functools import reduce
+from functools import partial, reduce
+from itertools import islice
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import edges as ops
-from ..operators import tree
+from ..operators import tree, versions
 from ..schema import EDGE, Trace
 from ..sources.io import cut
 from ..stores import plain, reduced
-from .trail import Firings, Nodes, Trail, automaton, parse, trail
+from ..stores.bytrace import by_trace
+from . import walk
+from .trail import ANY, At, Call, Label, Loop, Match, Minus, Nodes, Row, Test, Trail, automaton, flat, labels, parse, trail
 
 NODE = ["trace_id", "node"]
 
 
 @dataclass(frozen=True)
 class Store:
-    """What a plan asks of a store: lineage rows, and the nodes after or before a set (the set itself aside)."""
+    """What a plan asks of a store: lineage rows, and the nodes after or before a set by one edge or more.
+
+    ``exists`` gives traces with a path between two sets. ``sizes`` is there if
+    small traces may be walked inside tasks.
+    """
 
     lineage: DataFrame
     progeny: Callable[[DataFrame], DataFrame]
     ancestors: Callable[[DataFrame], DataFrame]
     name: str
-    between: Callable[[DataFrame | None, DataFrame | None], DataFrame] | None = None
+    exists: Callable[[DataFrame, DataFrame], DataFrame] | None = None
+    sizes: plain.Sizes | None = None
 
 
 def plain_store(lineage: DataFrame, strategy: str = "auto") -> Store:
-    """Immediate pairs, stored once and walked for each query."""
+    """Immediate edges, stored once and walked for each query; ``frontier`` walks in rounds over all traces, as the naive baseline does."""
     lineage = cut(lineage.select(*EDGE).distinct(), "lineage")
-    pairs = plain.pairs_of(lineage)
-    sizes = plain.sizes_of(pairs)
+    pairs = lineage.select("trace_id", "src", "dst")
+    sizes = plain.sizes_of(pairs) if strategy == "auto" else None
     back = pairs.select("trace_id", F.col("dst").alias("src"), F.col("src").alias("dst"))
 
     def after(p: DataFrame, nodes: DataFrame) -> DataFrame:
         first = p.join(nodes.select("trace_id", F.col("node").alias("src")).distinct(), ["trace_id", "src"], "left_semi")
         return cut(plain.reach(p, first.select("trace_id", F.col("dst").alias("node")).distinct(), strategy, sizes), "reach")
 
-    return Store(lineage, lambda n: after(pairs, n), lambda n: after(back, n), "plain")
+    return Store(lineage, lambda n: after(pairs, n), lambda n: after(back, n), "plain", lambda a, b: plain.exists_frontier(pairs, a, b), sizes)
 
 
 def reduced_store(lineage: DataFrame, store: reduced.Reduced | None = None) -> Store:
@@ -49,29 +64,89 @@ def reduced_store(lineage: DataFrame, store: reduced.Reduced | None = None) -> S
     lineage = cut(lineage.select(*EDGE).distinct(), "lineage")
     if store is None:
         store = reduced.stored(plain.pairs_of(lineage))
-    return Store(lineage, lambda n: reduced.progeny(store, n), lambda n: reduced.ancestors(store, n), "reduced", lambda a, b: reduced.between(store, lineage, a, b))
+    return Store(lineage, lambda n: reduced.progeny(store, n), lambda n: reduced.ancestors(store, n), "reduced", lambda a, b: reduced.exists(store, a, b))
 
 
 class Planner:
-    """Evaluates trails on a trace. ``bound`` names node sets (trace_id, node_id) that texts may use."""
+    """Evaluates texts on traces. ``bound`` names node sets (trace_id, node_id) that texts may use."""
 
     def __init__(self, trace: Trace | None, store: Store, bound: dict[str, DataFrame] | None = None):
         self.trace, self.store, self.bound = trace, store, bound or {}
 
-    def nodes(self, n: Nodes) -> DataFrame | None:
-        """The set as (trace_id, node), None for any."""
+    # --- expressions ---
+
+    def ask(self, text: str, trailing: str = "one_step") -> DataFrame:
+        """The rows that a text stands for: edges, nodes, positioned nodes, attributes, actors, invocations, or traces (exists)."""
+        return self.value(parse(text, trailing))
+
+    def value(self, e) -> DataFrame:
+        if isinstance(e, Trail):
+            return self.run(e)
+        if isinstance(e, Nodes):
+            return self._set(e)
+        if isinstance(e, At):
+            read = versions.version_in if e.side == "in" else versions.version_out
+            return read(self.trace, None if e.firings is None else self.firings(e.firings).withColumnRenamed("inv", "inv_id"), None if e.of is None else self.value(e.of))
+        if isinstance(e, Minus):
+            return ops.minus(self.value(e.left), self.value(e.right))
+        if isinstance(e, Call):
+            return self._call(e)
+        raise TypeError(f"not an expression: {e!r}")
+
+    def _call(self, e: Call) -> DataFrame:
+        if e.name == "invocations" and not isinstance(e.of, Trail):
+            return self.firings(e.of)
+        if e.name == "exists":
+            if not isinstance(e.of, Trail):
+                raise ValueError("exists takes a trail")
+            return self.exists(e.of)
+        rows = self.value(e.of)
+        if e.name == "type":
+            return ops.type_of(rows, self.trace)
+        if not set(EDGE) <= set(rows.columns):
+            raise ValueError(f"{e.name} takes lineage edges")
+        if e.name == "actors":
+            return ops.actors(rows, self.trace)
+        plain_ = {"sources": ops.sources, "sinks": ops.sinks, "nodes": ops.nodes_of, "invocations": ops.invocations_of, "data_graph": ops.data_graph, "invocation_graph": ops.invocation_graph}
+        return plain_[e.name](rows)
+
+    def _set(self, n: Nodes) -> DataFrame:
         if n.any:
+            return ops.nodes_of(self.store.lineage) if self.trace is None else self.trace.nodes.select("trace_id", "node_id")
+        if not n.quoted and n.text in self.bound:
+            return self.bound[n.text].select("trace_id", "node_id").distinct()
+        if not n.quoted and n.text.startswith("/"):
+            found = tree.select(self.trace.nodes, n.text)
+            return found if "attr" in found.columns else found.select("trace_id", "node_id")
+        return self._ids(n.text) if self.trace is None else self.trace.nodes.where(F.col("node_id") == n.text).select("trace_id", "node_id")
+
+    def _ids(self, name: str) -> DataFrame:
+        """A node id in the traces whose lineage has it, by filters that reach the scan."""
+        ends = [self.store.lineage.where(F.col(c) == name).select("trace_id", F.col(c).alias("node_id")) for c in ("src", "dst")]
+        return ends[0].unionByName(ends[1]).distinct()
+
+    def _id(self, n) -> str | None:
+        """The node id, if the set is just that in every trace."""
+        named = isinstance(n, Nodes) and not n.any and (n.quoted or (n.text not in self.bound and not n.text.startswith("/")))
+        return n.text if named else None
+
+    def nodes(self, n) -> DataFrame | None:
+        """The set as (trace_id, node), None for any."""
+        if isinstance(n, Nodes) and n.any:
             return None
-        if n.text in self.bound:
-            return self.bound[n.text].select("trace_id", F.col("node_id").alias("node")).distinct()
-        if n.text.startswith("/"):
-            return tree.select(self.trace.nodes, n.text).select("trace_id", F.col("node_id").alias("node")).distinct()
-        return ops.nodes_of(self.store.lineage).where(F.col("node_id") == n.text).select("trace_id", F.col("node_id").alias("node"))
+        rows = self.value(n) if self._id(n) is None else self._ids(self._id(n))
+        return rows.select("trace_id", F.col("node_id").alias("node")).distinct()
+
+    def firings(self, f) -> DataFrame:
+        """(trace_id, inv_id) of a choice of invocations."""
+        if labels(f) is None:
+            raise ValueError("a choice of single invocations is needed here")
+        return reduce(DataFrame.unionByName, [self._label(x) for x in labels(f)]).distinct()
 
-    def firings(self, f: Firings) -> DataFrame:
-        """(trace_id, inv_id) of a choice of actors."""
-        found = [ops.invocations(self.trace, actor, **dict(params)) for actor, params in f.choice]
-        return cut(reduce(DataFrame.unionByName, found).distinct(), "firings")
+    def _label(self, x: Label) -> DataFrame:
+        if self.trace is None:
+            raise ValueError("invocations need a trace")
+        return self.trace.invocations.select("trace_id", "inv_id") if x == ANY else ops.invocations(self.trace, x.actor, **dict(x.params))
 
     def _ended(self, rows: DataFrame, column: str, nodes: DataFrame | None) -> DataFrame:
         return rows if nodes is None else rows.join(nodes.select("trace_id", F.col("node").alias(column)), ["trace_id", column], "left_semi")
@@ -79,128 +154,206 @@ class Planner:
     def _ends(self, rows: DataFrame, column: str) -> DataFrame:
         return rows.select("trace_id", F.col(column).alias("node")).distinct()
 
-    def _or_after(self, nodes: DataFrame | None) -> DataFrame | None:
-        return None if nodes is None else cut(nodes.unionByName(self.store.progeny(nodes)).distinct(), "after")
-
-    def _or_before(self, nodes: DataFrame | None) -> DataFrame | None:
-        return None if nodes is None else cut(nodes.unionByName(self.store.ancestors(nodes)).distinct(), "before")
-
-    def between(self, a: DataFrame | None, b: DataFrame | None) -> DataFrame:
-        """Edges on paths of one edge or more from a to b."""
-        if self.store.between:
-            return self.store.between(a, b)
-        edges = self._ended(self.store.lineage, "src", self._or_after(a))
-        return self._ended(edges, "dst", self._or_before(b)).select(*EDGE)
-
-    def _labelled(self, f: Firings | None) -> DataFrame:
-        edges = self.store.lineage
-        return edges if f is None else edges.join(self.firings(f), ["trace_id", "inv_id"], "left_semi").select(*EDGE)
+    # --- trails ---
 
     def run(self, query: Trail | str, trailing: str = "one_step") -> DataFrame:
-        """Edges (trace_id, src, inv_id, dst) of the trail.
-
-        Each segment is first followed forwards to the nodes where it can meet
-        the next, then backwards to those from which the trail can end. Between
-        the nodes that pass both, every path counts.
-        """
+        """Edges (trace_id, src, inv_id, dst) of the trail."""
+        t = self._trail(query, trailing)
+        lineage, sizes = self.store.lineage, self.store.sizes
+        if sizes is None:
+            return self._stepwise(t, lineage)
+        if sizes.giant is None:
+            return self._inside(t, lineage, walk.edges_on_paths, walk.EDGES)
+        small = self._inside(t, lineage.join(sizes.giant, "trace_id", "left_anti"), walk.edges_on_paths, walk.EDGES)
+        return small.unionByName(self._stepwise(t, cut(lineage.join(sizes.giant, "trace_id", "left_semi"), "giant")))
+
+    def exists(self, query: Trail | str, end: str | None = None) -> DataFrame:
+        """(trace_id) of traces with a path of the trail, or from one node set to another."""
+        t = trail(query).to(end) if end is not None else self._trail(query, "one_step")
+        sizes = self.store.sizes
+        if sizes is None or sizes.giant is not None:
+            first, last = t.steps[0], t.steps[-1]
+            if t.steps[1:-1] == (Match(ANY), Loop()) and isinstance(first, Test) and isinstance(last, Test) and self.store.exists:
+                large = lambda: self.store.exists(self.nodes(first.nodes), self.nodes(last.nodes))
+            else:
+                large = lambda: self.run(t).select("trace_id").distinct()
+        if sizes is None:
+            return large()
+        rows = self.store.lineage
+        if sizes.giant is None:
+            return self._inside(t, rows, walk.traces_with_path, "trace_id string")
+        small = self._inside(t, rows.join(sizes.giant, "trace_id", "left_anti"), walk.traces_with_path, "trace_id string")
+        return small.unionByName(large().join(sizes.giant, "trace_id", "left_semi"))
+
+    def _trail(self, query: Trail | str, trailing: str) -> Trail:
         t = parse(query, trailing) if isinstance(query, str) else query
-        segments = t.segments
-        given = [self.nodes(s.to) for s in segments]
-        labels = [None if s.via is None else self._labelled(s.via) for s in segments]
-        start = self.nodes(t.start)
-        if len(segments) == 1 and segments[0].via is None:
-            if segments[0].deep:
-                return self.between(start, given[0])
-            return self._ended(self._ended(self.store.lineage, "src", start), "dst", given[0]).select(*EDGE)
-        if len(segments) == 1 and self.store.between is None:
-            return run_product(self, t)  # two walks, against one for each side of the invocation
-        done, at = [], start
-        for s, to, via in zip(segments, given, labels, strict=True):
-            done.append(self._forward(s, at, to, via))
-            at = done[-1]["end"]
-        found, end = [], at
-        for s, seen in zip(reversed(segments), reversed(done), strict=True):
-            edges, end = self._backward(s, seen, end)
-            found.append(edges)
-        return reduce(DataFrame.unionByName, found).distinct()
-
-    def _forward(self, s, start, to, via) -> dict:
-        """Where a segment can get from its start nodes."""
-        seen = {"start": start}
-        if not s.deep:
-            seen["step"] = hit = self._ended(self.store.lineage if via is None else via, "src", start)
-            end = self._ends(hit, "dst")
-        elif via is None:
-            seen["after"] = self._or_after(start)
-            end = self._ends(self._ended(self.store.lineage, "src", seen["after"]), "dst")
-        else:
-            seen["after"] = self._or_after(start)
-            seen["hit"] = cut(self._ended(via, "src", seen["after"]).select(*EDGE), "hit")
-            end = self._ends(seen["hit"], "dst")
-            if not s.ends:
-                seen["beyond"] = end = self._or_after(end)
-        seen["end"] = cut(end if to is None else end.join(to, NODE, "left_semi"), "meeting")
-        return seen
-
-    def _backward(self, s, seen, end) -> tuple[DataFrame, DataFrame]:
-        """Edges of a segment on paths to the end nodes, and the start nodes of these paths.
-
-        What the forward step saw may be wider than what the start nodes that are
-        left can reach; but whatever of it leads to an end node has such a start.
+        if not isinstance(t, Trail):
+            raise ValueError(f"not a trail: {query!r}")
+        return t
+
+    def _inside(self, t: Trail, lineage: DataFrame, run: Callable, schema: str) -> DataFrame:
+        """Whole traces inside tasks: edges, members of node sets and invocations, dealt by trace."""
+        machine = automaton(t)
+        none, rows = F.lit(None).cast("string"), [lineage.select("trace_id", F.lit(0).alias("kind"), "src", "inv_id", "dst")]
+        fixed = {k: name for k, n in enumerate(machine.tests) if (name := self._id(n)) is not None}
+        for k, n in enumerate(machine.tests):
+            if k not in fixed:
+                rows.append(self.value(n).select("trace_id", F.lit(1 + k).alias("kind"), F.col("node_id").alias("src"), none.alias("inv_id"), none.alias("dst")))
+        for k, x in enumerate(machine.labels):
+            rows.append(self._label(x).select("trace_id", F.lit(-1 - k).alias("kind"), none.alias("src"), "inv_id", none.alias("dst")))
+        return by_trace(reduce(DataFrame.unionByName, rows), self.store.sizes.total, partial(run, machine=machine, fixed=fixed), schema)
+
+    def _stepwise(self, t: Trail, lineage: DataFrame) -> DataFrame:
+        """The steps forwards to the nodes where the path can be, then backwards to those from which it can end.
+
+        Between the nodes that pass both, every path counts. What a forward step saw
+        may be wider than what the nodes that are left reach; but whatever of it
+        leads to an end has a start among them.
         """
-        lineage = self.store.lineage
-        if not s.deep:
-            edges = self._ended(seen["step"], "dst", end).select(*EDGE)
-            starts = self._ends(edges, "src")
-        elif "hit" not in seen:
-            into = self._ended(lineage, "dst", self._or_before(end))
-            edges = self._ended(into, "src", seen["after"]).select(*EDGE)
-            starts = self._ends(into, "src")
-        else:
-            before = end if s.ends else self._or_before(end)
-            hit = cut(self._ended(seen["hit"], "dst", before).select(*EDGE), "hit")
-            starts = self._or_before(self._ends(hit, "src"))
-            edges = hit.unionByName(self._ended(self._ended(lineage, "dst", starts), "src", seen["after"]).select(*EDGE))
-            if not s.ends:
-                edges = edges.unionByName(self._ended(self._ended(lineage, "dst", before), "src", seen["beyond"]).select(*EDGE))
-        return edges, cut(self._ended(starts, "node", seen["start"]), "meeting")
-
-    def exists(self, a: str, b: str) -> DataFrame:
-        """(trace_id) of traces with a path from a to b."""
-        start, end = self.nodes(Nodes(a)), self.nodes(Nodes(b))
-        rows = self._ends(self.store.lineage, "dst") if start is None else self.store.progeny(start)
-        return (rows if end is None else rows.join(end, NODE, "left_semi")).select("trace_id").distinct()
+        at, done = None, []
+        for s in _grouped(flat(t.steps)):
+            seen = {"step": s, "start": at}
+            if isinstance(s, Test):
+                at = self.nodes(s.nodes) if at is None else at.join(self.nodes(s.nodes), NODE, "left_semi")
+            elif isinstance(s, Loop):
+                at = seen["after"] = self._or_beyond(at, self.store.progeny)
+            elif s == PLUS:
+                seen["after"] = self._or_beyond(at, self.store.progeny)
+                at = self._ends(lineage, "dst") if at is None else self.store.progeny(at)
+            elif labels(s.firings) is not None:
+                seen["hit"] = hit = cut(self._ended(self._of(lineage, s.firings), "src", at).select(*EDGE), "hit")
+                at = self._ends(hit, "dst")
+            else:
+                seen["part"], at = self._part(s.firings, lineage, at)
+            at = None if at is None else cut(at, "at")
+            done.append(seen)
+        found, end = [], at
+        for seen in reversed(done):
+            s, start = seen["step"], seen["start"]
+            if isinstance(s, Loop) or s == PLUS:
+                if end is not None or seen["after"] is not None or s == PLUS:
+                    before = self._or_beyond(end, self.store.ancestors)
+                    found.append(self._ended(self._ended(lineage, "src", seen["after"]), "dst", before))
+                else:
+                    found.append(lineage)
+                    before = None
+                if s == PLUS:
+                    before = self._ends(lineage, "src") if end is None else self.store.ancestors(end)
+                end = start if before is None else before if start is None else before.join(start, NODE, "left_semi")
+            elif not isinstance(s, Test):
+                if "hit" in seen:
+                    kept = cut(self._ended(seen["hit"], "dst", end).select(*EDGE), "hit")
+                    end = self._ends(kept, "src")
+                else:
+                    kept, end = self._part_back(seen["part"], end)
+                    if start is not None:
+                        end = end.join(start, NODE, "left_semi")
+                found.append(kept)
+            end = None if end is None else cut(end, "at")
+        return reduce(DataFrame.unionByName, [f.select(*EDGE) for f in found]).distinct()
+
+    def _or_beyond(self, nodes: DataFrame | None, beyond: Callable[[DataFrame], DataFrame]) -> DataFrame | None:
+        return None if nodes is None else cut(nodes.unionByName(beyond(nodes)).distinct(), "beyond")
+
+    def _of(self, lineage: DataFrame, f) -> DataFrame:
+        return lineage if ANY in labels(f) else lineage.join(self.firings(f), ["trace_id", "inv_id"], "left_semi")
+
+    def _part(self, f, lineage: DataFrame, at: DataFrame | None) -> tuple[tuple, DataFrame]:
+        """A regular expression as a small product: (product edges reached, ends without an edge) and where it can end."""
+        machine = automaton(Trail((Match(f),)))
+        at = ops.nodes_of(lineage).select("trace_id", F.col("node_id").alias("node")) if at is None else at
+        product = self._product(machine, lineage)
+        ahead = cut(plain.reach(_pairs(product), at.select("trace_id", _state("node", 0).alias("node"))), "ahead")
+        product = cut(product.join(ahead.withColumnRenamed("node", "from"), ["trace_id", "from"], "left_semi"), "product")
+        ends = [_at(ahead, q) for q in machine.ends if q]
+        empty = bool(machine.ends.get(0))
+        out = reduce(DataFrame.unionByName, [*ends, *([at] if empty else [])]).distinct()
+        return (product, machine, at if empty else None), out
+
+    def _part_back(self, part: tuple, end: DataFrame | None) -> tuple[DataFrame, DataFrame]:
+        product, machine, empty = part
+        last = [product.where(F.col("into").endswith(f"#{q}")).select("trace_id", F.col("dst").alias("node"), F.col("into")) for q in machine.ends if q]
+        last = reduce(DataFrame.unionByName, last).distinct()
+        last = last if end is None else last.join(end, NODE, "left_semi")
+        back = _pairs(product).select("trace_id", F.col("dst").alias("src"), F.col("src").alias("dst"))
+        behind = cut(plain.reach(back, last.select("trace_id", F.col("into").alias("node")).distinct()), "behind")
+        kept = cut(product.join(behind.withColumnRenamed("node", "into"), ["trace_id", "into"], "left_semi").select(*EDGE).distinct(), "kept")
+        starts = _at(behind, 0)
+        if empty is not None:
+            starts = starts.unionByName(empty if end is None else empty.join(end, NODE, "left_semi")).distinct()
+        return kept, starts
+
+    def _product(self, machine, lineage: DataFrame) -> DataFrame:
+        """Edges for each move that takes them, with from and into as nodes of the product."""
+        steps = []
+        for m in machine.moves:
+            rows = lineage if m.label is None else lineage.join(self._label(m.label), ["trace_id", "inv_id"], "left_semi")
+            for k in sorted(m.tests):
+                rows = self._ended(rows, "src", self.nodes(machine.tests[k]))
+            steps.append(rows.select(*EDGE, _state("src", m.source).alias("from"), _state("dst", m.target).alias("into")))
+        return cut(reduce(DataFrame.unionByName, steps), "product")
+
+
+#: One edge or more.
+PLUS = Row((ANY, Loop()))
+
+
+def _grouped(steps: list) -> list:
+    """Steps with any edge and a loop after it taken as one."""
+    out: list = []
+    for s in steps:
+        if isinstance(s, Loop) and out and out[-1] == Match(ANY):
+            out[-1] = PLUS
+        elif not (isinstance(s, Loop) and out and (isinstance(out[-1], Loop) or out[-1] == PLUS)):
+            out.append(s)
+    return out
+
+
+def _state(column: str, q: int):
+    return F.concat_ws("#", column, F.lit(q).cast("string"))
+
+
+def _at(states: DataFrame, q: int) -> DataFrame:
+    """The nodes that are there in a state."""
+    mark = f"#{q}"
+    return states.where(F.col("node").endswith(mark)).select("trace_id", F.expr(f"left(node, char_length(node) - {len(mark)})").alias("node"))
+
+
+def _pairs(product: DataFrame) -> DataFrame:
+    return product.select("trace_id", F.col("from").alias("src"), F.col("into").alias("dst"))
 
 
 def run_product(planner: Planner, query: Trail | str, trailing: str = "one_step") -> DataFrame:
     """The same answer from the product of lineage and automaton: one walk forwards and one backwards over (node, state)."""
-    t = parse(query, trailing) if isinstance(query, str) else query
-    moves, first, last = automaton(t)
-    edges = planner.store.lineage
-    state = lambda c, q: F.concat_ws("#", c, F.lit(q).cast("string"))
-    steps = []
-    for m in moves:
-        rows = planner._ended(planner._labelled(m.via), "dst", planner.nodes(m.into) if m.into else None)
-        steps.append(rows.select(*EDGE, state("src", m.source).alias("from"), state("dst", m.target).alias("into")))
-    product = reduce(DataFrame.unionByName, steps)
-    start = planner.nodes(t.start)
-    start = ops.nodes_of(edges).select("trace_id", F.col("node_id").alias("node")) if start is None else start
-    product = cut(product, "product")
-    pairs = product.select("trace_id", F.col("from").alias("src"), F.col("into").alias("dst"))
-    ahead = plain.reach(pairs, start.select("trace_id", state("node", first).alias("node")))
-    accepted = ahead.where(F.col("node").endswith(f"#{last}"))
-    behind = plain.reach(pairs.select("trace_id", F.col("dst").alias("src"), F.col("src").alias("dst")), accepted)
-    kept = product.join(ahead.withColumnRenamed("node", "from"), ["trace_id", "from"], "left_semi")
-    return kept.join(behind.withColumnRenamed("node", "into"), ["trace_id", "into"], "left_semi").select(*EDGE).distinct()
-
-
-def naive_hybrid(planner: Planner, start: str, end: str, most: int = 1000) -> DataFrame:
-    """The naive plan for ``start ->> end``: a lineage query for each node of the end set of one trace, then their union.
-
-    It brings the node ids to the driver, so it refuses more than ``most``.
+    t = planner._trail(query, trailing)
+    machine, lineage = automaton(t), planner.store.lineage
+    product = planner._product(machine, lineage)
+    start = ops.nodes_of(lineage).select("trace_id", _state("node_id", 0).alias("node"))
+    ahead = plain.reach(_pairs(product), start)
+    product = cut(product.join(ahead.withColumnRenamed("node", "from"), ["trace_id", "from"], "left_semi"), "product")
+    ends = []
+    for q, ways in machine.ends.items():
+        into = product.where(F.col("into").endswith(f"#{q}"))
+        for tests in ways:
+            rows = into
+            for k in sorted(tests):
+                rows = planner._ended(rows, "dst", planner.nodes(machine.tests[k]))
+            ends.append(rows.select("trace_id", F.col("into").alias("node")))
+    accepted = reduce(DataFrame.unionByName, ends).distinct()
+    behind = plain.reach(_pairs(product).select("trace_id", F.col("dst").alias("src"), F.col("src").alias("dst")), accepted)
+    return product.join(behind.withColumnRenamed("node", "into"), ["trace_id", "into"], "left_semi").select(*EDGE).distinct()
+
+
+def naive_hybrid(planner: Planner, start: str, end: str, block: int = 100) -> DataFrame:
+    """The naive plan for ``start ->> end``: a lineage query for each node of the end set, then their union.
+
+    It brings the node ids to the driver one by one, and runs as many queries as
+    there are; results are stored ``block`` queries at a time.
     """
-    ids = planner.nodes(Nodes(end)).select("node").distinct().limit(most + 1).collect()
-    if len(ids) > most:
-        raise ValueError(f"more than {most} nodes")
-    parts = [planner.run(trail(start).to(r.node)) for r in ids]
-    return reduce(DataFrame.unionByName, parts).distinct() if parts else planner.store.lineage.select(*EDGE).limit(0)
+    ids = planner.nodes(parse(end)).select("node").distinct().toLocalIterator()
+    parts = [planner.store.lineage.select(*EDGE).limit(0)]
+    while some := list(islice(ids, block)):
+        t = trail(start)
+        found = [planner.run(Trail((*t.steps, Match(ANY), Loop(), Test(Nodes(r.node, True))))) for r in some]
+        parts.append(cut(reduce(DataFrame.unionByName, found).distinct(), "naive"))
+    return reduce(DataFrame.unionByName, parts).distinct()

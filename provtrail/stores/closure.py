@@ -3,12 +3,14 @@
 ``seminaive`` extends the newest pairs by one edge each round, so it takes as many
 rounds as the longest path; ``doubling`` joins the closure with itself and takes
 the logarithm of that; ``grouped`` closes whole traces in one pass with bit sets
-and holds n * n / 8 bytes for n nodes, so it is for traces below a size;
+and holds n * n / 8 bytes for n nodes, so it is for traces below a size, and its
+pairs leave in batches;
 ``auto`` closes traces up to that size in groups and the others by doubling.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -16,17 +18,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.io import cut
+from .bytrace import OUT_ROWS, by_trace, coded
 
 PAIR = ["trace_id", "src", "dst"]
 STRATEGIES = ("auto", "seminaive", "doubling", "grouped")
-#: Immediate pairs of a trace that one task closes; it bounds the trace's nodes too.
-GROUPED_PAIRS = 50_000
-#: Immediate pairs of small traces that one task takes together.
-BUCKET_PAIRS = 100_000
+#: Immediate pairs of a trace that one task closes: its nodes, twice as many at most, take 200 MB of bits.
+GROUPED_PAIRS = 20_000
 
 
-def close_arrays(src: np.ndarray, dst: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Closure of numbered pairs as arrays; cycles are allowed. A node reaches itself only on a cycle."""
+def close_arrays(src: np.ndarray, dst: np.ndarray, n: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Closure of numbered pairs as arrays, part by part; cycles are allowed. A node reaches itself only on a cycle."""
     width = (n + 7) // 8
     below = [[] for _ in range(n)]
     degree = np.zeros(n, np.int64)
@@ -59,41 +60,44 @@ def close_arrays(src: np.ndarray, dst: np.ndarray, n: int) -> tuple[np.ndarray,
             step(v)
         if (reach[left] == before).all():
             break
-    out_src, out_dst = [], []
+    out_src, out_dst, held = [], [], 0
     for v in range(n):
         if below[v]:
             hit = np.flatnonzero(np.unpackbits(reach[v])[:n])
             out_src.append(np.full(len(hit), v))
             out_dst.append(hit)
-    none = np.zeros(0, np.int64)
-    return (np.concatenate(out_src), np.concatenate(out_dst)) if out_src else (none, none)
+            held += len(hit)
+        if held >= OUT_ROWS or (v == n - 1 and held):
+            yield np.concatenate(out_src), np.concatenate(out_dst)
+            out_src, out_dst, held = [], [], 0
 
 
-def _closed(table: pa.Table) -> pa.Table:
-    """Closes each trace of a bucket by itself."""
-    table = table.select(PAIR).combine_chunks()
-    traces = table.column("trace_id").combine_chunks().dictionary_encode()
-    trace = np.asarray(traces.indices)
+def _closed(table: pa.Table) -> Iterator[pa.Table]:
+    """Closes each trace of some by itself."""
+    traces, (trace,) = coded(table.column("trace_id"))
+    names, (s_all, d_all) = coded(table.column("src"), table.column("dst"))
     order = np.argsort(trace, kind="stable")
-    src, dst = (table.column(c).combine_chunks().cast(pa.string()) for c in ("src", "dst"))
-    names = pa.concat_arrays([src, dst]).dictionary_encode()
-    s_all, d_all = np.split(np.asarray(names.indices), 2)
     s_all, d_all, trace = s_all[order], d_all[order], trace[order]
     cuts = np.r_[0, np.flatnonzero(np.diff(trace)) + 1, len(trace)]
     out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+
+    def joined() -> pa.Table:
+        t, s, d = (np.concatenate([x[k] for x in out]) for k in range(3))
+        return pa.table({"trace_id": traces.take(pa.array(t)), "src": names.take(pa.array(s)), "dst": names.take(pa.array(d))})
+
     for i, j in zip(cuts, cuts[1:], strict=False):
-        if j > i:
-            local, code = np.unique(np.r_[s_all[i:j], d_all[i:j]], return_inverse=True)
-            s, d = close_arrays(code[: j - i], code[j - i :], len(local))
+        local, code = np.unique(np.r_[s_all[i:j], d_all[i:j]], return_inverse=True)
+        for s, d in close_arrays(code[: j - i], code[j - i :], len(local)):
             out.append((np.full(len(s), trace[i]), local[s], local[d]))
-    t, s, d = (np.concatenate([x[k] for x in out]) if out else np.zeros(0, np.int64) for k in range(3))
-    return pa.table({"trace_id": traces.dictionary.take(pa.array(t)), "src": names.dictionary.take(pa.array(s)), "dst": names.dictionary.take(pa.array(d))})
+            if sum(len(x[0]) for x in out) >= OUT_ROWS:
+                yield joined()
+                out = []
+    if out:
+        yield joined()
 
 
 def _grouped(pairs: DataFrame, total: int) -> DataFrame:
-    buckets = max(1, -(-total // BUCKET_PAIRS))
-    bucket = F.pmod(F.xxhash64("trace_id"), F.lit(buckets)).alias("bucket")
-    return pairs.select("*", bucket).groupBy("bucket").applyInArrow(_closed, "trace_id string, src string, dst string")
+    return by_trace(pairs, total, _closed, "trace_id string, src string, dst string")
 
 
 def _seminaive(pairs: DataFrame) -> DataFrame:

@@ -2,17 +2,21 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
-
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.io import cut
-from .closure import BUCKET_PAIRS, GROUPED_PAIRS, closure
+from .bytrace import by_trace, coded, keyed
+from .closure import closure
+
+#: Pairs of a trace that one task walks, some 100 bytes each.
+WALKED_PAIRS = 500_000
 
 
 def pairs_of(lineage: DataFrame) -> DataFrame:
@@ -25,24 +29,18 @@ def close(pairs: DataFrame, strategy: str = "auto") -> DataFrame:
     return closure(pairs, strategy)
 
 
-def _keys(table: pa.Table, column: str) -> pa.Array:
-    """Nodes of many traces as one column."""
-    return pc.binary_join_element_wise(table.column("trace_id"), table.column(column), "\x1f").combine_chunks()
-
-
-def _walk(rows: pa.Table) -> pa.Table:
-    """Nodes that the starts (rows without dst) reach in their traces, the starts included; level by level over all traces of a bucket."""
-    given = pc.is_null(rows.column("dst"))
-    first = _keys(rows.filter(given), "src")
-    table = rows.filter(pc.invert(given))
-    src, dst = _keys(table, "src"), _keys(table, "dst")
-    names = pa.concat_arrays([x.cast(pa.string()) for x in (first, src, dst)]).dictionary_encode()
-    code, n = np.asarray(names.indices), len(names.dictionary)
-    first, src, dst = np.split(code, [len(first), len(first) + len(src)])
+def _walk(rows: pa.Table) -> Iterator[pa.Table]:
+    """Nodes that the starts (rows without dst) reach in their traces, the starts included; level by level over some whole traces."""
+    traces, (trace,) = coded(rows.column("trace_id"))
+    names, (src, dst) = coded(rows.column("src"), rows.column("dst"))
+    width, given = max(len(names), 1), dst < 0
+    first, src, dst = keyed(trace[given], src[given], width), keyed(trace[~given], src[~given], width), keyed(trace[~given], dst[~given], width)
+    nodes = np.unique(np.concatenate([first, src, dst]))
+    first, src, dst = (np.searchsorted(nodes, x) for x in (first, src, dst))
     order = np.argsort(src, kind="stable")
     dst = dst[order]
-    start = np.searchsorted(src[order], np.arange(n + 1))
-    seen = np.zeros(n, bool)
+    start = np.searchsorted(src[order], np.arange(len(nodes) + 1))
+    seen = np.zeros(len(nodes), bool)
     new = np.unique(first)
     while len(new):
         seen[new] = True
@@ -50,9 +48,8 @@ def _walk(rows: pa.Table) -> pa.Table:
         at = np.repeat(start[new] - np.r_[0, np.cumsum(sizes)[:-1]], sizes) + np.arange(sizes.sum())
         new = np.unique(dst[at])
         new = new[~seen[new]]
-    found = names.dictionary.take(pa.array(np.flatnonzero(seen)))
-    cut_ = pc.split_pattern(found, "\x1f", max_splits=1)
-    return pa.table({"trace_id": pc.list_element(cut_, 0), "node": pc.list_element(cut_, 1)})
+    found = nodes[seen]
+    yield pa.table({"trace_id": traces.take(pa.array(found // width)), "node": names.take(pa.array(found % width))})
 
 
 def reach_frontier(pairs: DataFrame, starts: DataFrame, rounds: list[int] | None = None) -> DataFrame:
@@ -70,6 +67,23 @@ def reach_frontier(pairs: DataFrame, starts: DataFrame, rounds: list[int] | None
         seen = seen.unionByName(new)
 
 
+def exists_frontier(pairs: DataFrame, a: DataFrame | None, b: DataFrame | None) -> DataFrame:
+    """(trace_id) of traces with a path from a to b, by rounds; a trace is left at its first hit."""
+    step = pairs.select("trace_id", F.col("src").alias("node"), F.col("dst").alias("next"))
+    first = step if a is None else step.join(a.select("trace_id", "node").distinct(), ["trace_id", "node"], "left_semi")
+    seen = new = cut(first.select("trace_id", F.col("next").alias("node")).distinct(), "frontier")
+    if b is None:
+        return seen.select("trace_id").distinct()
+    b, hits = cut(b.select("trace_id", "node").distinct(), "targets"), []
+    while not new.isEmpty():
+        hits.append(cut(new.join(b, ["trace_id", "node"], "left_semi").select("trace_id").distinct(), "hits"))
+        left = new.join(hits[-1], "trace_id", "left_anti")
+        more = left.join(step, ["trace_id", "node"]).select("trace_id", F.col("next").alias("node")).distinct()
+        new = cut(more.join(seen, ["trace_id", "node"], "left_anti"), "frontier")
+        seen = seen.unionByName(new)
+    return reduce(DataFrame.unionByName, hits).distinct() if hits else seen.select("trace_id").limit(0)
+
+
 @dataclass(frozen=True)
 class Sizes:
     """How many pairs there are, and the traces (trace_id) too large for one task, if any."""
@@ -78,7 +92,7 @@ class Sizes:
     giant: DataFrame | None
 
 
-def sizes_of(pairs: DataFrame, grouped_pairs: int = GROUPED_PAIRS) -> Sizes:
+def sizes_of(pairs: DataFrame, grouped_pairs: int = WALKED_PAIRS) -> Sizes:
     sizes = cut(pairs.groupBy("trace_id").agg(F.count("*").alias("n")), "sizes")
     total, most = sizes.agg(F.sum("n"), F.max("n")).first()
     return Sizes(total or 0, sizes.where(F.col("n") > grouped_pairs).select("trace_id") if (most or 0) > grouped_pairs else None)
@@ -96,13 +110,10 @@ def reach(pairs: DataFrame, starts: DataFrame, strategy: str = "auto", sizes: Si
     if strategy == "frontier":
         return reach_frontier(pairs, starts)
     sizes = sizes or sizes_of(pairs)
-    buckets = max(1, -(-sizes.total // BUCKET_PAIRS))
 
     def walk(p: DataFrame, s: DataFrame) -> DataFrame:
-        # one grouped side: a cogroup of two frames from one source can't be told apart by name
         first = s.select("trace_id", F.col("node").alias("src"), F.lit(None).cast("string").alias("dst"))
-        bucket = F.pmod(F.xxhash64("trace_id"), F.lit(buckets)).alias("bucket")
-        return p.unionByName(first).select("*", bucket).groupBy("bucket").applyInArrow(_walk, "trace_id string, node string")
+        return by_trace(p.unionByName(first), sizes.total, _walk, "trace_id string, node string")
 
     if strategy == "grouped" or sizes.giant is None:
         return walk(pairs, starts)

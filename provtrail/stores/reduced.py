@@ -109,6 +109,17 @@ def progeny(store: Reduced, nodes: DataFrame) -> DataFrame:
     return store.p1.join(sets, ["trace_id", "ptr"], "left_semi").select("trace_id", "node").distinct()
 
 
+def exists(store: Reduced, a: DataFrame | None, b: DataFrame | None) -> DataFrame:
+    """(trace_id) of traces with a path from a to b: the pointers of b and those whose sets hold some of a meet, or one reaches the other."""
+    own = store.p1 if b is None else store.p1.join(b.select("trace_id", "node").distinct(), ["trace_id", "node"], "left_semi")
+    own = own.select("trace_id", "ptr").distinct()
+    if a is None:
+        return own.select("trace_id").distinct()
+    holding = store.p2.join(a.select("trace_id", F.col("node").alias("dep")).distinct(), ["trace_id", "dep"], "left_semi").select("trace_id", "ptr").distinct()
+    far = store.px.join(own, ["trace_id", "ptr"], "left_semi").join(holding.withColumnRenamed("ptr", "reach_ptr"), ["trace_id", "reach_ptr"], "left_semi")
+    return own.join(holding, ["trace_id", "ptr"], "left_semi").select("trace_id").unionByName(far.select("trace_id")).distinct()
+
+
 def between(store: Reduced, lineage: DataFrame, a: DataFrame | None, b: DataFrame | None) -> DataFrame:
     """Edges on a path from a to b (trace_id, node; None: any) by two semi-joins.
 
