@@ -195,20 +195,16 @@ def forest(classes: DataFrame, depth: int, threshold: float) -> tuple[DataFrame,
 def deeper(members: DataFrame, depth: int, most: int) -> DataFrame | None:
     """tree, region, rep of regions with more than ``most`` classes, cut at the first depth at which a part is small enough; None if there are none."""
     sizes = members.groupBy("tree", "region").agg(F.count("*").alias("size")).where(F.col("size") > most)
-    left = written(members.join(sizes.select("tree", "region"), ["tree", "region"], "left_semi").select("tree", "rep", "label"), "hot")
-    out = None
-    for d in range(depth + 1, DEPTH + 1):
-        if left.isEmpty():
-            break
-        at = left.withColumn("region", F.xxhash64("tree", F.lit(d), F.substring("label", 1, 4 * d)))
-        size = at.groupBy("region").agg(F.count("*").alias("size"))
-        small = size.where((F.col("size") <= most) | F.lit(d == DEPTH)).select("region")
-        part = written(at.join(small, "region", "left_semi").select("tree", "region", "rep"), "hot")
-        rest = written(at.join(small, "region", "left_anti").select("tree", "rep", "label"), "hot")
-        dropped(left)
-        out, left = part if out is None else out.unionByName(part), rest
-    dropped(left)
-    return out
+    hot = written(members.join(sizes.select("tree", "region"), ["tree", "region"], "left_semi").select("tree", "rep", "label"), "hot")
+    if hot.isEmpty():
+        dropped(hot)
+        return None
+    parts = [F.struct(F.lit(d).alias("d"), F.xxhash64("tree", F.lit(d), F.substring("label", 1, 4 * d)).alias("region")) for d in range(depth + 1, DEPTH + 1)]
+    at = hot.select("tree", "rep", F.explode(F.array(*parts)).alias("at")).select("tree", "rep", "at.*")
+    small = at.groupBy("d", "region").agg(F.count("*").alias("size")).where((F.col("size") <= most) | (F.col("d") == DEPTH))
+    cut = written(at.join(small.select("d", "region"), ["d", "region"]).groupBy("tree", "rep").agg(F.min_by("region", "d").alias("region")), "deeper")
+    dropped(hot)
+    return cut
 
 
 def texts_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
@@ -218,7 +214,7 @@ def texts_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
 
 
 def confirmed(pairs: DataFrame, docs: DataFrame, threshold: float, n: int) -> DataFrame:
-    """Of pairs (a, b) those whose whole sets have the similarity."""
+    """pairs (a, b, each once) with ``linked``: whether the whole sets have the similarity."""
     pairs = written(pairs.select("a", "b"), "pairs")
     texts = written(texts_of(docs, pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()), "texts")
     left = texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a"))
@@ -237,11 +233,13 @@ def confirmed(pairs: DataFrame, docs: DataFrame, threshold: float, n: int) -> Da
                     sets[t] = shingle_set(t, n)
                 both = len(sets[x] & sets[y])
                 keep.append(both > 0 and 100 * both >= hundredths * (len(sets[x]) + len(sets[y]) - both))
-            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(keep, pa.bool_())], ["a", "b", "linked"])
 
-    links = written(pairs.join(left, "a").join(right, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "a bigint, b bigint").distinct(), "links")
+    # documents that share a doc_id are one: a pair is linked if any of their texts are
+    judged = pairs.join(left, "a").join(right, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "a bigint, b bigint, linked boolean")
+    judged = written(judged.groupBy("a", "b").agg(F.max("linked").alias("linked")), "links")
     dropped(pairs, texts)
-    return links
+    return judged
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -385,19 +383,21 @@ def across_components(
     return links
 
 
-def joined(links: DataFrame, members: DataFrame, classes: DataFrame, docs: DataFrame, threshold: float, depth: int | None, n: int) -> DataFrame:
-    """links with those that ``across_components`` adds, each confirmed on whole sets."""
+def joined(roots: DataFrame, members: DataFrame, classes: DataFrame, docs: DataFrame, threshold: float, depth: int | None, n: int) -> DataFrame:
+    """roots (node, root) after the links that ``across_components`` finds, each confirmed on whole sets."""
     refused: frozenset = frozenset()
     while True:
-        roots = components(links)
         found = across_components(members, classes, roots, docs, threshold, depth, n, refused)
-        good = confirmed(found, docs, threshold, n)
+        if found.isEmpty():
+            return roots
+        judged = confirmed(found, docs, threshold, n)
         # equal hashes of different shingles: none are to be expected, but one could hide another link
-        wrong = frozenset((r.a, r.b) for r in found.join(good, ["a", "b"], "left_anti").collect())
-        dropped(roots, found)
-        links = links.unionByName(good)
+        wrong = frozenset((r.a, r.b) for r in judged.where("NOT linked").collect())
+        known = roots.select(F.col("node").alias("a"), F.col("root").alias("b"))
+        roots = components(known.unionByName(judged.where("linked").select("a", "b")))
+        dropped(found, judged)
         if not wrong:
-            return links
+            return roots
         refused |= wrong
 
 
@@ -421,17 +421,18 @@ def near_duplicates(
     depth = least_depth(threshold)
     pairs, members = forest(classes, depth, threshold)
     named = docs.where("doc_id IS NOT NULL")
-    links = confirmed(pairs, named, threshold, n)
+    judged = confirmed(pairs, named, threshold, n)
+    roots = components(judged.where("linked"))
     hot = deeper(members, depth, REGION_ROWS)
     if hot is not None:
-        links = joined(links, hot, classes, named, threshold, None, n)
-    links = joined(links, members.drop("label"), classes, named, threshold, depth, n)
-    roots = components(links)
+        roots = joined(roots, hot, classes, named, threshold, None, n)
+        dropped(hot)
+    roots = joined(roots, members.drop("label"), classes, named, threshold, depth, n)
     # documents of a class, of classes that share a doc_id, and of linked classes
     of = found.where("doc_id IS NOT NULL").join(classes.select("h1", "h2", "rep"), ["h1", "h2"], "left")
     of = of.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("doc_id", F.coalesce("root", "rep", "doc_id").alias("component_id"))
     of = of.groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
     out = found.select("doc_id", "n_shingles").join(of, "doc_id", "left")
     out = written(out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True))), "components")
-    dropped(found, classes, pairs, members, roots)
+    dropped(found, classes, pairs, members, judged)
     return out
