@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..schema import EDGE, NODE_KEY, Trace
+from ..sources.io import cut
 
 
 def nodes_of(edges: DataFrame) -> DataFrame:
@@ -63,17 +64,21 @@ def invocation_graph(edges: DataFrame) -> DataFrame:
     return made.join(used, NODE_KEY).select("trace_id", "earlier", "later").distinct()
 
 
-def paths(edges: DataFrame, longest: int = 20) -> DataFrame:
-    """(trace_id, nodes, invs) of every path with 1 to ``longest`` edges. Their number can be exponential, so this is for small results."""
+def paths(edges: DataFrame, longest: int | None = None) -> DataFrame:
+    """(trace_id, nodes, invs) of every path of one edge or more, up to ``longest`` if that is given.
+
+    Their number can be exponential, so this is for small results. A node is
+    visited once on a path, so cycles end.
+    """
     edges = edges.select(*EDGE).distinct()
-    now = edges.select("trace_id", F.array("src", "dst").alias("nodes"), F.array("inv_id").alias("invs"))
-    out = now
-    for _ in range(longest - 1):
+    now = edges.where("src <> dst").select("trace_id", F.array("src", "dst").alias("nodes"), F.array("inv_id").alias("invs"))
+    out, n = now, 1
+    while longest is None or n < longest:
         now = now.withColumn("src", F.element_at("nodes", -1)).join(edges, ["trace_id", "src"]).where(~F.array_contains("nodes", F.col("dst")))
-        now = now.select("trace_id", F.array_append("nodes", F.col("dst")).alias("nodes"), F.array_append("invs", F.col("inv_id")).alias("invs"))
+        now = cut(now.select("trace_id", F.array_append("nodes", F.col("dst")).alias("nodes"), F.array_append("invs", F.col("inv_id")).alias("invs")), "paths")
         if now.isEmpty():
             break
-        out = out.unionByName(now)
+        out, n = out.unionByName(now), n + 1
     return out
 
 

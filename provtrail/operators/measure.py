@@ -3,14 +3,19 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..schema import Trace
+from ..sources.io import cut, dropped
+from ..stores.bytrace import by_trace, coded, keyed
 from ..stores.closure import closure
+from ..stores.plain import WALKED_PAIRS, sizes_of
 
 PAIR = ["trace_id", "src", "dst"]
 
@@ -41,28 +46,49 @@ def storage_bytes(spark: SparkSession, folder: str) -> int:
     return int(path.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(path).getLength())
 
 
-def longest_path(pairs: DataFrame, closed: DataFrame | None = None) -> DataFrame:
-    """(trace_id, longest) in edges of acyclic pairs, by one pass over each trace."""
-    import pyarrow as pa
-
-    def longest(table: pa.Table) -> pa.Table:
-        out: dict[str, list[str]] = {}
-        left: dict[str, int] = {}
-        for s, d in zip(table.column("src").to_pylist(), table.column("dst").to_pylist(), strict=True):
-            out.setdefault(s, []).append(d)
-            left[d] = left.get(d, 0) + 1
-        depth = {s: 0 for s in out if s not in left}
-        todo = list(depth)
-        while todo:
-            s = todo.pop()
-            for d in out.get(s, ()):
-                depth[d] = max(depth.get(d, 0), depth[s] + 1)
-                left[d] -= 1
-                if not left[d]:
-                    todo.append(d)
-        return pa.table({"trace_id": pa.array([table.column("trace_id")[0].as_py()], pa.string()), "longest": pa.array([max(depth.values(), default=0)], pa.int64())})
-
-    return pairs.select(*PAIR).distinct().groupBy("trace_id").applyInArrow(longest, "trace_id string, longest long")
+def _longest(table: pa.Table) -> Iterator[pa.Table]:
+    """Layer by layer over some whole traces; nodes on cycles never come up."""
+    traces, (trace,) = coded(table.column("trace_id"))
+    names, (src, dst) = coded(table.column("src"), table.column("dst"))
+    nodes, code = np.unique(np.r_[keyed(trace, src, len(names)), keyed(trace, dst, len(names))], return_inverse=True)
+    src, dst = np.split(code, 2)
+    order = np.argsort(src, kind="stable")
+    to, start = dst[order], np.searchsorted(src[order], np.arange(len(nodes) + 1))
+    left = np.bincount(dst, minlength=len(nodes))
+    best, layer, now = np.zeros(len(traces), np.int64), 0, np.flatnonzero(left == 0)
+    while len(now):
+        best[nodes[now] // len(names)] = layer
+        sizes = start[now + 1] - start[now]
+        at = np.repeat(start[now] - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())
+        hit, n = np.unique(to[at], return_counts=True)
+        left[hit] -= n
+        now, layer = hit[left[hit] == 0], layer + 1
+    yield pa.table({"trace_id": traces, "longest": pa.array(best)})
+
+
+def _peeled(pairs: DataFrame) -> DataFrame:
+    """The same for giant traces, a layer of nodes without sources in each round."""
+    pairs, layer, rounds = cut(pairs, "peel"), 0, []
+    while not pairs.isEmpty():
+        inner = pairs.select("trace_id", F.col("dst").alias("src")).distinct()
+        left = cut(pairs.join(inner, ["trace_id", "src"], "left_semi"), "peel")
+        layer += 1
+        rounds.append(cut(pairs.select("trace_id").distinct().withColumn("longest", F.lit(layer).cast("long")), "layers"))
+        if left.count() == pairs.count():
+            break  # a cycle
+        dropped(pairs)
+        pairs = left
+    return reduce(DataFrame.unionByName, rounds).groupBy("trace_id").agg(F.max("longest").alias("longest"))
+
+
+def longest_path(pairs: DataFrame, most: int = WALKED_PAIRS) -> DataFrame:
+    """(trace_id, longest) in edges of acyclic pairs; traces of more than ``most`` pairs in rounds over all of them."""
+    pairs = pairs.select(*PAIR).distinct()
+    sizes = sizes_of(pairs, most)
+    if sizes.giant is None:
+        return by_trace(pairs, sizes.total, _longest, "trace_id string, longest long")
+    small = by_trace(pairs.join(sizes.giant, "trace_id", "left_anti"), sizes.total, _longest, "trace_id string, longest long")
+    return small.unionByName(_peeled(pairs.join(sizes.giant, "trace_id", "left_semi")))
 
 
 def trace_stats(lineage: DataFrame) -> DataFrame:
@@ -96,9 +122,11 @@ def dependency_quality(told: DataFrame, true: DataFrame) -> DataFrame:
     )
 
 
-def conciseness(texts: dict[str, str], plans: dict[str, str]) -> list[tuple[str, int, int]]:
-    """(name, characters of the trail, characters of the storage-level plan it becomes)."""
-    return [(k, len(texts[k]), len(plans[k])) for k in texts]
+def conciseness(spark: SparkSession, texts: dict[str, tuple[str, str]]) -> DataFrame:
+    """(name, n_text, n_storage, ratio): characters of a query in the language and against the tables."""
+    rows = spark.createDataFrame([(k, a, b) for k, (a, b) in texts.items()], "name string, a string, b string")
+    n_text, n_storage = F.char_length("a"), F.char_length("b")
+    return rows.select("name", n_text.alias("n_text"), n_storage.alias("n_storage"), (n_storage / n_text).alias("ratio"))
 
 
 def semantics_storage(trace: Trace) -> DataFrame:

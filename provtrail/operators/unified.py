@@ -42,7 +42,3 @@ def triples_of(pairs: DataFrame, lineage: DataFrame) -> DataFrame:
     """The same where nodes are not at hand: the label is the one dst has in the lineage."""
     makers = lineage.select("trace_id", "dst", "inv_id").distinct()
     return pairs.join(makers, ["trace_id", "dst"]).select(*EDGE)
-
-
-def without_version(positioned: DataFrame) -> DataFrame:
-    return positioned.select(*NODE_KEY).distinct()

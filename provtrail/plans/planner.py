@@ -113,7 +113,7 @@ class Planner:
     def _set(self, n: Nodes) -> DataFrame:
         if n.any:
             return ops.nodes_of(self.store.lineage) if self.trace is None else self.trace.nodes.select("trace_id", "node_id")
-        if not n.quoted and n.text in self.bound:
+        if n.text in self.bound:
             return self.bound[n.text].select("trace_id", "node_id").distinct()
         if not n.quoted and n.text.startswith("/"):
             found = tree.select(self.trace.nodes, n.text)
@@ -127,7 +127,7 @@ class Planner:
 
     def _id(self, n) -> str | None:
         """The node id, if the set is just that in every trace."""
-        named = isinstance(n, Nodes) and not n.any and (n.quoted or (n.text not in self.bound and not n.text.startswith("/")))
+        named = isinstance(n, Nodes) and not n.any and n.text not in self.bound and (n.quoted or not n.text.startswith("/"))
         return n.text if named else None
 
     def nodes(self, n) -> DataFrame | None:
@@ -350,10 +350,13 @@ def naive_hybrid(planner: Planner, start: str, end: str, block: int = 100) -> Da
     It brings the node ids to the driver one by one, and runs as many queries as
     there are; results are stored ``block`` queries at a time.
     """
-    ids = planner.nodes(parse(end)).select("node").distinct().toLocalIterator()
+    ends = cut(planner.nodes(parse(end)), "ends")
+    ids = ends.select("node").distinct().toLocalIterator()
     parts = [planner.store.lineage.select(*EDGE).limit(0)]
     while some := list(islice(ids, block)):
-        t = trail(start)
-        found = [planner.run(Trail((*t.steps, Match(ANY), Loop(), Test(Nodes(r.node, True))))) for r in some]
+        found = []
+        for r in some:
+            one = ends.where(F.col("node") == r.node).select("trace_id", F.col("node").alias("node_id"))
+            found.append(Planner(planner.trace, planner.store, {**planner.bound, "the end": one}).run(trail(start).to("'the end'")))
         parts.append(cut(reduce(DataFrame.unionByName, found).distinct(), "naive"))
     return reduce(DataFrame.unionByName, parts).distinct()

@@ -11,8 +11,9 @@ from pyspark.sql import functions as F
 from .operators import baseline, basic, check, edges, firing, measure, nested, tree, unified, versions
 from .plans import planner as plans
 from .schema import Trace
-from .sources import conversations, documents, events, layered, order_runs, pages, star
-from .stores import closure, plain, reduced
+from .sources import conversations, documents, events, io, layered, order_runs, pages, star
+from .stores import closure, incremental, plain, reduced
+from .streaming import capture
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -32,13 +33,13 @@ def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
 # --- the order runs in SQL -------------------------------------------------------------------
 
 RUNS = """
-WITH RECURSIVE l AS (
+WITH RECURSIVE l AS MATERIALIZED (
   SELECT l_orderkey::VARCHAR AS t, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_partkey, l_suppkey, l_linenumber, l_shipdate,
     l_extendedprice, l_quantity, l_discount, l_tax, l_returnflag, l_linestatus) AS j, l_returnflag, l_linestatus, l_shipdate, o_orderpriority, {kept} AS kept
   FROM lineitem JOIN orders ON l_orderkey = o_orderkey),
-r AS (SELECT t, count(*) AS k, count(*) FILTER (WHERE kept) AS kk, any_value(o_orderpriority) AS m FROM l GROUP BY t),
+r AS MATERIALIZED (SELECT t, count(*) AS k, count(*) FILTER (WHERE kept) AS kk, any_value(o_orderpriority) AS m FROM l GROUP BY t),
 g AS (SELECT unnest([1, 2, 3]) AS a),
-n AS (
+n AS MATERIALIZED (
   SELECT t, 'order:1' AS node_id, NULL AS parent_id, 'order' AS type, NULL AS created_by, 1 AS born, NULL::INT AS dead FROM r
   UNION ALL SELECT t, 'line:' || j, 'order:1', 'line', NULL, 1, NULL FROM l
   UNION ALL SELECT t, 'item:' || j, 'line:' || j, 'item', NULL, 1, NULL FROM l
@@ -48,14 +49,14 @@ n AS (
   UNION ALL SELECT t, unnest(['summary:1', 'total:1', 'range:1']), unnest(['order:1', 'summary:1', 'summary:1']), unnest(['summary', 'total', 'range']), 'settle:1', 4, NULL FROM r WHERE kk > 0
   UNION ALL SELECT t, 'slice:' || a, 'summary:1', 'slice', 'slice:' || a, 5, NULL FROM r, g WHERE kk > 0
   UNION ALL SELECT t, 'gfx:' || a, 'summary:1', 'gfx', 'render:' || a, 6, NULL FROM r, g WHERE kk > 0),
-c AS (
+c AS MATERIALIZED (
   SELECT t, 'line:' || j AS src, 'price:' || j AS inv, 'net:' || j AS dst FROM l WHERE kept
   UNION ALL SELECT t, 'net:' || j, 'charge:' || j, 'chg:' || j FROM l WHERE kept
   UNION ALL SELECT t, 'chg:' || j, 'settle:1', unnest(['summary:1', 'total:1', 'range:1']) FROM l WHERE kept
   UNION ALL SELECT t, unnest(['total:1', 'range:1']), 'slice:' || a, 'slice:' || a FROM r, g WHERE kk > 0
   UNION ALL SELECT t, 'slice:' || a, 'render:' || a, 'gfx:' || a FROM r, g WHERE kk > 0),
-x AS (SELECT * FROM c UNION ALL SELECT t, unnest(['item:' || j, 'part:' || j]), 'price:' || j, 'net:' || j FROM l WHERE kept),
-i AS (
+x AS MATERIALIZED (SELECT * FROM c UNION ALL SELECT t, unnest(['item:' || j, 'part:' || j]), 'price:' || j, 'net:' || j FROM l WHERE kept),
+i AS MATERIALIZED (
   SELECT t, 'price:' || j AS inv, 'price' AS actor, 1 AS stage, o_orderpriority AS m, dayname(l_shipdate) AS day, NULL AS axis FROM l WHERE kept
   UNION ALL SELECT t, 'charge:' || j, 'charge', 2, NULL, NULL, NULL FROM l WHERE kept
   UNION ALL SELECT t, 'settle:1', 'settle', 3, NULL, NULL, NULL FROM r WHERE kk > 0
@@ -218,43 +219,33 @@ def semantics_storage(spark, sf):
 
 @query("w01_type", ALL_RUNS + "SELECT t AS trace_id, node_id FROM n WHERE type = 'item'")
 def w01(spark, sf):
-    return tree.select(runs(spark, sf).nodes, "//item").select("trace_id", "node_id")
+    return _ask("//item", spark, sf)
 
 
 @query("w02_attributes", ALL_RUNS + "SELECT t AS trace_id, node_id, 'axis' AS attr, 'x' AS value FROM n WHERE node_id = 'gfx:1'")
 def w02(spark, sf):
-    return tree.select(runs(spark, sf).nodes, "//gfx[axis='x']/@*")
+    return _ask("//gfx[axis='x']/@*", spark, sf)
 
 
 POSITIONED = "SELECT n.t AS trace_id, node_id, 's{v}' AS struct_id, type FROM n WHERE born <= {v} AND (dead IS NULL OR dead > {v})"
 
 
-@query("w03_run_input", ALL_RUNS + POSITIONED.format(v=1))
-def w03(spark, sf):
-    return versions.version_in(runs(spark, sf))
+def _ask(text: str, spark: SparkSession, sf: str) -> DataFrame:
+    """A text that needs no lineage."""
+    return plans.Planner(runs(spark, sf), None).ask(text)
 
 
-@query("w04_run_output", ALL_RUNS + POSITIONED.format(v=6))
-def w04(spark, sf):
-    return versions.version_out(runs(spark, sf))
-
-
-@query("w05_written_by", ALL_RUNS + POSITIONED.format(v=5))
-def w05(spark, sf):
-    t = runs(spark, sf)
-    return versions.version_out(t, edges.invocations(t, "slice:1"))
-
-
-@query("w06_positioned", ALL_RUNS + POSITIONED.format(v=5) + " AND node_id = 'total:1'")
-def w06(spark, sf):
-    t = runs(spark, sf)
-    return versions.version_out(t, edges.invocations(t, "Slice:1"), t.nodes.where("node_id = 'total:1'"))
-
-
-@query("w06_absent", ALL_RUNS + POSITIONED.format(v=3) + " AND node_id = 'net:1'")
-def w06_absent(spark, sf):
-    t = runs(spark, sf)
-    return versions.version_out(t, edges.invocations(t, "charge:1"), t.nodes.where("node_id = 'net:1'"))
+#: Texts on structures and versions by query name, and SQL for the same rows.
+VERSIONED = {
+    "w03_run_input": ("@in", ALL_RUNS + POSITIONED.format(v=1)),
+    "w04_run_output": ("@out", ALL_RUNS + POSITIONED.format(v=6)),
+    "w05_written_by": ("@out [slice:1]", ALL_RUNS + POSITIONED.format(v=5)),
+    "w06_positioned": ("total:1 @out [Slice:1]", ALL_RUNS + POSITIONED.format(v=5) + " AND node_id = 'total:1'"),
+    "w06_absent": ("net:1 @out [charge:1]", ALL_RUNS + POSITIONED.format(v=3) + " AND node_id = 'net:1'"),
+    "w15": ("invocations([price(m='1-URGENT', day='Monday')])", ALL_RUNS + "SELECT t AS trace_id, inv AS inv_id FROM i WHERE actor = 'price' AND m = '1-URGENT' AND day = 'Monday'"),
+}
+for _name, (_text, _sql) in VERSIONED.items():
+    QUERIES[_name], ORACLES[_name] = partial(_ask, _text), _sql
 
 
 # --- lineage --------------------------------------------------------------------------------------
@@ -302,13 +293,31 @@ TRAILS = {
 }
 
 
-def _trail(text: str, store: str, spark: SparkSession, sf: str) -> DataFrame:
-    return _planner(spark, sf, store).run(text)
+#: The rest of the workload: whole expressions, with versions and operators on results.
+READ = "SELECT t, node_id AS v FROM n WHERE born <= 4 AND (dead IS NULL OR dead > 4)"
+EXPRESSIONS = {
+    "w13": ("(//* @in [slice:1]) ->> //gfx", trail_sql(READ, GFX)),
+    "w16": ("sinks(//item[returnflag='R'] ->> //gfx)", trail_sql(RETURNED, GFX, last=SINKS)),
+    "w17": ("sinks([price(m='2-HIGH')] ->> [settle])", ALL_RUNS + "SELECT t AS trace_id, unnest(['summary:1', 'total:1', 'range:1']) AS node_id FROM r WHERE m = '2-HIGH'"),
+    "w18": ("sources(//item ->> //gfx @out)", trail_sql(ITEM, GFX, last=SOURCES)),
+    "w19": ("actors(//item ->> //gfx @out)", trail_sql(ITEM, GFX, last="SELECT DISTINCT t AS trace_id, split_part(inv, ':', 1) AS actor FROM e")),
+    "result_types": ("type(nodes(* ->> gfx:1))", trail_sql(None, _nodes("node_id = 'gfx:1'"), last="SELECT DISTINCT t AS trace_id, v AS node_id, split_part(v, ':', 1) AS type FROM (SELECT t, src AS v FROM e UNION SELECT t, dst FROM e)")),
+    "invocation_graph": ("invocation_graph(* ->> gfx:1)", trail_sql(None, _nodes("node_id = 'gfx:1'"), last="SELECT DISTINCT a.t AS trace_id, a.inv AS earlier, b.inv AS later FROM e a JOIN e b ON a.t = b.t AND a.dst = b.src")),
+    "data_graph": ("data_graph(* ->> gfx:1)", trail_sql(None, _nodes("node_id = 'gfx:1'"), last="SELECT DISTINCT t AS trace_id, src, dst FROM e")),
+    "invocations_of_result": ("invocations(item:1 ->> [settle] -> total:1)", trail_sql(_nodes("node_id = 'item:1'"), _nodes("node_id = 'total:1'"), last="SELECT DISTINCT t AS trace_id, inv AS inv_id FROM e")),
+}
+UNUSED = ("(//item @in) - sources(//item @in ->> //gfx @out)", SOME_RUNS + "SELECT t AS trace_id, 'item:' || j AS node_id FROM l WHERE NOT kept")
+
 
+def _trail(text: str, store: str, spark: SparkSession, sf: str, **options) -> DataFrame:
+    return _planner(spark, sf, store, **options).ask(text)
 
-for _name, (_text, _sql) in TRAILS.items():
+
+for _name, (_text, _sql) in (TRAILS | EXPRESSIONS).items():
     QUERIES[_name], ORACLES[_name] = partial(_trail, _text, "plain"), _sql
     QUERIES[f"{_name}_reduced"], ORACLES[f"{_name}_reduced"] = partial(_trail, _text, "reduced"), _sql
+QUERIES["w20"], ORACLES["w20"] = partial(_trail, UNUSED[0], "plain", keep=SOME), UNUSED[1]
+QUERIES["w20_reduced"], ORACLES["w20_reduced"] = partial(_trail, UNUSED[0], "reduced", keep=SOME), UNUSED[1]
 
 
 @query("w12_product", TRAILS["w12"][1])
@@ -316,62 +325,28 @@ def w12_product(spark, sf):
     return plans.run_product(_planner(spark, sf), TRAILS["w12"][0])
 
 
-@query("w13", trail_sql("SELECT t, node_id AS v FROM n WHERE born <= 4 AND (dead IS NULL OR dead > 4)", GFX))
-def w13(spark, sf):
-    p = _planner(spark, sf)
-    p.bound["read"] = versions.version_in(p.trace, edges.invocations(p.trace, "slice:1"), tree.select(p.trace.nodes, "//*"))
-    return p.run("read ->> //gfx")
-
-
-@query("w15", ALL_RUNS + "SELECT t AS trace_id, inv AS inv_id FROM i WHERE actor = 'price' AND m = '1-URGENT' AND day = 'Monday'")
-def w15(spark, sf):
-    return edges.invocations(runs(spark, sf), "price", m="1-URGENT", day="Monday")
-
-
-@query("w16", trail_sql(RETURNED, GFX, last=SINKS))
-def w16(spark, sf):
-    return edges.sinks(_planner(spark, sf).run("//item[returnflag='R'] ->> //gfx"))
+def texts() -> dict[str, tuple[str, str]]:
+    """The workload's texts, and the same queries against the tables of the trace."""
+    every = VERSIONED | TRAILS | EXPRESSIONS | {"w20": UNUSED}
+    return {name: (text, sql.replace(ALL_RUNS, "").replace(SOME_RUNS, "").lstrip(", ")) for name, (text, sql) in every.items()}
 
 
-@query("w17", ALL_RUNS + "SELECT t AS trace_id, unnest(['summary:1', 'total:1', 'range:1']) AS node_id FROM r WHERE m = '2-HIGH'")
-def w17(spark, sf):
-    return edges.sinks(_planner(spark, sf).run("[price(m='2-HIGH')] ->> [settle]"))
+def _quoted(text: str) -> str:
+    return "'" + text.replace("'", "''") + "'"
 
 
-def _to_output(spark: SparkSession, sf: str, **options) -> tuple[plans.Planner, DataFrame]:
-    p = _planner(spark, sf, **options)
-    p.bound["out"] = versions.version_out(p.trace, nodes=tree.select(p.trace.nodes, "//gfx"))
-    return p, p.run("//item ->> out")
+@query("conciseness", "SELECT name, length(a)::INT AS n_text, length(b)::INT AS n_storage, length(b) / length(a)::DOUBLE AS ratio FROM (VALUES " + ", ".join(f"('{k}', {_quoted(a)}, {_quoted(b)})" for k, (a, b) in texts().items()) + ") v(name, a, b)")
+def conciseness(spark, sf):
+    return measure.conciseness(spark, texts())
 
 
-@query("w18", trail_sql(ITEM, GFX, last=SOURCES))
-def w18(spark, sf):
-    return edges.sources(_to_output(spark, sf)[1])
-
-
-@query("w19", trail_sql(ITEM, GFX, last="SELECT DISTINCT t AS trace_id, split_part(inv, ':', 1) AS actor FROM e"))
-def w19(spark, sf):
-    p, found = _to_output(spark, sf)
-    return edges.actors(found, p.trace)
-
-
-@query("w20", SOME_RUNS + "SELECT t AS trace_id, 'item:' || j AS node_id FROM l WHERE NOT kept")
-def w20(spark, sf):
-    p = _planner(spark, sf, keep=SOME)
-    p.bound["into"] = versions.version_in(p.trace, nodes=tree.select(p.trace.nodes, "//item"))
-    p.bound["out"] = versions.version_out(p.trace, nodes=tree.select(p.trace.nodes, "//gfx"))
-    return edges.minus(p.bound["into"], edges.sources(p.run("into ->> out")))
-
-
-@query("result_types", trail_sql(None, _nodes("node_id = 'gfx:1'"), last="SELECT DISTINCT t AS trace_id, v AS node_id, split_part(v, ':', 1) AS type FROM (SELECT t, src AS v FROM e UNION SELECT t, dst FROM e)"))
-def result_types(spark, sf):
-    p = _planner(spark, sf)
-    return edges.type_of(edges.nodes_of(p.run("* ->> gfx:1")), p.trace)
-
-
-@query("invocation_graph", trail_sql(None, _nodes("node_id = 'gfx:1'"), last="SELECT DISTINCT a.t AS trace_id, a.inv AS earlier, b.inv AS later FROM e a JOIN e b ON a.t = b.t AND a.dst = b.src"))
-def invocation_graph(spark, sf):
-    return edges.invocation_graph(_planner(spark, sf).run("* ->> gfx:1"))
+@query(
+    "paths",
+    trail_sql(_nodes("node_id = 'item:1'"), _nodes("node_id = 'gfx:1'"), last=", p AS (SELECT t, dst AS v, src || '>' || dst AS nodes FROM e UNION ALL SELECT p.t, e.dst, nodes || '>' || e.dst FROM p JOIN e ON p.t = e.t AND p.v = e.src) SELECT t AS trace_id, nodes FROM p"),
+)
+def paths(spark, sf):
+    found = edges.paths(_planner(spark, sf).run("item:1 ->> gfx:1"))
+    return found.select("trace_id", F.array_join("nodes", ">").alias("nodes"))
 
 
 @query("incremental_query", trail_sql(None, _nodes("node_id = 'gfx:1'"), "inv = 'slice:1'", last="SELECT " + EDGES + " FROM e WHERE inv <> 'nothing'"))
@@ -459,111 +434,14 @@ b AS (SELECT *, l - 1 - (o + k) // {w} AS sl, (o + k) % {w} AS sp FROM s),
 x AS (SELECT 'layered-{n}' AS t, 'n' || ((sl * {w} + sp) * {c} + c) AS src, 'f' || c || '.' || l || '.' || (o // {g}) AS inv, 'n' || r AS dst FROM b WHERE sl >= 0)"""
 
 
-def layers_sql(n: int) -> str:
-    c, w, f, g = layered.SIZES[n]
-    return LAYERS.format(n=n, c=c, w=w, f=f, g=g)
-
-
-def _one(v: str, n: int) -> str:
-    return f"SELECT 'layered-{n}' AS t, '{v}' AS v"
-
-
-def _layered_planner(spark: SparkSession, sf: str, n: int, store: str) -> plans.Planner:
-    lineage = layered.sized(spark, sf, n)
-    return plans.Planner(None, plans.plain_store(lineage) if store == "plain" else plans.reduced_store(lineage))
-
-
-def basic_queries(n: int) -> dict[str, tuple[Callable[[plans.Planner], DataFrame], str]]:
-    """The five basic lineage queries on a layered trace, and their SQL."""
-    a, b, c = layered.picked(n)
-    head = layers_sql(n)
-    exists = f"{head}, {_walk('f0', _one(a, n))} SELECT t AS trace_id FROM f0 WHERE v = '{c}' AND v <> '{a}'"
-    three = (
-        f"{head}, {_walk('f0', _one(a, n))}, {_walk('b0', _one(b, n), True)}, {_walk('f1', _one(b, n))}, {_walk('b1', _one(c, n), True)} SELECT DISTINCT {EDGES} FROM x WHERE "
-        "((t, src) IN (SELECT t, v FROM f0) AND (t, dst) IN (SELECT t, v FROM b0)) OR ((t, src) IN (SELECT t, v FROM f1) AND (t, dst) IN (SELECT t, v FROM b1))"
-    )
-    return {
-        "q1": (lambda p: p.run(f"* ->> {c}"), trail_sql(None, _one(c, n), runs=head)),
-        "q2": (lambda p: p.run(f"{a} ->> *"), trail_sql(_one(a, n), None, runs=head)),
-        "q3": (lambda p: p.exists(a, c), exists),
-        "q4": (lambda p: p.run(f"{a} ->> {c}"), trail_sql(_one(a, n), _one(c, n), runs=head)),
-        "q5": (lambda p: p.run(f"{a} ->> {b} ->> {c}"), three),
-    }
-
-
-def _basic(name: str, store: str, n: int, spark: SparkSession, sf: str) -> DataFrame:
-    return basic_queries(n)[name][0](_layered_planner(spark, sf, n, store))
-
-
-for _q in ("q1", "q2", "q3", "q4", "q5"):
-    for _s in ("plain", "reduced"):
-        QUERIES[f"{_q}_{_s}"] = partial(_basic, _q, _s, 1000)
-        ORACLES[f"{_q}_{_s}"] = basic_queries(1000)[_q][1]
-
-
-@query(
-    "trace_stats_layered",
-    layers_sql(1000)
-    + ", "
-    + _walk("d", "SELECT t, src || '>' || dst AS v FROM x").replace("SELECT x.t, x.dst FROM d JOIN x ON d.t = x.t AND d.v = x.src", "SELECT d.t, split_part(d.v, '>', 1) || '>' || x.dst FROM d JOIN x ON d.t = x.t AND split_part(d.v, '>', 2) = x.src")
-    + ", y(t, v, d) AS (SELECT DISTINCT t, src, 0 FROM x WHERE src NOT IN (SELECT dst FROM x) UNION SELECT x.t, x.dst, d + 1 FROM y JOIN x ON y.v = x.src)"
-    + " SELECT 'layered-1000' AS trace_id, (SELECT count(*) FROM (SELECT src FROM x UNION SELECT dst FROM x))::BIGINT AS nodes, (SELECT count(*) FROM x)::BIGINT AS immediate, (SELECT count(*) FROM d)::BIGINT AS transitive, (SELECT max(d) FROM y)::BIGINT AS longest",
-)
-def trace_stats_layered(spark, sf):
-    return measure.trace_stats(layered.sized(spark, sf, 1000))
-
-
-@query("pointer_p1", layers_sql(1000) + " SELECT t AS trace_id, dst AS node, md5(string_agg(src, ',' ORDER BY src)) AS ptr FROM x GROUP BY t, dst")
-def pointer_p1(spark, sf):
-    return reduced.split(plain.pairs_of(layered.sized(spark, sf, 1000)))[0]
-
-
-P12 = layers_sql(1000) + ", p1 AS (SELECT t, dst, md5(string_agg(src, ',' ORDER BY src)) AS ptr FROM x GROUP BY t, dst), p2 AS (SELECT DISTINCT t, ptr, src AS dep FROM p1 JOIN x USING (t, dst))"
-
-
-@query("pointer_p2", P12 + " SELECT t AS trace_id, ptr, dep FROM p2")
-def pointer_p2(spark, sf):
-    return reduced.split(plain.pairs_of(layered.sized(spark, sf, 1000)))[1]
-
-
-@query("factored", P12 + ", m AS (SELECT t, dep, md5(string_agg(ptr, ',' ORDER BY ptr)) AS block FROM p2 GROUP BY t, dep) SELECT t AS trace_id, block, dep FROM m")
-def factored(spark, sf):
-    return reduced.factor(reduced.split(plain.pairs_of(layered.sized(spark, sf, 1000)))[1])[1]
+P12 = ", p1 AS (SELECT t, dst, md5(string_agg(src, ',' ORDER BY src)) AS ptr FROM x GROUP BY t, dst), p2 AS (SELECT DISTINCT t, ptr, src AS dep FROM p1 JOIN x USING (t, dst))"
 
 
+BLOCKS = ", m AS (SELECT t, dep, md5(string_agg(ptr, ',' ORDER BY ptr)) AS block FROM p2 GROUP BY t, dep)"
 POINTERS = P12 + ", h AS (SELECT DISTINCT p2.t, p2.ptr AS src, p1.ptr AS dst FROM p2 JOIN p1 ON p2.t = p1.t AND p2.dep = p1.dst), q AS (SELECT t, src, dst FROM h UNION SELECT q.t, q.src, h.dst FROM q JOIN h ON q.t = h.t AND q.dst = h.src)"
 
 
-@query("pointer_closure", POINTERS + " SELECT t AS trace_id, src AS ptr, dst AS reach_ptr FROM q")
-def pointer_closure(spark, sf):
-    return reduced.close_pointers(*reduced.split(plain.pairs_of(layered.sized(spark, sf, 1000))))
-
-
-@query(
-    "storage_rows",
-    POINTERS
-    + ", "
-    + _walk("d", "SELECT t, src || '>' || dst AS v FROM x").replace("SELECT x.t, x.dst FROM d JOIN x ON d.t = x.t AND d.v = x.src", "SELECT d.t, split_part(d.v, '>', 1) || '>' || x.dst FROM d JOIN x ON d.t = x.t AND split_part(d.v, '>', 2) = x.src")
-    + " SELECT 'plain_immediate' AS name, count(*)::BIGINT AS n_rows FROM x UNION ALL SELECT 'plain_transitive', count(*) FROM d"
-    " UNION ALL SELECT 'p1', count(*) FROM p1 UNION ALL SELECT 'p2', count(*) FROM p2 UNION ALL SELECT 'px', count(*) FROM q",
-)
-def storage_rows(spark, sf):
-    pairs = plain.pairs_of(layered.sized(spark, sf, 1000))
-    return measure.storage_rows(spark, {"plain_immediate": pairs, "plain_transitive": plain.close(pairs), **reduced.build(pairs).tables()})
-
-
-@query("reduced_to_closure", CLOSED.replace(ALL_RUNS, layers_sql(1000)) + " SELECT t AS trace_id, split_part(v, '>', 1) AS src, split_part(v, '>', 2) AS dst FROM d")
-def reduced_to_closure(spark, sf):
-    return reduced.transitive_pairs(reduced.build(plain.pairs_of(layered.sized(spark, sf, 1000))))
-
-
-@query("reduced_to_lineage", layers_sql(1000) + f" SELECT DISTINCT {EDGES} FROM x")
-def reduced_to_lineage(spark, sf):
-    lineage = layered.sized(spark, sf, 1000)
-    return unified.triples_of(reduced.to_pairs(reduced.build(plain.pairs_of(lineage))), lineage)
-
-
-# --- the same on whole tables: all events in traces of each size, and all order runs ------------------
+# --- basic lineage queries and stores: all events in traces of each size, and all order runs -----------
 
 WHOLE_LAYERS = LAYERS[LAYERS.index("s AS") :].replace("'layered-{n}' AS t", "t")
 WHOLE_LAYERS = (
@@ -604,10 +482,14 @@ BASIC: dict[str, Callable[[plans.Planner], DataFrame]] = {
 }
 
 
+#: Stores by the name that queries have them under; naive is the recursive baseline, one round for each step of a path.
+STORES: dict[str, Callable[[DataFrame], plans.Store]] = {"plain": plans.plain_store, "reduced": plans.reduced_store, "naive": partial(plans.plain_store, strategy="frontier")}
+#: Sizes whose naive queries are registered; the others take 80 to 150 rounds a walk, and ``bench.py --shape`` runs them.
+NAIVE = (100, 500)
+
+
 def whole_planner(spark: SparkSession, sf: str, n: int, store: str) -> plans.Planner:
-    lineage = layered.whole(spark, sf, n)
-    made = plans.plain_store(lineage) if store == "plain" else plans.reduced_store(lineage)
-    return plans.Planner(None, made, layered.whole_picked(spark, sf, n))
+    return plans.Planner(None, STORES[store](layered.whole(spark, sf, n)), layered.whole_picked(spark, sf, n))
 
 
 def _whole_basic(name: str, store: str, n: int, spark: SparkSession, sf: str) -> DataFrame:
@@ -616,9 +498,23 @@ def _whole_basic(name: str, store: str, n: int, spark: SparkSession, sf: str) ->
 
 for _n in layered.SIZES:
     for _q, _sql in whole_basic_sql(_n).items():
-        for _s in ("plain", "reduced"):
-            QUERIES[f"{_q}_{_s}_all_{_n}"] = partial(_whole_basic, _q, _s, _n)
-            ORACLES[f"{_q}_{_s}_all_{_n}"] = _sql
+        for _s in STORES:
+            if _s != "naive" or _n in NAIVE:
+                QUERIES[f"{_q}_{_s}_all_{_n}"] = partial(_whole_basic, _q, _s, _n)
+                ORACLES[f"{_q}_{_s}_all_{_n}"] = _sql
+
+
+@query("q3_unreachable_all_500", "SELECT NULL::VARCHAR AS trace_id WHERE false")
+def q3_unreachable(spark, sf):
+    """From the last layer back to the first, and into another component: no path."""
+    p = whole_planner(spark, sf, 500, "reduced")
+    return p.exists("last", "first").unionByName(p.exists("n1", "last"))
+
+
+@query("naive_hybrid_all_100", ORACLES["q1_plain_all_100"])
+def naive_hybrid(spark, sf):
+    return plans.naive_hybrid(whole_planner(spark, sf, 100, "reduced"), "*", "last")
+
 
 D = CLOSED.replace(ALL_RUNS, "")
 Y = (
@@ -630,13 +526,20 @@ Y = (
 #: By name: the operator on lineage, and its SQL after a head that makes x.
 STORED: dict[str, tuple[Callable[[DataFrame], DataFrame], str]] = {
     "trace_stats": (measure.trace_stats, D + Y),
-    "pointer_p1": (lambda x: reduced.split(plain.pairs_of(x))[0], ORACLES["pointer_p1"]),
-    "pointer_p2": (lambda x: reduced.split(plain.pairs_of(x))[1], ORACLES["pointer_p2"]),
-    "factored": (lambda x: reduced.factor(reduced.split(plain.pairs_of(x))[1])[1], ORACLES["factored"]),
-    "pointer_closure": (lambda x: reduced.close_pointers(*reduced.split(plain.pairs_of(x))), ORACLES["pointer_closure"]),
-    "storage_rows": (lambda x: _storage_rows(plain.pairs_of(x)), ORACLES["storage_rows"]),
-    "reduced_to_closure": (lambda x: reduced.transitive_pairs(reduced.build(plain.pairs_of(x))), ORACLES["reduced_to_closure"]),
-    "reduced_to_lineage": (lambda x: unified.triples_of(reduced.to_pairs(reduced.build(plain.pairs_of(x))), x), ORACLES["reduced_to_lineage"]),
+    "pointer_p1": (lambda x: reduced.split(plain.pairs_of(x))[0], " SELECT t AS trace_id, dst AS node, md5(string_agg(src, ',' ORDER BY src)) AS ptr FROM x GROUP BY t, dst"),
+    "pointer_p2": (lambda x: reduced.split(plain.pairs_of(x))[1], P12 + " SELECT t AS trace_id, ptr, dep FROM p2"),
+    "factored": (lambda x: reduced.factor(reduced.split(plain.pairs_of(x))[1])[1], P12 + BLOCKS + " SELECT t AS trace_id, block, dep FROM m"),
+    "factored_p2a": (lambda x: reduced.factor(reduced.split(plain.pairs_of(x))[1])[0], P12 + BLOCKS + " SELECT DISTINCT t AS trace_id, ptr, block FROM p2 JOIN m USING (t, dep)"),
+    "pointer_closure": (lambda x: reduced.close_pointers(*reduced.split(plain.pairs_of(x))), POINTERS + " SELECT t AS trace_id, src AS ptr, dst AS reach_ptr FROM q"),
+    "storage_rows": (
+        lambda x: _storage_rows(plain.pairs_of(x)),
+        POINTERS
+        + D
+        + " SELECT 'plain_immediate' AS name, count(*)::BIGINT AS n_rows FROM x UNION ALL SELECT 'plain_transitive', count(*) FROM d"
+        " UNION ALL SELECT 'p1', count(*) FROM p1 UNION ALL SELECT 'p2', count(*) FROM p2 UNION ALL SELECT 'px', count(*) FROM q",
+    ),
+    "reduced_to_closure": (lambda x: reduced.transitive_pairs(reduced.build(plain.pairs_of(x))), D + " SELECT t AS trace_id, split_part(v, '>', 1) AS src, split_part(v, '>', 2) AS dst FROM d"),
+    "reduced_to_lineage": (lambda x: unified.triples_of(reduced.to_pairs(reduced.build(plain.pairs_of(x))), x), f" SELECT DISTINCT {EDGES} FROM x"),
 }
 
 
@@ -653,7 +556,7 @@ _SOURCES["orders"] = (lambda spark, sf: _expanded(spark, sf).lineage, ALL_RUNS)
 for _where, (_source, _head) in _SOURCES.items():
     for _name, (_, _sql) in STORED.items():
         QUERIES[f"{_name}_{_where}"] = partial(_stored, _name, _source)
-        ORACLES[f"{_name}_{_where}"] = _head + _sql.removeprefix(layers_sql(1000))
+        ORACLES[f"{_name}_{_where}"] = _head + _sql
 
 
 DOC_LINES = "WITH x AS (SELECT DISTINCT 'documents' AS t, md5(unnest(string_split(coalesce(text, ''), chr(10)))) AS src, 'd' || doc_id AS dst FROM documents), p1 AS (SELECT dst, md5(string_agg(src, ',' ORDER BY src)) AS ptr FROM x GROUP BY dst)"
@@ -684,17 +587,198 @@ def star_children(spark, sf):
     return tree.select(star.star_nodes(spark, sf), "/world/region/nation/@name")
 
 
-@query("page_links")
+TEXT = "replace(replace(replace(replace(replace({}, '&lt;', '<'), '&gt;', '>'), '&quot;', chr(34)), '&#39;', chr(39)), '&amp;', '&')"
+#: Pages without what the parser takes as text or skips.
+MARKUP = "SELECT page_id::VARCHAR AS t, regexp_replace(html, '<script[^>]*>.*?</script>|<style[^>]*>.*?</style>|<!--.*?-->', '', 'gs') AS h FROM pages"
+PARAGRAPHS = "regexp_extract_all(h, '<p[ >]')"
+
+
+@query("page_links", f"""SELECT t AS trace_id, {TEXT.format("v")} AS value FROM (SELECT t, unnest(regexp_extract_all(h, '<a\\s[^>]*href="([^"]*)"', 1)) AS v FROM ({MARKUP}))""")
 def page_links(spark, sf):
-    return tree.select(pages.page_runs(spark, sf).nodes, "//a/@href")
+    return tree.select(pages.page_runs(spark, sf).nodes, "//a/@href").select("trace_id", "value")
 
 
-@query("page_paragraphs")
+@query("page_paragraphs", f"SELECT t AS trace_id, len({PARAGRAPHS})::BIGINT AS n FROM ({MARKUP}) WHERE len({PARAGRAPHS}) > 0")
 def page_paragraphs(spark, sf):
-    return tree.select(pages.page_runs(spark, sf).nodes, "//body//p").select("trace_id", "node_id", "value")
+    return tree.select(pages.page_runs(spark, sf).nodes, "//body//p").groupBy("trace_id").agg(F.count("*").alias("n"))
 
 
-@query("page_lineage")
+@query("page_lineage", f"SELECT t AS trace_id, unnest(['extract', 'digest']) AS actor, len({PARAGRAPHS})::BIGINT AS n FROM ({MARKUP}) WHERE len({PARAGRAPHS}) > 0")
 def page_lineage(spark, sf):
     t = pages.page_runs(spark, sf)
-    return plans.Planner(t, plans.plain_store(t.lineage)).run("//p ->> [extract] ->> //digest")
+    found = plans.Planner(t, plans.plain_store(t.lineage)).run("//p ->> [extract] ->> //digest")
+    return found.join(t.invocations, ["trace_id", "inv_id"]).groupBy("trace_id", "actor").agg(F.count("*").alias("n"))
+
+
+# --- traces that branch -----------------------------------------------------------------------------
+
+FORKS = """WITH RECURSIVE ev AS MATERIALIZED (SELECT user_id::VARCHAR AS t, event_type AS a, row_number() OVER (PARTITION BY user_id ORDER BY event_id) AS o,
+  row_number() OVER (PARTITION BY user_id, event_type ORDER BY event_id) AS j FROM events),
+pv AS MATERIALIZED (SELECT *, lag(o) OVER (PARTITION BY t, a ORDER BY o) AS same FROM ev),
+x AS MATERIALIZED (SELECT t, 'e' || (o - 1) AS src, a || ':' || j AS inv, 'e' || o AS dst, a FROM pv WHERE o > 1
+  UNION SELECT t, 'e' || same, a || ':' || j, 'e' || o, a FROM pv WHERE same IS NOT NULL)"""
+
+
+def _moves_sql(moves: str, start: str, ends: str, last: str = "true") -> str:
+    """Edges on paths that take ``moves`` (from, to, type or *) from state 0 at nodes where ``start`` holds to a state in ``ends`` where ``last`` holds, all for v."""
+    return f"""{FORKS}, m(s, e, k) AS (VALUES {moves}),
+f AS (SELECT DISTINCT t, v, 0 AS q FROM (SELECT t, src AS v FROM x) WHERE {start} UNION SELECT x.t, x.dst, m.e FROM f JOIN x ON f.t = x.t AND f.v = x.src JOIN m ON m.s = f.q AND m.k IN ('*', x.a)),
+b AS (SELECT t, v, q FROM f WHERE q IN ({ends}) AND {last} UNION SELECT x.t, x.src, m.s FROM b JOIN x ON b.t = x.t AND b.v = x.dst JOIN m ON m.e = b.q AND m.k IN ('*', x.a))
+SELECT DISTINCT x.t AS trace_id, x.src, x.inv AS inv_id, x.dst FROM x JOIN m ON m.k IN ('*', x.a) JOIN f ON f.t = x.t AND f.v = x.src AND f.q = m.s JOIN b ON b.t = x.t AND b.v = x.dst AND b.q = m.e"""
+
+
+#: Trails whose links differ, and their moves as written by hand.
+FORKED = {
+    "fork_chain": ("[signup] ->> [purchase]", _moves_sql("(0, 0, '*'), (0, 1, 'signup'), (1, 1, '*'), (1, 2, 'purchase')", "true", "2")),
+    "fork_direct": ("[signup] -> [purchase]", _moves_sql("(0, 0, '*'), (0, 1, 'signup'), (1, 2, 'purchase')", "true", "2")),
+    "fork_begins": ("e1 -> [view|click] ->> *", _moves_sql("(0, 1, 'view'), (0, 1, 'click'), (1, 1, '*')", "v = 'e1'", "1")),
+    "fork_ends": ("e1 ->> [error] -> [view] -> *", _moves_sql("(0, 0, '*'), (0, 1, 'error'), (1, 2, 'view')", "v = 'e1'", "2")),
+    "fork_between": ("e2 -> [click] ->> [error] -> e30", _moves_sql("(0, 1, 'click'), (1, 1, '*'), (1, 2, 'error')", "v = 'e2'", "2", "v = 'e30'")),
+    "fork_before": ("e2 ->> [click] -> e30", _moves_sql("(0, 0, '*'), (0, 1, 'click')", "v = 'e2'", "1", "v = 'e30'")),
+    "fork_regex": ("e2 -> [(view|click)+ purchase?] ->> [error]", _moves_sql("(0, 1, 'view'), (0, 1, 'click'), (1, 1, 'view'), (1, 1, 'click'), (1, 2, 'purchase'), (1, 3, '*'), (2, 3, '*'), (3, 3, '*'), (1, 4, 'error'), (2, 4, 'error'), (3, 4, 'error')", "v = 'e2'", "4")),
+    "fork_any": ("[purchase _ purchase]", _moves_sql("(0, 0, '*'), (0, 1, 'purchase'), (1, 2, '*'), (2, 3, 'purchase'), (3, 3, '*')", "true", "3")),
+}
+
+
+def _fork_planner(spark: SparkSession, sf: str, store: str) -> plans.Planner:
+    t = events.event_forks(spark, sf)
+    return plans.Planner(t, STORES[store](t.lineage))
+
+
+def _forked(text: str, store: str, spark: SparkSession, sf: str) -> DataFrame:
+    return _fork_planner(spark, sf, store).ask(text)
+
+
+for _name, (_text, _sql) in FORKED.items():
+    for _s, _tail in (("plain", ""), ("reduced", "_reduced")):
+        QUERIES[_name + _tail], ORACLES[_name + _tail] = partial(_forked, _text, _s), _sql
+for _s in STORES:
+    QUERIES[f"fork_exists_{_s}"] = partial(_forked, "exists(e2 -> [click] ->> [error] -> e30)", _s)
+    ORACLES[f"fork_exists_{_s}"] = "SELECT DISTINCT trace_id FROM (" + FORKED["fork_between"][1] + ")"
+
+
+@query("fork_product", FORKED["fork_regex"][1])
+def fork_product(spark, sf):
+    return plans.run_product(_fork_planner(spark, sf, "plain"), FORKED["fork_regex"][0])
+
+
+FORK_CLOSED = FORKS + ", " + _walk("d", "SELECT t, src || '>' || dst AS v FROM x").replace("SELECT x.t, x.dst FROM d JOIN x ON d.t = x.t AND d.v = x.src", "SELECT d.t, split_part(d.v, '>', 1) || '>' || x.dst FROM d JOIN x ON d.t = x.t AND split_part(d.v, '>', 2) = x.src")
+
+
+@query("incremental_closure", FORK_CLOSED + " SELECT t AS trace_id, count(*)::BIGINT AS n_pairs FROM d GROUP BY t")
+def incremental_closure(spark, sf):
+    """Every third edge arrives later than the others, all over the traces."""
+    pairs = plain.pairs_of(events.event_forks(spark, sf).lineage)
+    late = F.pmod(F.xxhash64("src", "dst"), F.lit(3)) == 0
+    return incremental.append(closure.closure(pairs.where(~late)), pairs.where(late)).groupBy("trace_id").agg(F.count("*").alias("n_pairs"))
+
+
+@query(
+    "cycles",
+    FORKS + ", z AS (SELECT t, max(o) AS n FROM ev WHERE t::BIGINT % 2 = 1 GROUP BY t) SELECT DISTINCT t AS trace_id, src, dst FROM x WHERE t IN (SELECT t FROM z WHERE n > 1) UNION SELECT t, 'e' || n, 'e1' FROM z WHERE n > 1",
+)
+def cycles(spark, sf):
+    """Traces of odd users with an edge from their last event to their first: all their edges lie on cycles."""
+    lineage = events.event_forks(spark, sf).lineage
+    last = lineage.where("CAST(trace_id AS BIGINT) % 2 = 1").groupBy("trace_id").agg(F.max(F.substring("dst", 2, 20).cast("int")).alias("n"))
+    back = last.select("trace_id", F.concat(F.lit("e"), F.col("n").cast("string")).alias("src"), F.lit("e1").alias("dst"))
+    return check.acyclic(lineage.select("trace_id", "src", "dst").unionByName(back))
+
+
+@query("most_used", FORKS + ", u AS (SELECT t, src, count(DISTINCT dst)::BIGINT AS n_targets FROM x GROUP BY t, src), k AS (SELECT *, row_number() OVER (PARTITION BY t ORDER BY n_targets DESC, src)::INT AS rank FROM u) SELECT t AS trace_id, src, n_targets, rank FROM k WHERE rank <= 3")
+def most_used(spark, sf):
+    return measure.most_used(events.event_forks(spark, sf).lineage, 3)
+
+
+@query("lineage_json", FORKS + """ SELECT t AS trace_id, '{"src":"' || src || '","inv_id":"' || inv || '","dst":"' || dst || '"}' AS line FROM x""")
+def lineage_json(spark, sf):
+    return io.to_json(events.event_forks(spark, sf).lineage)
+
+
+@query("lineage_dot", FORKS + """ SELECT t AS trace_id, '"' || src || '" -> "' || dst || '" [label="' || inv || '"];' AS line FROM x""")
+def lineage_dot(spark, sf):
+    return io.to_dot(events.event_forks(spark, sf).lineage)
+
+
+@query("activity", "SELECT date_trunc('hour', ts) AS start, event_type, count(*)::BIGINT AS n_firings FROM events GROUP BY ALL")
+def activity(spark, sf):
+    return capture.activity(io.table(spark, sf, "events"))
+
+
+@query(
+    "sessions",
+    "SELECT user_id, min(ts) AS start, count(*)::BIGINT AS n_events FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, s",
+)
+def sessions(spark, sf):
+    return capture.sessions(io.table(spark, sf, "events"))
+
+
+# --- updates, versions and constraints where they can fail --------------------------------------------
+
+
+def _versions(trace: Trace) -> DataFrame:
+    return trace.flow_out.join(trace.structures, ["trace_id", "struct_id"]).select("trace_id", "inv_id", "version_seq")
+
+
+def _updated(spark: SparkSession, sf: str, flow_mode: str) -> DataFrame:
+    """The order runs' nodes from their input and the deltas of their invocations."""
+    t = runs(spark, sf, flow_mode=flow_mode)
+    given = t.nodes.where("created_by IS NULL").withColumn("dead", F.lit(None).cast("int"))
+    made = t.nodes.where("created_by IS NOT NULL")
+    return nested.apply_updates(given, made, t.deletions, _versions(t)).select("trace_id", "node_id", "created_by", "born", "dead")
+
+
+@query("apply_updates", ALL_RUNS + "SELECT t AS trace_id, node_id, created_by, born, dead FROM n")
+def apply_updates(spark, sf):
+    return _updated(spark, sf, "stage")
+
+
+@query(
+    "apply_updates_serial",
+    ALL_RUNS
+    + ", s AS (SELECT t, inv, (row_number() OVER (PARTITION BY t ORDER BY stage, split_part(inv, ':', 2)::INT) + 1)::INT AS v FROM i)"
+    + " SELECT n.t AS trace_id, node_id, created_by, coalesce(a.v, 1)::INT AS born, b.v AS dead FROM n LEFT JOIN s a ON n.t = a.t AND created_by = a.inv LEFT JOIN s b ON n.t = b.t AND type = 'net' AND b.inv = 'charge:' || split_part(node_id, ':', 2)",
+)
+def apply_updates_serial(spark, sf):
+    return _updated(spark, sf, "serial")
+
+
+@query(
+    "branching_visible",
+    ALL_RUNS + ", a AS (SELECT n.t, node_id, type, 's6.' || g.a AS s, g.a FROM n, g WHERE born <= 5 AND (dead IS NULL OR dead > 5) UNION ALL SELECT n.t, node_id, type, 's6.' || g.a, g.a FROM n JOIN g ON node_id = 'gfx:' || g.a)"
+    " SELECT t AS trace_id, node_id, s AS struct_id, type FROM a WHERE NOT (a < 3 AND node_id = 'range:1')",
+)
+def branching_visible(spark, sf):
+    """Each rendering writes a structure of its own, and the first two delete the range: one node with two deleters, gone on two branches only."""
+    t = runs(spark, sf)
+    branch = F.concat(F.lit("s6."), F.split_part("inv_id", F.lit(":"), F.lit(2)))
+    rendering = F.col("inv_id").startswith("render:")
+    out = t.flow_out.withColumn("struct_id", F.when(rendering, branch).otherwise(F.col("struct_id")))
+    made = t.flow_out.where(rendering).select("trace_id", branch.alias("struct_id"), F.lit(6).alias("version_seq"), F.lit("tree").alias("kind"))
+    gone = t.invocations.where("actor = 'render' AND ordinal < 3").select("trace_id", F.lit("range:1").alias("node_id"), "inv_id")
+    t = t.with_(structures=t.structures.where("version_seq < 6").unionByName(made), flow_out=out, deletions=t.deletions.unionByName(gone))
+    return versions.visible_branching(t, versions.run_outputs(t))
+
+
+@query("lineage_violations", ALL_RUNS + "SELECT t AS trace_id, unnest(['net:1', 'slice:1']) AS src, unnest(['settle:1', 'render:2']) AS inv_id, unnest(['total:1', 'gfx:1']) AS dst, unnest(['source', 'maker']) AS reason FROM r")
+def lineage_violations(spark, sf):
+    """Runs with two more edges: from a node that was deleted before it is read, and one with another node's maker."""
+    t = _expanded(spark, sf)
+    ids = t.structures.where("version_seq = 1").select("trace_id")
+    wrong = [ids.select("trace_id", *[F.lit(v).alias(c) for c, v in zip(("src", "inv_id", "dst"), e, strict=True)]) for e in (("net:1", "settle:1", "total:1"), ("slice:1", "render:2", "gfx:1"))]
+    return check.lineage_sound(t.with_(lineage=t.lineage.unionByName(wrong[0]).unionByName(wrong[1])))
+
+
+@query("scopes_overlap", ALL_RUNS + "SELECT t AS trace_id, 'price:' || j AS one, 'settle:1' AS other FROM l")
+def scopes_overlap(spark, sf):
+    """Prices have lines as their scopes, which are apart; the settlement's is the order, which holds them all."""
+    t = runs(spark, sf)
+    lines = t.nodes.where("type = 'line'").select("trace_id", F.concat(F.lit("price:"), F.split_part("node_id", F.lit(":"), F.lit(2))).alias("inv_id"), "node_id", "ancestors")
+    order = t.nodes.where("type = 'order'").select("trace_id", F.lit("settle:1").alias("inv_id"), "node_id", "ancestors")
+    return check.scopes_overlap(lines.unionByName(order))
+
+
+@query("conforms", ALL_RUNS + "SELECT unnest(['basic', 'firing', 'copy', 'update']) AS model, unnest([NOT shared AND single, NOT shared, NOT shared AND kept = 0, true]) AS allowed FROM (SELECT (SELECT count(*) > 0 FROM (SELECT t, stage FROM i GROUP BY ALL HAVING count(*) > 1)) AS shared, (SELECT max(c) = 1 FROM (SELECT count(*) AS c FROM i GROUP BY t, actor)) AS single, (SELECT count(*) FROM n WHERE dead IS NULL) AS kept)")
+def conforms(spark, sf):
+    t = runs(spark, sf)
+    return spark.createDataFrame([(m, check.conforms(t, m)) for m in ("basic", "firing", "copy", "update")], "model string, allowed boolean")

@@ -36,11 +36,6 @@ def read_trace(spark: SparkSession, folder: str) -> Trace:
     return Trace(**{name: spark.read.schema(ddl).parquet(f"{folder}/{name}") for name, ddl in TABLES.items()})
 
 
-def write_bucketed(rows: DataFrame, name: str, path: str, buckets: int, key: str = "trace_id") -> None:
-    """A table whose later joins on the key move none of its rows."""
-    rows.write.bucketBy(buckets, key).sortBy(key).option("path", path).mode("overwrite").saveAsTable(name)
-
-
 def to_dot(edges: DataFrame) -> DataFrame:
     """A row of graph text for each edge of a lineage result."""
     line = F.concat(F.lit('"'), "src", F.lit('" -> "'), "dst", F.lit('" [label="'), "inv_id", F.lit('"];'))

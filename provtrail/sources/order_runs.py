@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from ..functions import local_id, string_map, weekday
 from ..schema import TABLES, Trace
-from .io import table
+from .io import cut, table
 
 #: The actors by stage, and the axes of the slices.
 ACTORS = ["price", "charge", "settle", "slice", "render"]
@@ -27,7 +27,8 @@ def input_lines(spark: SparkSession, folder: str) -> DataFrame:
     orders = table(spark, folder, "orders").select("o_orderkey", "o_orderstatus", "o_orderpriority")
     parts = table(spark, folder, "part").select(F.col("p_partkey").alias("l_partkey"), "p_brand", "p_type")
     j = F.row_number().over(Window.partitionBy("o_orderkey").orderBy(*ORDER))
-    return lines.withColumn("j", j).join(orders, "o_orderkey").join(parts, "l_partkey", "left").withColumn("trace_id", F.col("o_orderkey").cast("string"))
+    # parts first: the window then finds its rows by order, as the join with orders left them
+    return lines.join(parts, "l_partkey", "left").join(orders, "o_orderkey").withColumn("j", j).withColumn("trace_id", F.col("o_orderkey").cast("string"))
 
 
 def _node(kind: str, n: Column | int, parent: Column | None, path: list, ancestors: list, maker: Column | None, born: int, dead: int | None, leaf: bool, value: Column | None = None, **attrs: Column) -> Column:
@@ -60,15 +61,18 @@ def order_runs(spark: SparkSession, folder: str, n_slices: int = 3, keep: str |
     lines = input_lines(spark, folder).withColumn("kept", F.expr(keep) if keep else F.lit(True))
     net = F.col("l_extendedprice") * (1 - F.col("l_discount"))
     lines = lines.withColumn("net", net).withColumn("chg", F.col("net") * (1 + F.col("l_tax")))
-    k = F.count("*")
-    runs = lines.groupBy("trace_id").agg(
-        k.cast("int").alias("k"),
-        F.sum(F.col("kept").cast("int")).cast("int").alias("kept"),
-        F.first("o_orderpriority").alias("priority"),
-        F.first("o_orderstatus").alias("status"),
-        F.sum(F.when(F.col("kept"), F.col("chg"))).alias("total"),
-        (F.max(F.when(F.col("kept"), F.col("chg"))) - F.min(F.when(F.col("kept"), F.col("chg")))).alias("spread"),
+    run, chg_kept = Window.partitionBy("o_orderkey"), F.when(F.col("kept"), F.col("chg"))
+    lines = lines.withColumns(
+        {
+            "k": F.count("*").over(run).cast("int"),
+            "n_kept": F.sum(F.col("kept").cast("int")).over(run).cast("int"),
+            "total": F.sum(chg_kept).over(run),
+            "spread": F.max(chg_kept).over(run) - F.min(chg_kept).over(run),
+        }
     )
+    # stored once: all tables below are made from it without moving a row
+    lines = cut(lines, "runs")
+    runs = lines.where("j = 1").select("trace_id", "k", F.col("n_kept").alias("kept"), F.col("o_orderpriority").alias("priority"), F.col("o_orderstatus").alias("status"), "total", "spread")
     axes = AXES[:n_slices]
     root, line, summary = F.lit("order:1"), local_id("line", "j"), F.lit("summary:1")
     under = [root, line]

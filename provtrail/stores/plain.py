@@ -8,7 +8,7 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..sources.io import cut
@@ -17,6 +17,8 @@ from .closure import closure
 
 #: Pairs of a trace that one task walks, some 100 bytes each.
 WALKED_PAIRS = 500_000
+#: Rounds after which their nodes become one table.
+MERGE_ROUNDS = 10
 
 
 def pairs_of(lineage: DataFrame) -> DataFrame:
@@ -55,16 +57,20 @@ def _walk(rows: pa.Table) -> Iterator[pa.Table]:
 def reach_frontier(pairs: DataFrame, starts: DataFrame, rounds: list[int] | None = None) -> DataFrame:
     """The recursive traversal, one join a round over all traces at once; ``rounds`` gets the new nodes of each round."""
     seen = new = cut(starts.select("trace_id", "node").distinct(), "frontier")
-    step = pairs.select("trace_id", F.col("src").alias("node"), F.col("dst").alias("next"))
+    step, parts = pairs.select("trace_id", F.col("src").alias("node"), F.col("dst").alias("next")), 0
     while True:
         more = new.join(step, ["trace_id", "node"]).select("trace_id", F.col("next").alias("node")).distinct()
-        new = cut(more.join(seen, ["trace_id", "node"], "left_anti"), "frontier")
-        n = new.count()
+        counted = Observation()
+        new = cut(more.join(seen, ["trace_id", "node"], "left_anti").observe(counted, F.count("*").alias("n")), "frontier")
+        n = counted.get["n"]
         if rounds is not None:
             rounds.append(n)
         if not n:
             return seen
+        parts += 1
         seen = seen.unionByName(new)
+        if parts == MERGE_ROUNDS:  # else each round would read a table of every round before
+            seen, parts = cut(seen, "frontier"), 0
 
 
 def exists_frontier(pairs: DataFrame, a: DataFrame | None, b: DataFrame | None) -> DataFrame:
