@@ -2,12 +2,18 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import visible_in
 from ..schema import EDGE, NODE_KEY, Trace
-from ..sources.io import cut
+from ..sources.io import cut, dropped
+from ..stores.bytrace import by_trace, coded, keyed
+from ..stores.plain import WALKED_PAIRS, sizes_of
 from .unified import read_versions
 
 MODELS = ("basic", "firing", "copy", "update", "unified")
@@ -28,17 +34,48 @@ def updates_only(trace: Trace) -> DataFrame:
     return trace.nodes.groupBy(*NODE_KEY).agg(F.count_distinct(F.coalesce("parent_id", F.lit(""))).alias("n_parents")).where("n_parents > 1")
 
 
-def acyclic(edges: DataFrame) -> DataFrame:
-    """Edges (trace_id, src, dst) that lie on a cycle or after one: what peeling nodes without sources leaves."""
-    edges = cut(edges.select("trace_id", "src", "dst").distinct(), "peel")
-    n = edges.count()
+def _unpeeled(table: pa.Table) -> Iterator[pa.Table]:
+    """Edges of some whole traces whose source never runs out of sources of its own."""
+    _, (trace,) = coded(table.column("trace_id"))
+    names, (src, dst) = coded(table.column("src"), table.column("dst"))
+    nodes, code = np.unique(np.r_[keyed(trace, src, len(names)), keyed(trace, dst, len(names))], return_inverse=True)
+    src, dst = np.split(code, 2)
+    order = np.argsort(src, kind="stable")
+    to, start = dst[order], np.searchsorted(src[order], np.arange(len(nodes) + 1))
+    left = np.bincount(dst, minlength=len(nodes))
+    now, done = np.flatnonzero(left == 0), np.zeros(len(nodes), bool)
+    while len(now):
+        done[now] = True
+        sizes = start[now + 1] - start[now]
+        at = np.repeat(start[now] - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())
+        hit, n = np.unique(to[at], return_counts=True)
+        left[hit] -= n
+        now = hit[left[hit] == 0]
+    yield table.filter(pa.array(~done[src]))
+
+
+def acyclic(edges: DataFrame, most: int = WALKED_PAIRS) -> DataFrame:
+    """Edges (trace_id, src, dst) that lie on a cycle or after one: what peeling nodes without sources leaves.
+
+    Traces of up to ``most`` edges are peeled inside tasks, larger ones in rounds.
+    Rows with a null are left out; an empty table gives an empty result.
+    """
+    edges = cut(edges.select("trace_id", "src", "dst").dropna().distinct(), "peel")
+    sizes = sizes_of(edges, most)
+    schema = "trace_id string, src string, dst string"
+    if sizes.giant is None:
+        return by_trace(edges, sizes.total, _unpeeled, schema)
+    small = by_trace(edges.join(sizes.giant, "trace_id", "left_anti"), sizes.total, _unpeeled, schema)
+    left = cut(edges.join(sizes.giant, "trace_id", "left_semi"), "peel")
+    n = left.count()
     while n:
-        edges = cut(edges.join(edges.select("trace_id", F.col("dst").alias("src")).distinct(), ["trace_id", "src"], "left_semi"), "peel")
-        now = edges.count()
+        before, left = left, cut(left.join(left.select("trace_id", F.col("dst").alias("src")).distinct(), ["trace_id", "src"], "left_semi"), "peel")
+        dropped(before)
+        now = left.count()
         if now == n:
             break
         n = now
-    return edges
+    return small.unionByName(left)
 
 
 def lineage_sound(trace: Trace) -> DataFrame:

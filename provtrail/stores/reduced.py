@@ -14,7 +14,6 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import set_pointer
-from ..schema import EDGE
 from ..sources.io import cut
 from .closure import closure
 
@@ -120,22 +119,6 @@ def exists(store: Reduced, a: DataFrame | None, b: DataFrame | None) -> DataFram
     return own.join(holding, ["trace_id", "ptr"], "left_semi").select("trace_id").unionByName(far.select("trace_id")).distinct()
 
 
-def between(store: Reduced, lineage: DataFrame, a: DataFrame | None, b: DataFrame | None) -> DataFrame:
-    """Edges on a path from a to b (trace_id, node; None: any) by two semi-joins.
-
-    An edge lies on one if its source is in a or its progeny and its target is in
-    b or its ancestors.
-    """
-    edges = lineage.select(*EDGE)
-    if a is not None:
-        a = a.select("trace_id", "node").distinct()
-        edges = edges.join(a.unionByName(progeny(store, a)).distinct().withColumnRenamed("node", "src"), ["trace_id", "src"], "left_semi")
-    if b is not None:
-        b = b.select("trace_id", "node").distinct()
-        edges = edges.join(b.unionByName(ancestors(store, b)).distinct().withColumnRenamed("node", "dst"), ["trace_id", "dst"], "left_semi")
-    return edges.select(*EDGE).distinct()
-
-
 def transitive_pairs(store: Reduced) -> DataFrame:
     """The plain closure that the store stands for."""
     sets = _with_self(store).join(store.p2.select("trace_id", F.col("ptr").alias("reach_ptr"), "dep"), ["trace_id", "reach_ptr"])

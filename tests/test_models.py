@@ -1,6 +1,8 @@
+import random
 import pytest
 from pyspark.sql import functions as F
 
+from provtrail.queries import texts
 from provtrail.operators import baseline, basic, check, firing, measure, nested, tree, unified, versions
 from provtrail.sources import io, layered, order_runs, pages
 from provtrail.sources.events import event_stream
@@ -159,10 +161,12 @@ def test_layers_and_stats(spark):
     assert check.acyclic(edges).isEmpty()
 
 
-def test_growth_and_conciseness():
+def test_growth_and_conciseness(spark):
     line = measure.growth([1, 2, 3, 4], [2, 4, 6, 8])
     assert abs(line["slope"] - 2) < 1e-9 and line["unexplained"] < 1e-9 and abs(line["power"] - 1) < 1e-9
-    assert measure.conciseness({"q": "a ->> b"}, {"q": "x" * 90}) == [("q", 7, 90)]
+    assert [tuple(r) for r in measure.conciseness(spark, {"q": ("a ->> b", "x" * 91)}).collect()] == [("q", 7, 91, 13.0)]
+    shorter = {r.name: r.ratio for r in measure.conciseness(spark, texts()).collect()}
+    assert len(shorter) > 20 and all(r > 1 for r in shorter.values())
 
 
 def test_pages(spark):
@@ -208,3 +212,24 @@ def test_entry_point(spark):
 
     assert set(e.oracle_sql()) <= set(e.queries())
     assert e.entry(spark).columns == ["trace_id", "src", "inv_id", "dst"]
+
+
+def test_cycles_and_longest_paths_in_and_out_of_tasks(spark):
+    rng = random.Random(2)
+    rows, want_cycle, want_long = [], set(), {}
+    for t in range(12):
+        edges = {(a, b) for b in range(1, 9) for a in range(b) if rng.random() < 0.4} | {(0, 1)}
+        depth = {}
+        for b in range(9):
+            depth[b] = max((depth[a] + 1 for a, x in edges if x == b), default=0)
+        want_long[f"t{t}"] = max(depth.values())
+        rows += [(f"t{t}", f"n{a}", f"n{b}") for a, b in edges]
+        if t % 3 == 0:
+            rows += [(f"c{t}", "a", "b"), (f"c{t}", "b", "c"), (f"c{t}", "c", "b"), (f"c{t}", "c", "d"), (f"c{t}", None, "d")]
+            want_cycle |= {(f"c{t}", "b", "c"), (f"c{t}", "c", "b"), (f"c{t}", "c", "d")}
+    df = spark.createDataFrame(rows, "trace_id string, src string, dst string")
+    for most in (1, 1000):
+        assert {tuple(r) for r in check.acyclic(df, most).collect()} == want_cycle
+        got = {r.trace_id: r.longest for r in measure.longest_path(df.where("trace_id LIKE 't%'"), most).collect()}
+        assert got == want_long
+    assert check.acyclic(df.limit(0)).isEmpty() and measure.longest_path(df.limit(0)).isEmpty()
