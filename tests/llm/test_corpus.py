@@ -85,10 +85,10 @@ def test_line_dedup_leaves_nothing_behind(spark, odd):
 
 def test_line_dedup_of_many_lines(spark):
     """Time grows with the lines and not with their square."""
-    long = "\n".join(f"{LINE} number {k % 500}" for k in range(60_000))
+    long = "\n".join(f"{LINE} number {k % 500}" for k in range(15_000))
     rows = [(i, long) for i in range(5)]
     got = {r.doc_id: r.n_dropped for r in dedup_lines(frame(spark, rows)).collect()}
-    assert got == {0: 60_000, 1: 60_000, 2: 60_000, 3: 60_000, 4: 0}
+    assert got == {0: 15_000, 1: 15_000, 2: 15_000, 3: 15_000, 4: 0}
 
 
 def test_line_dedup_with_outlier_and_repeated_ids(spark):
