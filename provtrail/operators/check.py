@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -10,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import visible_in
-from ..schema import EDGE, NODE_KEY, Trace
+from ..schema import EDGE, KEYS, NODE_KEY, Trace
 from ..sources.io import cut, dropped
 from ..stores.bytrace import by_trace, coded, keyed
 from ..stores.plain import WALKED_PAIRS, sizes_of
@@ -19,6 +20,15 @@ from .unified import read_versions
 MODELS = ("basic", "firing", "copy", "update", "unified")
 
 
+def null_ids(trace: Trace) -> DataFrame:
+    """(name, n_rows) of the tables that have rows without an id."""
+    parts = []
+    for name, rows in trace.tables().items():
+        missing = reduce(lambda a, b: a | b, [F.col(c).isNull() for c in KEYS[name]])
+        parts.append(rows.agg(F.count(F.when(missing, 1)).alias("n_rows")).select(F.lit(name).alias("name"), "n_rows"))
+    return reduce(DataFrame.unionByName, parts).where("n_rows > 0")
+
+
 def single_writer(flow_out: DataFrame) -> DataFrame:
     """Structures that several invocations wrote."""
     return flow_out.groupBy("trace_id", "struct_id").agg(F.count_distinct("inv_id").alias("n_writers")).where("n_writers > 1")

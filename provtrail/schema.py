@@ -2,6 +2,10 @@
 
 All tables carry ``trace_id``; local ids are unique inside a trace, and every key
 starts with the trace, so work on many traces is one set of joins.
+
+Ids are not null (``KEYS``); ``check.null_ids`` finds rows that break this, which
+joins leave out. Repeated rows of lineage count once wherever edges are a result.
+Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -27,6 +31,18 @@ TABLES = {
 }
 
 
+#: Columns of each table that are never null.
+KEYS = {
+    "structures": ["trace_id", "struct_id", "version_seq"],
+    "invocations": ["trace_id", "inv_id", "actor"],
+    "flow_in": ["trace_id", "struct_id", "inv_id"],
+    "flow_out": ["trace_id", "inv_id", "struct_id"],
+    "nodes": ["trace_id", "node_id", "type", "ancestors", "born"],
+    "deletions": ["trace_id", "node_id", "inv_id"],
+    "lineage": ["trace_id", "src", "inv_id", "dst"],
+}
+
+
 @dataclass(frozen=True)
 class Trace:
     """Tables of one or many traces; ``lineage.dst`` was derived from ``lineage.src`` by ``inv_id``."""

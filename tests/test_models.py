@@ -233,3 +233,23 @@ def test_cycles_and_longest_paths_in_and_out_of_tasks(spark):
         got = {r.trace_id: r.longest for r in measure.longest_path(df.where("trace_id LIKE 't%'"), most).collect()}
         assert got == want_long
     assert check.acyclic(df.limit(0)).isEmpty() and measure.longest_path(df.limit(0)).isEmpty()
+
+
+def test_empty_traces_and_rows_without_ids(spark):
+    from provtrail.operators import edges as ops
+    from provtrail.plans import planner as plans
+
+    empty = trace_of(spark, [])
+    assert check.null_ids(empty).isEmpty() and versions.version_in(empty).isEmpty() and unified.expand(empty).isEmpty() and unified.compact(empty).isEmpty()
+    assert tree.select(empty.nodes, "//a/b[c='d']").isEmpty() and nested.deleters(empty).isEmpty() and nested.as_copy(empty).isEmpty()
+    assert baseline.coarse_structures(empty).isEmpty() and baseline.blanket_counts(empty).isEmpty() and baseline.transformer_counts(empty).isEmpty()
+    for store in (plans.plain_store, plans.reduced_store):
+        p = plans.Planner(empty, store(empty.lineage))
+        assert p.ask("sources(* ->> [a] -> b)").isEmpty() and p.ask("exists(a ->> b)").isEmpty() and p.ask("(//x @in) - y").isEmpty()
+    odd = [("a", "i:1", "b"), ("a", "i:1", "b"), (None, "i:1", "b"), ("b", None, "c"), ("b", "j:1", "c")]
+    t = trace_of(spark, [e for e in odd if e[1]]).with_(lineage=spark.createDataFrame([("t", *e) for e in odd], empty.lineage.schema))
+    assert {(r.name, r.n_rows) for r in check.null_ids(t).collect()} == {("lineage", 2)}
+    clean = t.lineage.dropna()
+    for store in (plans.plain_store, plans.reduced_store):
+        found = plans.Planner(t, store(clean)).ask("a ->> c")
+        assert found.count() == 2 and edge_set(found) == {("a", "i:1", "b"), ("b", "j:1", "c")} and node_set(ops.sinks(found)) == {"c"}
