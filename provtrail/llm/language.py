@@ -55,6 +55,14 @@ class LanguageModel:
     base: np.ndarray
     cache: dict[str, int] = field(default_factory=dict)
     table: np.ndarray | None = None
+    #: all logs as a table, where that is small
+    dense: np.ndarray | None = None
+
+    def __post_init__(self) -> None:
+        n = len(self.at) - 1
+        if n * len(self.langs) <= CACHE_CELLS:
+            self.dense = np.repeat(self.base, [len(self.words), n - len(self.words)], axis=0)
+            self.dense[np.repeat(np.arange(n), np.diff(self.at)), self.lang] = self.log
 
     @classmethod
     def from_counts(cls, rows: list[tuple[str, str, str, int]]) -> LanguageModel:
@@ -84,6 +92,9 @@ class LanguageModel:
 
     def add(self, total: np.ndarray, row: int, kind: int) -> None:
         """Add the logs of a key to those of a text."""
+        if self.dense is not None:
+            total += self.dense[row]
+            return
         i, j = self.at[row], self.at[row + 1]
         total += self.base[kind]
         which = self.lang[i:j]
@@ -106,6 +117,8 @@ class LanguageModel:
         found = self.words.get(word)
         if found is None:
             return self.unseen(word)
+        if self.dense is not None:
+            return self.dense[found]
         total = np.zeros(len(self.langs))
         self.add(total, found, 0)
         return total
@@ -225,4 +238,5 @@ def language_of(docs: DataFrame, model: LanguageModel, text_col: str = "text") -
                     out += found
             yield pa.StructArray.from_arrays([pa.array(langs, pa.string()), pa.array(scores, pa.float64())], ["lang", "score"])
 
-    return predict(F.col(text_col).cast("string"))
+    # else a filter and a projection on the result would each predict
+    return predict.asNondeterministic()(F.col(text_col).cast("string"))

@@ -611,11 +611,22 @@ def test_language_equals_brute_force(spark):
     assert [g for g, _ in got] == [w for w, _ in want] and [s for _, s in got] == pytest.approx([s for _, s in want], rel=1e-9)
 
 
+def test_table_and_entries_agree(monkeypatch):
+    rng = random.Random(1)
+    rows = [(x, kind, key, rng.randint(1, 9)) for x in "abc" for kind in ("word", "gram") for key in rng.sample(["ab", "cd", "e", "fg", "a", "b"], 4)]
+    texts = ["ab cd xx", "e abfg cd", "gg", "1 2"]
+    table = language.LanguageModel.from_counts(rows)
+    monkeypatch.setattr(language, "CACHE_CELLS", 10)
+    entries = language.LanguageModel.from_counts(rows)
+    assert table.dense is not None and entries.dense is None
+    assert table.predict(texts)[0] == entries.predict(texts)[0] and table.predict(texts)[1] == pytest.approx(entries.predict(texts)[1])
+
+
 def test_many_languages_stay_sparse():
     spelt = lambda k, i: "".join(chr(97 + int(c)) for c in f"{k:03}{i:02}")
     rows = [(f"l{k:03}", kind, spelt(k, i), 5) for k in range(200) for i in range(20) for kind in ("word", "gram")]
     model = language.LanguageModel.from_counts(rows)
-    assert len(model.log) == len(rows) and model.predict([f"{spelt(150, 3)} {spelt(150, 4)}"])[0] == ["l150"]
+    assert len(model.log) == len(rows) and model.dense is not None and model.predict([f"{spelt(150, 3)} {spelt(150, 4)}"])[0] == ["l150"]
 
 
 def test_language(spark, odd, none):
