@@ -2,11 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import local_id
 from ..schema import NODE_KEY, Trace
+from ..stores.bytrace import Coded, Packed, latest, matches
 
 
 def creators(trace: Trace) -> DataFrame:
@@ -42,6 +47,28 @@ def apply_updates(nodes: DataFrame, inserts: DataFrame, deletions: DataFrame, ve
     return all_nodes.join(first, NODE_KEY, "left").withColumn("dead", F.least("dead", "gone")).drop("gone").select(*nodes.columns)
 
 
+def _updated(x: Coded) -> Iterator[pa.Table]:
+    """``apply_updates`` on whole traces: their nodes, with versions from makers and deleters alone."""
+    born = np.where(x.maker < 0, x.born, latest(x.key(x.node_trace, x.maker), x.firing, x.wrote))
+    never = np.iinfo(np.int64).max
+    wrote = latest(x.deleter, x.firing, x.wrote)
+    gone, wrote = x.gone[wrote >= 0], wrote[wrote >= 0]
+    dead = np.full(len(x.node), never)
+    own, deletion = matches(x.node_key(), gone)
+    np.minimum.at(dead, own, wrote[deletion])
+    pair, deletion = matches(x.key(x.node_trace[x.below], x.above), gone)
+    np.minimum.at(dead, x.below[pair], wrote[deletion])
+    there = born >= 0
+    out = x.named(x.node_trace[there], node_id=x.node[there], created_by=x.maker[there])
+    out = out.append_column("born", pa.array(born[there], pa.int32()))
+    yield out.append_column("dead", pa.array(np.where(dead == never, -1, dead)[there], pa.int32(), mask=dead[there] == never))
+
+
+def apply_updates_packed(runs: Packed) -> DataFrame:
+    """``apply_updates`` of traces that lie together: given nodes, then what makers insert and deleters take away."""
+    return runs.then(_updated).frame("trace_id string, node_id string, created_by string, born int, dead int")
+
+
 def as_copy(trace: Trace) -> DataFrame:
     """Nodes under copy semantics: every version has nodes of its own.
 
