@@ -1,13 +1,17 @@
 """Whole runs inside tasks, against the operators on tables."""
 
+import random
 from collections import Counter
 
+import numpy as np
 import pytest
 
 import __spark_entry__ as entry
 from provtrail import queries
 from provtrail.operators import check, nested, unified
 from provtrail.sources import order_runs
+from provtrail.stores import closure
+from provtrail.stores.bytrace import packed_of
 
 SF = "/root/testdata/sf0.001"
 
@@ -53,3 +57,32 @@ def test_updates_of_packed_runs(spark, mode, keep):
     t = order_runs.order_runs(spark, SF, flow_mode=mode, keep=keep)
     columns = ["trace_id", "node_id", "created_by", "born", "dead"]
     assert rows_of(nested.apply_updates_packed(order_runs.packed_runs(spark, SF, flow_mode=mode, keep=keep))) == rows_of(t.nodes.select(*columns))
+
+
+@pytest.mark.parametrize("doubling", [False, True])
+@pytest.mark.parametrize("n", [5, 70, 300])
+def test_closed_codes(n, doubling, monkeypatch):
+    monkeypatch.setattr(closure, "BLOCK_BYTES", 4000)  # several blocks of targets
+    rng = random.Random(n)
+    rows = {(t, rng.randrange(n), rng.randrange(n)) for t in range(4) for _ in range(n)}  # cycles too
+    t, s, d = (np.array(c, np.int64) for c in zip(*rows, strict=True))
+    true = set()
+    for k in range(4):
+        out = {a: {y for x, y in ((r[1], r[2]) for r in rows if r[0] == k) if x == a} for a in range(n)}
+        for a in range(n):
+            seen, todo = set(), list(out[a])
+            while todo:
+                if (b := todo.pop()) not in seen:
+                    seen.add(b)
+                    todo += out[b]
+            true |= {(k, a, b) for b in seen}
+    got = [r for part in closure.close_codes(t, s, d, n, doubling) for r in zip(*(c.tolist() for c in part), strict=True)]
+    assert len(got) == len(set(got)) and set(got) == true
+    assert closure.count_codes(t, s, d, n, 4, doubling).tolist() == [sum(r[0] == k for r in true) for k in range(4)]
+
+
+@pytest.mark.parametrize("name", ["closure_order_runs", "closure_doubling"])
+def test_closures_of_runs_are_counted_where_they_lie(spark, name):
+    made = entry.queries()[name](spark, SF)
+    assert packed_of(made) is not None
+    assert rows_of(made) == rows_of(closure.closure(unified.expand(order_runs.order_runs(spark, SF))).groupBy("trace_id").count())
