@@ -9,8 +9,9 @@ import pytest
 import __spark_entry__ as entry
 from provtrail import queries
 from provtrail.operators import check, nested, unified
+from provtrail.schema import TABLES
 from provtrail.sources import order_runs
-from provtrail.stores import closure
+from provtrail.stores import closure, reduced
 from provtrail.stores.bytrace import packed_of
 
 SF = "/root/testdata/sf0.001"
@@ -86,3 +87,19 @@ def test_closures_of_runs_are_counted_where_they_lie(spark, name):
     made = entry.queries()[name](spark, SF)
     assert packed_of(made) is not None
     assert rows_of(made) == rows_of(closure.closure(unified.expand(order_runs.order_runs(spark, SF))).groupBy("trace_id").count())
+
+
+@pytest.mark.parametrize("name", ["factored_orders", "factored_p2a_orders", "pointer_closure_orders", "reduced_to_closure_orders", "reduced_to_lineage_orders"])
+def test_stores_of_runs_are_made_where_they_lie(spark, name):
+    assert packed_of(entry.queries()[name](spark, SF)) is not None
+
+
+@pytest.mark.parametrize("what", list(reduced.GIVEN))
+def test_stores_inside_tasks(spark, what):
+    rng = random.Random(2)
+    rows = [(t, f"n{a}", f"i{b % 3}", f"n{b}") for t in ("t", "u") for b in range(12) for a in range(b) if rng.random() < 0.3]
+    lineage = spark.createDataFrame([*rows, *rows[:5]], TABLES["lineage"])
+    made = reduced.given(lineage, what)
+    assert "MapInArrow" in made._jdf.queryExecution().toString()
+    assert rows_of(made) == rows_of(reduced._by_joins(lineage, what).select(*made.columns))
+    assert reduced.given(lineage.limit(0), what).isEmpty()
