@@ -5,13 +5,14 @@ from collections import Counter
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from provtrail import queries
 from provtrail.operators import check, nested, unified
 from provtrail.schema import TABLES
 from provtrail.sources import order_runs
-from provtrail.stores import closure, reduced
+from provtrail.stores import closure, incremental, reduced
 from provtrail.stores.bytrace import packed_of
 
 SF = "/root/testdata/sf0.001"
@@ -103,3 +104,13 @@ def test_stores_inside_tasks(spark, what):
     assert "MapInArrow" in made._jdf.queryExecution().toString()
     assert rows_of(made) == rows_of(reduced._by_joins(lineage, what).select(*made.columns))
     assert reduced.given(lineage.limit(0), what).isEmpty()
+
+
+@pytest.mark.parametrize("most", [3, 1000])
+def test_late_pairs_inside_tasks(spark, most, monkeypatch):
+    monkeypatch.setattr(incremental, "APPENDED_PAIRS", most)
+    rng = random.Random(5)
+    rows = [(t, f"n{a}", f"n{b}") for t in ("t", "u") for b in range(12) for a in range(b) if rng.random() < (0.3 if t == "t" else 0.05)]
+    pairs = spark.createDataFrame([*rows, ("t", "n9", "n2")], "trace_id string, src string, dst string")
+    got = incremental.append_counts(pairs, F.pmod(F.xxhash64("src", "dst"), F.lit(3)) == 0)
+    assert rows_of(got) == rows_of(closure.closure(pairs).groupBy("trace_id").count())
