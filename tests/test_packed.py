@@ -114,3 +114,10 @@ def test_late_pairs_inside_tasks(spark, most, monkeypatch):
     pairs = spark.createDataFrame([*rows, ("t", "n9", "n2")], "trace_id string, src string, dst string")
     got = incremental.append_counts(pairs, F.pmod(F.xxhash64("src", "dst"), F.lit(3)) == 0)
     assert rows_of(got) == rows_of(closure.closure(pairs).groupBy("trace_id").count())
+
+
+def test_hardwired_design_follows_the_lines(spark):
+    got = entry.queries()["hardwired_design"](spark, SF)
+    k = order_runs.order_runs(spark, SF).nodes.where("type = 'line'").groupBy("trace_id").count().collect()
+    true = Counter(x for r in k for x in ((2 * r["count"] + 7, "hardwired", r.trace_id, 3 * r["count"] + 6), (7, "collections", r.trace_id, 6)))
+    assert rows_of(got) == true
