@@ -87,3 +87,12 @@ def test_small_traces_get_their_store_inside_tasks(spark, monkeypatch):
     for text in ("* ->> n8", "n0 ->> *", "n1 ->> [i:2] ->> *", "[i:1|i:2] -> [i:3]", "n0 -> n1"):
         assert rows_of(small.run(text)) == rows_of(walked.run(text)), text
         assert rows_of(small.exists(text)) == rows_of(walked.exists(text)), text
+
+
+@pytest.mark.parametrize("name", ["q5_reduced_all_3000"])
+def test_layered_traces_read_events_only(spark, name):
+    df = entry.queries()[name](spark, SF)
+    plan = df._jdf.queryExecution().toString()
+    assert "MapInArrow" in plan and "provtrail-" not in plan  # no table of lineage or pointers is written
+    got = rows_of(df)
+    assert got and got == rows_of(entry.queries()[name.replace("reduced", "plain")](spark, SF))
