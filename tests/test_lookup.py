@@ -89,7 +89,7 @@ def test_small_traces_get_their_store_inside_tasks(spark, monkeypatch):
         assert rows_of(small.exists(text)) == rows_of(walked.exists(text)), text
 
 
-@pytest.mark.parametrize("name", ["q5_reduced_all_3000"])
+@pytest.mark.parametrize("name", ["q5_reduced_all_3000", "q2_reduced_all_3000"])
 def test_layered_traces_read_events_only(spark, name):
     df = entry.queries()[name](spark, SF)
     plan = df._jdf.queryExecution().toString()
