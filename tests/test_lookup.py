@@ -4,11 +4,12 @@ import random
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 import __spark_entry__ as entry
 from provtrail.plans import planner as plans
-from provtrail.stores import bits
+from provtrail.stores import bits, reduced
 from provtrail.stores.bits import Lookups
 
 from .helpers import trace_of
@@ -57,6 +58,17 @@ def test_sets_with_equal_sums_stay_apart(monkeypatch):
     assert x.n_ptrs == 2 and x.ptr[0] == x.ptr[2] != x.ptr[1]
 
 
+@pytest.mark.parametrize("n", [20, 700])
+def test_closures_need_no_pointer_rows(n, monkeypatch):
+    """The closure of whole traces comes from bits: no pointer gets a name, and no pair of pointers a row."""
+    monkeypatch.delattr(reduced, "InTask")
+    rows = [(t, f"n{b - k}", f"n{b}") for t in "tu" for b in range(n) for k in (1, 3) if b >= k]
+    table = pa.table(dict(zip(("trace_id", "src", "dst"), (list(c) for c in zip(*rows, strict=True)), strict=True)))
+    got = [tuple(r.values()) for part in reduced._Given("closure")(table) for r in part.to_pylist()]
+    true = {(t, f"n{a}", f"n{b}") for t in "tu" for b in range(n) for a in range(b)}
+    assert len(got) == len(true) and set(got) == true
+
+
 def moves_only_lines(spark, name):
     before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
