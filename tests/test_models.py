@@ -2,7 +2,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from provtrail.queries import texts
+from provtrail.queries import QUERIES, run_texts, texts
 from provtrail.operators import baseline, basic, check, firing, measure, nested, tree, unified, versions
 from provtrail.sources import io, layered, order_runs, pages
 from provtrail.sources.events import event_stream
@@ -169,6 +169,15 @@ def test_growth_and_conciseness(spark):
     assert len(shorter) > 20 and all(r > 1 for r in shorter.values())
 
 
+def test_conciseness_of_runs(spark):
+    runs = spark.createDataFrame([(4, "1-URGENT"), (4, "1-URGENT"), (10, "5-LOW")], "k long, m string")
+    got = measure.conciseness_of_runs(runs, {"q": ("item:{k} {m}", "'item:{k}' and m = '{m}' {m}"), "r": ("ab", "abcd")})
+    assert {tuple(r) for r in got.collect()} == {("q", 3, 43, 103, 103 / 43), ("r", 3, 6, 12, 2.0)}
+    assert set(run_texts()) == set(texts()) and "item:{k} ->> *" == run_texts()["w08"][0] and "m = '{m}'" in run_texts()["w15"][1]
+    whole = QUERIES["conciseness"](spark, "/root/testdata/sf0.001")
+    assert "lineitem" in whole._jdf.queryExecution().toString() and all(r.ratio > 1 and r.n_runs > 1000 for r in whole.collect())
+
+
 def test_pages(spark):
     t = pages.page_runs(spark, SF)
     assert check.node_single_writer(t).isEmpty() and check.updates_only(t).isEmpty()
