@@ -108,3 +108,7 @@ def test_layered_traces_read_events_only(spark, name):
     assert "MapInArrow" in plan and "provtrail-" not in plan  # no table of lineage or pointers is written
     got = rows_of(df)
     assert got and got == rows_of(entry.queries()[name.replace("reduced", "plain")](spark, SF))
+
+
+def test_invocations_of_result_is_looked_up_where_runs_lie(spark):
+    moves_only_lines(spark, "invocations_of_result_reduced")
