@@ -112,3 +112,7 @@ def test_layered_traces_read_events_only(spark, name):
 
 def test_invocations_of_result_is_looked_up_where_runs_lie(spark):
     moves_only_lines(spark, "invocations_of_result_reduced")
+
+
+def test_w07_is_looked_up_where_runs_lie(spark):
+    moves_only_lines(spark, "w07_reduced")
