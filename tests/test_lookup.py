@@ -116,3 +116,7 @@ def test_invocations_of_result_is_looked_up_where_runs_lie(spark):
 
 def test_w07_is_looked_up_where_runs_lie(spark):
     moves_only_lines(spark, "w07_reduced")
+
+
+def test_step_is_looked_up_where_runs_lie(spark):
+    moves_only_lines(spark, "step_reduced")
