@@ -120,3 +120,7 @@ def test_w07_is_looked_up_where_runs_lie(spark):
 
 def test_step_is_looked_up_where_runs_lie(spark):
     moves_only_lines(spark, "step_reduced")
+
+
+def test_step_via_is_looked_up_where_runs_lie(spark):
+    moves_only_lines(spark, "step_via_reduced")
