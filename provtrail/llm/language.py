@@ -224,6 +224,11 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
 
 
 def language_of(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> Column:
+    """The predicted language as a column of docs."""
+    return prediction_of(docs, model, text_col)["lang"]
+
+
+def prediction_of(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> Column:
     """The predicted language and its posterior probability as a column (lang, score) of docs."""
     shared = docs.sparkSession.sparkContext.broadcast(model.parts())
 
