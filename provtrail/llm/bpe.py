@@ -4,7 +4,8 @@ A partition's distinct words are laid end to end as symbols. An index maps each
 pair that has a merge rank to all positions where it stands. Active ranks are
 taken in ascending order; a rank's positions are merged together and the lists
 of the pairs to the left and right are updated. Words known from earlier batches
-are looked up, so the work follows the distinct words rather than the text.
+are looked up, so the work follows the distinct words rather than the text. The
+ids of a word are held as bytes, four for each, and places as 32-bit numbers.
 
 The vocabulary file, normaliser and word splitting are the tokenizer file's own.
 Texts are cut at blanks, tabs and line feeds first: no normalisation, special
@@ -16,9 +17,8 @@ from __future__ import annotations
 import heapq
 import json
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from functools import lru_cache
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -27,9 +27,9 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_of, tidied
+from .common import text_of, tidied, trimmed
 
-#: Words kept by a Python worker between batches, about 250 bytes each.
+#: Words kept by a Python worker between batches, about 200 bytes each.
 CACHE_WORDS = 150_000
 #: Bytes of text that share a pair index; a smaller number takes less memory and more time.
 PART_BYTES = 28_000_000
@@ -105,25 +105,25 @@ class PairIndexEncoder:
         self.tokens = {i: t for t, i in vocab.items()} | {i: t for t, i in special.items()}
         self.base = len(vocab) + len(special)
         # first symbols of a word: its characters, the last with the suffix; -1 where the vocabulary has none
-        self.inner = np.array([vocab.get(chr(c), -1) for c in range(0xD7FF)], np.int64)
-        self.final = np.array([vocab.get(chr(c) + suffix, -1) for c in range(0xD7FF)], np.int64)
+        self.inner = np.array([vocab.get(chr(c), -1) for c in range(0xD7FF)], np.int32)
+        self.final = np.array([vocab.get(chr(c) + suffix, -1) for c in range(0xD7FF)], np.int32)
         merges = [m if isinstance(m, list) else m.split(" ") for m in spec["model"]["merges"]]
         pairs = np.array([(vocab[a], vocab[b], vocab[a + b]) for a, b in merges], dtype=np.int64).reshape(-1, 3)
-        self.left, self.right, self.made = pairs.T
-        keys = self.left * self.base + self.right
+        self.left, self.right, self.made = pairs.astype(np.int32).T
+        keys = pairs[:, 0] * self.base + pairs[:, 1]
         keys, first = np.unique(keys, return_index=True)  # the first of equal pairs has the lower rank
-        self.keys, self.ranks = keys, first
-        self.cache: dict[str, tuple[int, ...]] = {"": ()}
+        self.keys, self.ranks = keys, first.astype(np.int32)
+        self.cache: dict[str, bytes] = {"": b""}
 
     def rank_of(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         """Merge rank of each pair, or -1."""
         if not len(self.keys):
-            return np.full(len(left), -1)
+            return np.full(len(left), -1, np.int32)
         key = left.astype(np.int64) * self.base + right
         at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
-        return np.where(self.keys[at] == key, self.ranks[at], -1)
+        return np.where(self.keys[at] == key, self.ranks[at], np.int32(-1))
 
-    def merge(self, words: list[str]) -> list[tuple[int, ...]]:
+    def merge(self, words: list[str]) -> list[bytes]:
         """Ids of each word, by the pair occurrence index over all of them."""
         code = np.minimum(np.frombuffer("".join(words).encode("utf-32-le"), "<u4"), len(self.inner) - 1)
         sizes = np.fromiter(map(len, words), np.int64, len(words))
@@ -136,7 +136,7 @@ class PairIndexEncoder:
         n = len(sym)
         ends = np.cumsum(sizes)
         starts = ends - sizes
-        nxt, prv = np.arange(1, n + 1), np.arange(-1, n - 1)
+        nxt, prv = np.arange(1, n + 1, dtype=np.int32), np.arange(-1, n - 1, dtype=np.int32)
         nxt[ends[sizes > 0] - 1] = -1
         prv[starts[sizes > 0]] = -1
         alive = np.ones(n, bool)
@@ -158,7 +158,7 @@ class PairIndexEncoder:
                     index[r] = [part]
                     heapq.heappush(active, r)
 
-        enter(np.flatnonzero(nxt >= 0))
+        enter(np.flatnonzero(nxt >= 0).astype(np.int32))
         while active:
             r = heapq.heappop(active)
             lists = index.pop(r)
@@ -172,7 +172,7 @@ class PairIndexEncoder:
                     if p != last:
                         taken.append(p)
                         last = int(nxt[p])
-                at = np.array(taken, np.int64)
+                at = np.array(taken, np.int32)
             if not len(at):
                 continue
             gone = nxt[at]
@@ -183,19 +183,19 @@ class PairIndexEncoder:
             prv[after[after >= 0]] = at[after >= 0]
             before = prv[at]
             enter(np.unique(np.concatenate([before[before >= 0], at[after >= 0]])))
-        ids = sym[alive].tolist()
-        kept = np.r_[0, np.cumsum(alive)]
-        return [tuple(ids[i:j]) for i, j in zip(kept[starts].tolist(), kept[ends].tolist(), strict=True)]
+        ids = sym[alive].tobytes()
+        kept = 4 * np.r_[0, np.cumsum(alive)]
+        return [ids[i:j] for i, j in zip(kept[starts].tolist(), kept[ends].tolist(), strict=True)]
 
-    def learn(self, new: set[str]) -> dict[str, tuple[int, ...]]:
+    def learn(self, new: set[str]) -> dict[str, bytes]:
         """Ids of chunks that the cache doesn't hold."""
         split = {c: self.splitter.words(c) for c in new}
         words = list({w for found in split.values() for w in found if w.__class__ is str})
         ids = dict(zip(words, self.merge(words), strict=True)) if words else {}
-        ids |= {i: (i,) for i in self.splitter.special.values()}
-        return {c: ids[found[0]] if len(found) == 1 else tuple(chain.from_iterable(map(ids.__getitem__, found))) for c, found in split.items()}
+        ids |= {i: np.int32(i).tobytes() for i in self.splitter.special.values()}
+        return {c: ids[found[0]] if len(found) == 1 else b"".join(map(ids.__getitem__, found)) for c, found in split.items()}
 
-    def prepared(self, texts: list[str | None]) -> dict[str, tuple[int, ...]]:
+    def prepared(self, texts: Iterable[str | None]) -> dict[str, bytes]:
         """Ids of every chunk in the texts; they go through one pair index together."""
         new: set[str] = set()
         for text in texts:
@@ -208,10 +208,10 @@ class PairIndexEncoder:
         self.cache.update(list(more.items())[: max(0, room)])
         return self.cache | more
 
-    def encode(self, texts: list[str | None], known: dict[str, tuple[int, ...]] | None = None) -> list[np.ndarray]:
+    def encode(self, texts: list[str | None], known: dict[str, bytes] | None = None) -> list[np.ndarray]:
         """Ids of each text; None is an empty one. known: what ``prepared`` gave for them."""
         get = (self.prepared(texts) if known is None else known).__getitem__
-        return [np.fromiter(chain.from_iterable(map(get, chunks(t))), np.int32) for t in texts]
+        return [np.frombuffer(b"".join(map(get, chunks(t))), np.int32) for t in texts]
 
     def decode(self, ids: np.ndarray) -> str:
         """Tokens joined with blanks, as for a file without a decoder."""
@@ -228,9 +228,12 @@ def encoded(batches: Iterator[pa.RecordBatch], path: str, part_bytes: int) -> It
     enc = encoder(path)
     for whole in batches:
         for part in slices(whole, "text", part_bytes):
-            known = enc.prepared(part.column("text").to_pylist())
+            known = enc.prepared(t for batch in slices(part, "text", 2_000_000) for t in batch.column("text").to_pylist())
+            trimmed()  # of what the index took, before results are made
             for batch in slices(part, "text", 2_000_000):
                 yield batch, enc.encode(batch.column("text").to_pylist(), known), enc
+            del known
+            trimmed()
 
 
 @lru_cache(maxsize=2)

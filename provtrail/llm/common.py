@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from ..sources.io import cut as written
 from ..sources.io import dropped, new_path
 
-__all__ = ["written", "dropped", "new_path", "text_of", "ascii_lower", "alnum_words", "tidied", "SPACE", "NOT_ALNUM"]
+__all__ = ["written", "dropped", "new_path", "text_of", "ascii_lower", "alnum_words", "tidied", "trimmed", "SPACE", "NOT_ALNUM"]
 
 #: The white space that separates words, and the ASCII letters.
 SPACE = " \t\n\x0b\x0c\r"
@@ -38,6 +38,13 @@ def alnum_words(text: Column) -> Column:
     return F.array_remove(F.split(ascii_lower(F.coalesce(text, F.lit(""))), NOT_ALNUM), "")
 
 
+def trimmed() -> None:
+    """Give free memory back to the system."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def tidied(task: Callable[..., Iterator]) -> Callable[..., Iterator]:
     """The task's generator, giving memory back at its end: workers live on, and stages follow each other in them."""
 
@@ -47,8 +54,6 @@ def tidied(task: Callable[..., Iterator]) -> Callable[..., Iterator]:
             yield from task(*args, **options)
         finally:
             gc.collect()
-            pa.default_memory_pool().release_unused()
-            with contextlib.suppress(OSError, AttributeError):
-                ctypes.CDLL(None).malloc_trim(0)
+            trimmed()
 
     return run

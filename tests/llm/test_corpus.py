@@ -2,6 +2,7 @@ import io
 import math
 import random
 import textwrap
+import tracemalloc
 import zlib
 from collections import Counter, defaultdict
 
@@ -306,6 +307,20 @@ def test_equal_symbols_merge_from_the_left(library):
         assert enc.encode([word])[0].tolist() == library.encode(word, add_special_tokens=False).ids
 
 
+def test_pair_index_takes_little_memory():
+    """Of many new words: places of 32 bits, and ids without an object for each."""
+    rng = random.Random(5)
+    words = {"".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=8)) for _ in range(60_000)}
+    enc = bpe.encoder(queries.vocabulary_path())
+    tracemalloc.start()
+    try:
+        found = enc.learn(words)
+        kept, most = tracemalloc.get_traced_memory()
+    finally:
+        tracemalloc.stop()
+    assert set(found) == words and most < 90 * 8 * len(words) and kept < 130 * len(words)
+
+
 def test_token_files(odd, none, library, spark):
     files = token_files.write_files(odd, queries.vocabulary_path())
     got = token_files.digest_files(files).collect()
